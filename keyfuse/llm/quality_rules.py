@@ -40,7 +40,7 @@ RULES: dict[str, tuple[str, str]] = {
 }
 #: A rule is written so that a bad vote on a good document is rare, and none sees every kind of bad document.
 #: Estimates stay inside these bounds; without them the two classes can swap or settle on another split of the corpus.
-ON_GOOD, ON_BAD = (0.985, 0.9999), (0.02, 0.9)
+ON_GOOD, ON_BAD = (0.995, 0.9999), (0.05, 0.5)
 BASE_FAILED = "n_words < 10 or n_repeat_words * 100 > n_words * 20"
 
 
@@ -49,8 +49,8 @@ class Model:
     """Share of good documents; for each rule P(votes good | good, votes) and P(votes bad | bad, votes)."""
 
     good: float = 0.8
-    on_good: tuple[float, ...] = (0.99,) * len(RULES)
-    on_bad: tuple[float, ...] = (0.3,) * len(RULES)
+    on_good: tuple[float, ...] = (0.995,) * len(RULES)
+    on_bad: tuple[float, ...] = (0.2,) * len(RULES)
 
 
 def _let(value: Column, body) -> Column:
