@@ -9,14 +9,26 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from keyfuse.llm import quality_rules, simhash
+from keyfuse.llm import packing, quality_rules, simhash, substring_dedup
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer(name: str) -> str:
+    """The file of a public tokenizer on this machine; executors have the same."""
+    from keyfuse import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
+
+
+def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(_table(spark, sf_dir, "documents"), tokenizer("word_bpe_49k.json"))
+
+
 def op7_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(_table(spark, sf_dir, "documents"))
 
@@ -25,8 +37,16 @@ def op8_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(_table(spark, sf_dir, "documents"), shingle=4, max_bits=4)
 
 
+def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each document's text after the cut and what was removed from it: spans as ``start-stop`` in the original text."""
+    out = substring_dedup.deduplicate(_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    spans = F.transform("removed_spans", lambda s: F.concat_ws("-", s["start"], s["stop"]))
+    gone = F.aggregate("removed_spans", F.lit(0).cast("long"), lambda a, s: a + s["stop"] - s["start"])
+    return out.select("doc_id", "text", F.array_join(spans, ",").alias("removed"), F.size("removed_spans").cast("long").alias("n_removed"), gone.alias("removed_chars"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op7_quality_rules, op8_simhash_near_dedup)}
+    return {f.__name__: f for f in (op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
