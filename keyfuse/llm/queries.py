@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keyfuse.llm import mixing, packing, quality_rules, simhash, substring_dedup
+from keyfuse.llm import html_text, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -25,6 +25,23 @@ def tokenizer(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = _table(spark, sf_dir, "pages").select("page_id", "url", "html")
+    return html_text.extract(pages).withColumn("n_chars", F.length("text").cast("long"))
+
+
+#: (verdict, host, path prefix); fixed by the query's contract.
+URL_RULES = [("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "example.org", "/en/1"), ("allow", "com", "/fr/"), ("block", "com", "/de/")]
+
+
+def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A page's outcome is the label of the row with its number: good if of quality and not toxic."""
+    labels = _table(spark, sf_dir, "labels")
+    good = ((F.col("quality") == 1) & (F.col("toxic") == 0)).cast("int")
+    outcomes = labels.select(F.col("doc_id").alias("page"), good.alias("good"))
+    return url_filter.judge(_table(spark, sf_dir, "pages"), outcomes, URL_RULES)
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The sampled documents with their cell, token count, raked weight of the cell and probability."""
     mixed = mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"), budget=0.5)
@@ -52,7 +69,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
+    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
