@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keyfuse.llm import html_text, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
+from keyfuse.llm import bitsliced, html_text, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -42,6 +42,11 @@ def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.judge(_table(spark, sf_dir, "pages"), outcomes, URL_RULES)
 
 
+def op3_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = _table(spark, sf_dir, "embeddings")
+    return bitsliced.top_k(vectors, vectors.filter("vec_id % 20 = 0"), k=20, scale=64)
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The sampled documents with their cell, token count, raked weight of the cell and probability."""
     mixed = mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"), budget=0.5)
@@ -69,7 +74,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
+    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op3_exact_top_k, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
