@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keyfuse.llm import bitsliced, html_text, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
+from keyfuse.llm import bitsliced, chat_tree, html_text, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -47,6 +47,14 @@ def op3_exact_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bitsliced.top_k(vectors, vectors.filter("vec_id % 20 = 0"), k=20, scale=64)
 
 
+def op4_chat_prefix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    control = "</s>[INST] ok [/INST]"
+    extra = spark.createDataFrame([(-7, 0, "user", control), (-7, 1, "assistant", control)], "conv_id long, turn long, role string, text string")
+    vocabulary = tokenizer("byte_bpe_50k.json")
+    return chat_tree.digests(chat_tree.format_conversations(rows.unionByName(extra), vocabulary), vocabulary)
+
+
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The sampled documents with their cell, token count, raked weight of the cell and probability."""
     mixed = mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"), budget=0.5)
@@ -74,7 +82,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op3_exact_top_k, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
+    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op3_exact_top_k, op4_chat_prefix_tree, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
