@@ -20,9 +20,11 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Iterator
+from unicodedata import is_normalized
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -32,34 +34,57 @@ from keyfuse.plans.workspace import materialize
 class WordEncoder:
     """Ids of texts as little-endian 32-bit bytes, for tokenizers whose pieces never cross white space.
 
-    A text is cut at ASCII blanks and each word is encoded once; the cache is
-    emptied when it holds ``limit`` words. New words of a batch are encoded
-    together, with a special token between them whose id separates the results.
+    A text is cut at ASCII blanks and each word is encoded once. A word in
+    plain form is split by the tokenizer's own pattern and each piece goes
+    straight to its merge model, so "word", "word," and "Word." share the work;
+    a word that normalisation could change in other ways than by case (not
+    composed, not printable, with a special token or a capital sigma, whose
+    lower case depends on its place) goes through the whole tokenizer. Either
+    cache is emptied when it holds ``limit`` entries.
     """
 
     def __init__(self, path: str, limit: int = 400_000):
+        import json
+
         from tokenizers import Tokenizer
 
         self.tokenizer, self.limit = Tokenizer.from_file(path), limit
-        self.mark, self.mark_id = next((t.content, i) for i, t in sorted(self.tokenizer.get_added_tokens_decoder().items()))
+        with open(path, encoding="utf-8") as f:
+            made = json.load(f)
+        steps = [x["type"] for x in made["normalizer"]["normalizers"]]
+        split, byte_level = made["pre_tokenizer"]["pretokenizers"]
+        if steps != ["NFC", "Replace", "Lowercase"] or split["type"] != "Split" or byte_level["type"] != "ByteLevel" or byte_level["use_regex"]:
+            raise ValueError(f"{path}: not a lower-casing byte-level tokenizer that drops white space")
+        self.pieces = regex.compile(split["pattern"]["Regex"]).findall
+        self.marks = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
+        hidden = [b for b in range(256) if b not in set(shown)]
+        self.byte_chars = {**{b: chr(b) for b in shown}, **{b: chr(256 + k) for k, b in enumerate(hidden)}}  # how byte-level models spell bytes
         self.known: dict[str, bytes] = {"": b""}
+        self.known_pieces: dict[str, bytes] = {}
 
     def _direct(self, word: str) -> bytes:
         return np.asarray(self.tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
 
+    def _piece(self, piece: str) -> bytes:
+        spelt = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.byte_chars)
+        made = self.known_pieces[piece] = np.asarray([t.id for t in self.tokenizer.model.tokenize(spelt)], "<u4").tobytes()
+        return made
+
     def _learn(self, words: set[str]) -> None:
-        odd = {w for w in words if self.mark in w}
-        for w in odd:
-            self.known[w] = self._direct(w)
-        plain = list(words - odd)
-        for at in range(0, len(plain), 4096):
-            part = plain[at : at + 4096]
-            ids = np.asarray(self.tokenizer.encode(self.mark.join(part), add_special_tokens=False).ids, "<u4")
-            ends = [*np.flatnonzero(ids == self.mark_id).tolist(), len(ids)]
-            raw, start = ids.tobytes(), 0
-            for word, end in zip(part, ends, strict=True):
-                self.known[word] = raw[4 * start : 4 * end]
-                start = end + 1
+        if len(self.known_pieces) > self.limit:
+            self.known_pieces = {}
+        pieces, piece, known = self.known_pieces, self._piece, self.known
+        for word in words:
+            low = word.lower()
+            if low.isalpha() and low.isascii():
+                known[word] = pieces.get(low) or piece(low)
+            elif low[:-1].isalpha() and low.isascii() and low.isprintable() and low[-1] in ".,":
+                known[word] = (pieces.get(low[:-1]) or piece(low[:-1])) + (pieces.get(low[-1]) or piece(low[-1]))
+            elif not word.isprintable() or "\u03a3" in word or any(m in word for m in self.marks) or not is_normalized("NFC", word) or not is_normalized("NFC", low):
+                known[word] = self._direct(word)
+            else:
+                known[word] = b"".join([pieces.get(p) or piece(p) for p in self.pieces(low)])
 
     def encode(self, texts: list[str | None]) -> Iterator[bytes]:
         for at in range(0, len(texts), 256):
