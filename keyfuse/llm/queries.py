@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keyfuse.llm import bitsliced, chat_tree, html_text, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
+from keyfuse.llm import bitsliced, chat_tree, html_text, importance, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -73,6 +73,15 @@ def op8_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(_table(spark, sf_dir, "documents"), shingle=4, max_bits=4)
 
 
+def op9_importance_resampling(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Target: labelled documents of quality that are not toxic. As many are drawn as the labels say have quality."""
+    labels = _table(spark, sf_dir, "labels")
+    share = labels.agg(F.avg((F.col("quality") == 1).cast("int")).alias("s")).first()["s"]
+    good = labels.filter("quality = 1 and toxic = 0").select("doc_id")
+    drawn = importance.select(_table(spark, sf_dir, "documents"), good, 1.0 if share is None else share)
+    return drawn.select("doc_id", F.round("log_importance", 6).alias("log_importance"), F.round("key", 6).alias("draw_key"), F.lit(True).alias("kept"))
+
+
 def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Each document's text after the cut and what was removed from it: spans as ``start-stop`` in the original text."""
     out = substring_dedup.deduplicate(_table(spark, sf_dir, "documents").select("doc_id", "text"))
@@ -82,7 +91,7 @@ def op10_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op3_exact_top_k, op4_chat_prefix_tree, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op10_substring_dedup)}
+    return {f.__name__: f for f in (op1_html_extraction, op2_url_filter, op3_exact_top_k, op4_chat_prefix_tree, op5_source_mixing, op6_packing, op7_quality_rules, op8_simhash_near_dedup, op9_importance_resampling, op10_substring_dedup)}
 
 
 def oracle_sql() -> dict[str, str]:
