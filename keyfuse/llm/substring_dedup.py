@@ -4,8 +4,8 @@ Units are sentences inside lines. A long unit (``min_words`` words, or
 ``min_chars`` characters for scripts without spaces) is hashed after its case
 and white space are normalised. Three more kinds of units make shared passages
 meet even where they were pasted into running text: a long unit together with
-the short ones that follow it, the tail of a sentence from a capitalised word
-inside it, and the clauses of a very long sentence. A line that is a copy is a run of sentences that are copies.
+the short ones that follow it, the parts of a sentence between capitalised
+words, and the clauses of a very long sentence. A line that is a copy is a run of sentences that are copies.
 
 All digests are grouped globally; the earliest occurrence by (id, offset)
 stays, and later ones go. Grouping is a partial aggregation; only digests that
@@ -32,9 +32,9 @@ from pyspark.sql.types import StructType
 from keyfuse.plans.workspace import materialize
 
 _ENDS = regex.compile(r"\n|[.!?…]+[\"')\]»”]*(?=\s|$)")
-_CLAUSE = regex.compile(r"[^\s,;:][^,;:]*[,;:]?")
-LONG = 24  # a sentence of more words is hashed clause by clause as well
-_INNER = regex.compile(r"(?<=\s)\p{Lu}")
+_CAPITALISED = regex.compile(r"\S(?:\S|\s++(?!\p{Lu}))*")
+_CLAUSE = regex.compile(r"[^\s,;:](?:[^\s,;:]|\s++(?!\p{Lu}))*+[,;:]?")
+LONG = 24  # a sentence of more words is cut at commas as well
 
 
 def sentences(text: str) -> list[tuple[int, int]]:
@@ -53,30 +53,25 @@ def sentences(text: str) -> list[tuple[int, int]]:
 
 def units(text: str, min_words: int = 8, min_chars: int = 48) -> Iterator[tuple[int, int, bytes]]:
     """``(start, end, normalised bytes)`` of each hashed unit."""
-    open_start, merged, grown = None, b"", 0
+    open_start, merged, grown = None, [], 0
     for start, end in sentences(text):
         raw = text[start:end]
         words = raw.lower().split()
         plain = " ".join(words).encode()
         if len(words) >= min_words or end - start >= min_chars:
             if grown:
-                yield open_start, grown, merged
+                yield open_start, grown, b" ".join(merged)
             yield start, end, plain
-            open_start, merged, grown = start, plain, 0
-            for m in _INNER.finditer(raw, 1):
-                tail = raw[m.start() :].lower().split()
-                if len(tail) < min_words:
-                    break
-                yield start + m.start(), end, " ".join(tail).encode()
-            if len(words) > LONG:
-                for m in _CLAUSE.finditer(raw):
-                    part = m.group().lower().split()
-                    if len(part) >= min_words:
-                        yield start + m.start(), start + m.end(), " ".join(part).encode()
+            open_start, merged, grown = start, [plain], 0
+            for m in (_CLAUSE if len(words) > LONG else _CAPITALISED).finditer(raw):
+                part = m.group().lower().split()
+                if min_words <= len(part) < len(words):
+                    yield start + m.start(), start + m.start() + len(m.group().rstrip()), " ".join(part).encode()
         elif open_start is not None:
-            merged, grown = merged + b" " + plain, end
+            merged.append(plain)
+            grown = end
     if grown:
-        yield open_start, grown, merged
+        yield open_start, grown, b" ".join(merged)
 
 
 def _unit_rows(min_words: int, min_chars: int):
