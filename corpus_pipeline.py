@@ -1,25 +1,58 @@
-"""A corpus from raw documents: quality rules, near-dedup, substring dedup, source mixing, packing."""
+"""A training corpus from raw documents, in five stages that each decide on all that the one before kept.
+
+Quality rules drop documents they reject; of each group of near copies the one
+with the least id stays; text that an earlier document holds is cut out; what
+is left is sampled to target weights and packed into windows of tokens. All but
+the last stage return the columns of ``documents``.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from keyfuse.llm import simhash
+from keyfuse.llm import mixing, packing, quality_rules, simhash, substring_dedup
+from keyfuse.llm.queries import tokenizer
 from keyfuse.plans.workspace import materialize
 
 
-def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return quality_rules.keep_good(docs)
+
+
+def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return simhash.keep_one(docs)
 
 
-STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [("near_dedup", near_dedup)]
+def without_repeats(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    cut = substring_dedup.deduplicate(docs)
+    return cut.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+
+
+def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixing.mix(docs, budget=0.8).select(*docs.columns)
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return packing.pack(docs, tokenizer("word_bpe_49k.json"))
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("quality_rules", good_documents),
+    ("simhash_near_dedup", one_of_each_group),
+    ("substring_dedup", without_repeats),
+    ("source_mixing", mixed),
+    ("packing", packed),
+]
 
+#: Expectation-maximisation, fingerprints and a tokenizer are beyond SQL; the tests hold the stages against brute force.
 ORACLE_SQL: str | None = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The packed pieces of the whole table ``documents``."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
         docs = materialize(stage(spark, docs, sf_dir), name)

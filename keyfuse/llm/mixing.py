@@ -20,6 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from keyfuse.llm.columns import fresh
 from keyfuse.plans.workspace import materialize
 
 SPACES = " \t\n\x0b\x0c\r"
@@ -53,7 +54,7 @@ def tempered(cells: DataFrame, key: str, exponent: float) -> DataFrame:
     return raw.crossJoin(raw.agg(F.sum("raw").alias("all"))).select(key, F.when(F.col("all") > 0, F.col("raw") / F.col("all")).otherwise(F.lit(0.0)).alias("target"))
 
 
-def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-6, max_rounds: int = 50) -> DataFrame:
+def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-4, max_rounds: int = 30) -> DataFrame:
     """Cells ``(*keys, tokens)`` -> the same with ``weight``: shares that sum to one and meet every marginal in ``targets``.
 
     A target for a category without tokens cannot be met and is left out; the
@@ -112,17 +113,20 @@ def mix(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: float = 0.5, exponents: tuple[float, float, float] = (0.5, 0.7, 0.5),
     targets: dict[str, DataFrame] | None = None, topic: Column | None = None, seed: int = 7,
 ) -> DataFrame:
-    """The sampled rows of ``docs`` with ``_tokens``, ``_topic``, ``_weight`` (of their cell) and ``_probability``.
+    """The sampled rows of ``docs`` plus one struct column ``mix`` (topic, tokens, weight of the cell, probability; replaced if there).
 
     ``targets`` maps source, lang and topic to frames (category, target share);
     without it they follow the corpus, flattened by ``exponents``.
     """
-    topic = topic if topic is not None else topic_of(F.col(text_col))
-    marked = docs.withColumn("_topic", topic)
-    cells = marked.groupBy("source", "lang", F.col("_topic").alias("topic")).agg(F.sum(token_count(F.col(text_col))).alias("tokens"), F.count("*").alias("documents"))
+    docs = docs.drop("mix")
+    named, taken = fresh(docs, "_topic"), fresh(docs, "_cell")
+    marked = docs.withColumn(named, topic if topic is not None else topic_of(F.col(text_col)))
+    cells = marked.groupBy("source", "lang", F.col(named).alias("topic")).agg(F.sum(token_count(F.col(text_col))).alias("tokens"), F.count("*").alias("documents"))
     cells = materialize(cells, "mix-cells")
     targets = targets or {k: materialize(tempered(cells, k, e), f"target-{k}") for k, e in zip(KEYS, exponents)}
     rated = calibrate(rake(cells, targets), budget)
-    lookup = rated.select(F.col("source").alias("_s"), F.col("lang").alias("_l"), F.col("topic").alias("_t"), F.col("weight").alias("_weight"), F.col("probability").alias("_probability"))
-    match = marked["source"].eqNullSafe(F.col("_s")) & marked["lang"].eqNullSafe(F.col("_l")) & marked["_topic"].eqNullSafe(F.col("_t"))
-    return marked.join(lookup, match).filter(chance(F.col(id_col), seed) < F.col("_probability")).drop("_s", "_l", "_t").withColumn("_tokens", token_count(F.col(text_col)))
+    lookup = rated.select(F.struct("source", "lang", "topic", "weight", "probability").alias(taken))
+    match = marked["source"].eqNullSafe(F.col(f"{taken}.source")) & marked["lang"].eqNullSafe(F.col(f"{taken}.lang")) & marked[named].eqNullSafe(F.col(f"{taken}.topic"))
+    drawn = marked.join(lookup, match).filter(chance(F.col(id_col), seed) < F.col(f"{taken}.probability"))
+    about = F.struct(F.col(named).alias("topic"), token_count(F.col(text_col)).alias("tokens"), F.col(f"{taken}.weight").alias("weight"), F.col(f"{taken}.probability").alias("probability"))
+    return drawn.withColumn("mix", about).select(*docs.columns, "mix")

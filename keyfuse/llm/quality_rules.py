@@ -21,6 +21,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from keyfuse.llm.columns import fresh
 from keyfuse.plans.workspace import materialize
 
 SPACES = " \t\n\x0b\x0c\r"
@@ -89,8 +90,8 @@ def _repeat_words(words: Column) -> Column:
     return F.when(n <= WINDOW, F.lit(0)).when(maybe, _let(words, exact)).otherwise(F.lit(0))
 
 
-def counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` with one struct column ``_q`` of the counts that the rules use; narrow, no shuffle."""
+def counts(docs: DataFrame, text_col: str = "text", out_col: str = "_q") -> DataFrame:
+    """``docs`` with one struct column ``out_col`` of the counts that the rules use; narrow, no shuffle."""
     text = F.coalesce(F.col(text_col), F.lit(""))
     trimmed = F.btrim(text, F.lit(SPACES))
     words = F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, "[ \t-\r]+"))
@@ -104,7 +105,7 @@ def counts(docs: DataFrame, text_col: str = "text") -> DataFrame:
         _removed(text, "!").cast("long").alias("n_exclaims"),
         _removed(text, ".?!").cast("long").alias("n_stops"),
     )
-    return docs.withColumn("_q", made)
+    return docs.withColumn(out_col, made)
 
 
 COUNTS = {
@@ -175,13 +176,15 @@ def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_
     )
 
 
-def _bind(text: str) -> str:
-    return " ".join(COUNTS.get(t, t) for t in text.split())
+def _bind(text: str, where: dict[str, str] = COUNTS) -> str:
+    return " ".join(where.get(t, t) for t in text.split())
 
 
 def keep_good(docs: DataFrame, text_col: str = "text", keep_from: float = 0.5, rounds: int = 25) -> DataFrame:
     """The rows of ``docs`` that pass, with their own columns. Texts and counts are written once and read for both passes."""
-    counted = materialize(counts(docs, text_col), "quality-documents")
-    model = _fit(counted, rounds)
-    passes = ~F.expr(_bind(BASE_FAILED)) & (posterior(_votes(COUNTS), model) >= keep_from)
-    return counted.filter(passes).drop("_q")
+    name = fresh(docs, "_q")
+    counted = materialize(counts(docs, text_col, name), "quality-documents")
+    model = _fit(counted.select(F.col(name).alias("_q")), rounds)
+    where = {k: v.replace("_q.", f"`{name}`.", 1) for k, v in COUNTS.items()}
+    passes = ~F.expr(_bind(BASE_FAILED, where)) & (posterior(_votes(where), model) >= keep_from)
+    return counted.filter(passes).drop(name)

@@ -58,7 +58,7 @@ def op4_chat_prefix_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The sampled documents with their cell, token count, raked weight of the cell and probability."""
     mixed = mixing.mix(_table(spark, sf_dir, "documents").select("doc_id", "text", "lang", "source"), budget=0.5)
-    return mixed.select("doc_id", "source", "lang", F.col("_topic").alias("topic"), F.col("_tokens").alias("n_tokens"), F.round("_weight", 6).alias("cell_weight"), F.round("_probability", 6).alias("probability"))
+    return mixed.select("doc_id", "source", "lang", "mix.topic", F.col("mix.tokens").alias("n_tokens"), F.round("mix.weight", 6).alias("cell_weight"), F.round("mix.probability", 6).alias("probability"))
 
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:

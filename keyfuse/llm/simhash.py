@@ -26,6 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from keyfuse.llm.columns import fresh
 from keyfuse.operators.closure import connected_components
 from keyfuse.plans.workspace import materialize
 
@@ -196,8 +197,9 @@ def _complement(chosen: list[tuple[int, int]]) -> list[tuple[int, int]]:
 
 
 def near_links(prints: DataFrame, max_bits: int = 4, n_blocks: int | None = None, tile: int = 16384, batch_rows: int = 1 << 17) -> DataFrame:
-    """Distinct ``(node, fp)`` -> links ``(left_id, right_id)`` that span every group of fingerprints linked at ``max_bits``.
+    """Distinct ``(family, node, fp)`` -> links ``(left_id, right_id)`` that span every group of fingerprints linked at ``max_bits``.
 
+    Fingerprints of different families (an integer column) are not compared.
     ``n_blocks`` (default ``max_bits + 1``) trades copies of the fingerprints,
     C(n_blocks, max_bits), for smaller buckets; any value gives the same groups.
     """
@@ -212,13 +214,13 @@ def near_links(prints: DataFrame, max_bits: int = 4, n_blocks: int | None = None
         parts = [F.shiftrightunsigned("fp", 64 - e).bitwiseAND(F.lit((1 << (e - s)) - 1)) for s, e in combo]
         return F.xxhash64(*parts) if len(parts) > 1 else parts[0]
 
-    dealt = prints.select("node", "fp", F.posexplode(F.array(*[bucket(c) for c in combos])).alias("combo", "bucket"))
-    heavy = materialize(dealt.groupBy("combo", "bucket").count().filter(F.col("count") > tile), "heavy-buckets")
+    dealt = prints.select("family", "node", "fp", F.posexplode(F.array(*[bucket(c) for c in combos])).alias("combo", "bucket"))
+    heavy = materialize(dealt.groupBy("family", "combo", "bucket").count().filter(F.col("count") > tile), "heavy-buckets")
     pieces = F.ceil(F.coalesce(F.col("count"), F.lit(1)) / F.lit(float(tile))).cast("int")
     chunk = F.pmod(F.xxhash64("fp", F.lit("chunk")), F.col("pieces")).cast("int")
-    tiles = F.transform(F.sequence(F.lit(0), F.col("pieces") - 1), lambda x: F.xxhash64("combo", "bucket", F.least(x, F.col("chunk")), F.greatest(x, F.col("chunk"))))
+    tiles = F.transform(F.sequence(F.lit(0), F.col("pieces") - 1), lambda x: F.xxhash64("family", "combo", "bucket", F.least(x, F.col("chunk")), F.greatest(x, F.col("chunk"))))
     spread = (
-        dealt.join(heavy, ["combo", "bucket"], "left")
+        dealt.join(heavy, ["family", "combo", "bucket"], "left")
         .withColumn("pieces", pieces)
         .withColumn("chunk", chunk)
         .select("combo", F.explode(tiles).alias("tile"), "node", "fp")
@@ -233,7 +235,7 @@ def components(prints: DataFrame, max_bits: int = 4, **options) -> DataFrame:
     nodes = materialize(prints.groupBy("fp").agg(F.min("id").alias("node")), "fingerprints")
     # A fingerprint of rows without ids still links its neighbours: it stands in under a negative name that is replaced below.
     named = nodes.select("fp", "node", F.coalesce("node", -1 - F.abs(F.xxhash64("fp").bitwiseAND(F.lit((1 << 62) - 1)))).alias("name"))
-    roots = connected_components(near_links(named.select(F.col("name").alias("node"), "fp"), max_bits, **options))
+    roots = connected_components(materialize(near_links(named.select(F.lit(0).alias("family"), F.col("name").alias("node"), "fp"), max_bits, **options), "links"))
     joined = named.join(materialize(roots, "roots"), named["name"] == F.col("id"), "left")
     grouped = joined.select("fp", "node", F.coalesce("component_id", "name").alias("root"))
     if nodes.filter("node is null or node < 0").limit(1).count() == 0:
@@ -252,8 +254,117 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     )
 
 
+# What follows finds near copies by similarity of word shingles: fingerprints propose groups, an exact check decides.
+
+_MIX = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93)
+
+
+def _word_prints(words: set[bytes], families: int) -> list[int]:
+    """Fingerprints of a set of words, one for each of ``families`` hash functions derived from XXH64."""
+    if not words:
+        return [0] * families
+    base = np.fromiter((xxhash.xxh64_intdigest(w, 42) for w in words), np.uint64, len(words))
+    out = []
+    for k in range(families):
+        h = base + np.uint64(_MIX[2] * k % (1 << 64))
+        for m in _MIX[:2]:
+            h = (h ^ (h >> np.uint64(29))) * np.uint64(m)
+        bits = np.unpackbits((h ^ (h >> np.uint64(32))).astype(">u8").view(np.uint8).reshape(-1, 8), axis=1).sum(axis=0, dtype=np.int64)
+        out.append(int.from_bytes(np.packbits(bits * 2 > len(h)).tobytes(), "big"))
+    return out
+
+
+def _sketches(families: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            digests, prints = [], []
+            for text in batch.column(1):
+                words = (text.as_py() or b"").lower().split()
+                digests.append(xxhash.xxh3_128_digest(b" ".join(words)))
+                prints.append(_word_prints(set(words), families))
+            fps = pa.array(np.asarray(prints, np.uint64).reshape(-1).view(np.int64))
+            ends = pa.array(np.arange(0, families * batch.num_rows + 1, families, dtype=np.int32))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(digests, pa.binary()), pa.ListArray.from_arrays(ends, fps)], ["id", "digest", "fps"])
+
+    return run
+
+
+def _shingle_sets(size: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sets = []
+            for text in batch.column(2):
+                words = (text.as_py() or b"").lower().split()
+                n = max(1, len(words) - size + 1)
+                sets.append(np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(words[i : i + size])) for i in range(n)), np.uint64, n)).view(np.int64))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sets, pa.list_(pa.int64()))], ["component", "id", "shingles"])
+
+    return run
+
+
+def _similar(at_least: float):
+    """One tile's documents -> links that span those joined by Jaccard similarity of their shingle sets."""
+
+    def run(table: pa.Table) -> pa.Table:
+        ids, sets = table["id"].to_numpy(), table["shingles"].combine_chunks()
+        sizes = np.diff(sets.offsets.to_numpy()).astype(np.int64)
+        owner = np.repeat(np.arange(len(ids)), sizes)
+        _, shingle = np.unique(sets.flatten().to_numpy(), return_inverse=True)
+        order = np.argsort(shingle, kind="stable")
+        first = np.concatenate(([0], np.cumsum(np.bincount(shingle))))
+        holders = owner[order]  # documents of each shingle, one shingle after the other
+        starts = np.concatenate(([0], np.cumsum(sizes)))
+        label = np.arange(len(ids))
+        for i in range(len(ids)):
+            mine = shingle[starts[i] : starts[i + 1]]
+            counts = first[mine + 1] - first[mine]
+            shared = np.bincount(holders[np.repeat(first[mine], counts) + _ranges(counts)], minlength=len(ids))
+            near = np.flatnonzero(shared >= at_least * (sizes[i] + sizes - shared) - 1e-9)
+            label = _merge(label, np.full(len(near), i), near)
+        linked = np.flatnonzero(label != np.arange(len(ids)))
+        return pa.table({"left_id": ids[linked], "right_id": ids[label[linked]]})
+
+    return run
+
+
+def similar_groups(
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, at_least: float = 0.8, families: int = 6, max_bits: int = 4, chunk: int = 512,
+) -> DataFrame:
+    """``(id, group)`` of the documents that have a near copy; group is the least id.
+
+    Copies word for word are one class. Class representatives whose word-set
+    fingerprints lie within ``max_bits`` in any of ``families`` hash families
+    form candidate groups; inside these, documents are linked if the Jaccard
+    similarity of their word shingles is ``at_least`` that. A large candidate
+    group is checked in tiles of two chunks. Rows without an id take no part.
+    """
+    narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("binary").alias("text")).filter("id is not null")
+    sketches = materialize(narrow.mapInArrow(_sketches(families), "id long, digest binary, fps array<long>"), "sketches")
+    classes = materialize(sketches.groupBy("digest").agg(F.min("id").alias("node"), F.first("fps").alias("fps"), F.count("*").alias("n")), "classes")
+    each = classes.select("node", F.posexplode("fps").alias("family", "fp"))
+    heads = materialize(each.groupBy("family", "fp").agg(F.min("node").alias("node"), F.count("*").alias("n")), "heads")
+    equal = each.join(heads.filter("n > 1").select("family", "fp", F.col("node").alias("head")), ["family", "fp"]).filter("node <> head")
+    links = near_links(heads.select("family", "node", "fp"), max_bits).unionByName(equal.select(F.col("node").alias("left_id"), F.col("head").alias("right_id")))
+    found = materialize(connected_components(materialize(links.distinct(), "links")).withColumnRenamed("id", "member"), "candidates")
+
+    sizes = materialize(found.groupBy("component_id").count().filter(F.col("count") > chunk), "large-candidates")
+    text = narrow.join(found, narrow["id"] == found["member"]).select(F.col("component_id").alias("component"), "id", "text")
+    sets = text.dropDuplicates(["id"]).mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>")
+    pieces = F.ceil(F.coalesce(F.col("count"), F.lit(1)) / F.lit(float(chunk))).cast("int")
+    mine = F.pmod(F.xxhash64("id"), F.col("pieces")).cast("int")
+    tiles = F.transform(F.sequence(F.lit(0), F.col("pieces") - 1), lambda x: F.struct(F.least(x, F.col("mine")).alias("a"), F.greatest(x, F.col("mine")).alias("b")))
+    spread = sets.join(sizes, sets["component"] == sizes["component_id"], "left").withColumn("pieces", pieces).withColumn("mine", mine)
+    spread = spread.select("component", F.explode(tiles).alias("t"), "id", "shingles").select("component", "t.a", "t.b", "id", "shingles")
+    checked = materialize(spread.groupBy("component", "a", "b").applyInArrow(_similar(at_least), "left_id long, right_id long"), "similar")
+    groups = connected_components(checked)
+    copies = sketches.join(classes.filter("n > 1").select("digest", "node"), "digest").select("id", "node")
+    own = materialize(copies.unionByName(groups.select("id", F.col("component_id").alias("node"))).distinct(), "grouped")
+    return connected_components(own, "id", "node").withColumnRenamed("component_id", "group")
+
+
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The rows whose id names their component: one document of each group; rows without an id all stay."""
-    groups = near_duplicates(docs.select(id_col, text_col), id_col, text_col, **options)
-    gone = materialize(groups.filter(F.col(id_col) != F.col("component_id")).select(id_col).distinct(), "duplicates")
-    return docs.join(gone, id_col, "left_anti")
+    """``docs`` with one document of each group of near copies, the one with the least id; rows without an id, and those sharing one, stay together."""
+    groups = similar_groups(docs, id_col, text_col, **options)
+    name = fresh(docs, "_gone")
+    gone = materialize(groups.filter(F.col("id") != F.col("group")).select(F.col("id").alias(name)), "near-copies")
+    return docs.join(gone, docs[id_col].cast("long") == gone[name], "left_anti")

@@ -29,6 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
+from keyfuse.llm.columns import fresh
 from keyfuse.plans.workspace import materialize
 
 _ENDS = regex.compile(r"\n|[.!?…]+[\"')\]»”]*(?=\s|$)")
@@ -132,18 +133,21 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = 8, min_chars: int = 48) -> DataFrame:
-    """``docs`` with repeated text cut out of ``text_col``, plus ``removed_spans`` (array of start, stop in the original text)."""
+    """``docs`` with repeated text cut out of ``text_col``, plus ``removed_spans`` (array of start, stop in the original text; a column of that name is replaced)."""
     spans = repeated_spans(docs, id_col, text_col, min_words, min_chars)
-    joined = docs.withColumn("_id", F.col(id_col).cast("long")).join(spans.withColumnRenamed("id", "_id"), "_id", "left").drop("_id")
+    docs = docs.drop("removed_spans")
+    key, marks = fresh(docs, "_key"), fresh(docs, "_spans")
+    spans = spans.select(F.col("id").alias(key), F.col("spans").alias(marks))
+    joined = docs.join(spans, docs[id_col].cast("long") == spans[key], "left").drop(key)
     at = joined.columns.index(text_col)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kind = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
         for batch in batches:
-            texts, marks = batch.column(at), batch.column(batch.num_columns - 1)
+            texts, held = batch.column(at), batch.column(batch.num_columns - 1)
             new, out = [], []
             for k in range(batch.num_rows):
-                text, mine = texts[k].as_py(), marks[k].as_py()
+                text, mine = texts[k].as_py(), held[k].as_py()
                 removed = []
                 if text and mine:
                     text, removed = cut(text, [(s["start"], s["stop"]) for s in mine])
@@ -153,5 +157,5 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             cols[at], cols[-1] = pa.array(new, pa.string()), pa.array(out, kind)
             yield pa.RecordBatch.from_arrays(cols, [*batch.schema.names[:-1], "removed_spans"])
 
-    schema = StructType([*joined.drop("spans").schema, *StructType.fromDDL("removed_spans array<struct<start:int,stop:int>>")])
+    schema = StructType([*joined.drop(marks).schema, *StructType.fromDDL("removed_spans array<struct<start:int,stop:int>>")])
     return joined.mapInArrow(run, schema)
