@@ -9,13 +9,13 @@ from keyfuse.plans.workspace import materialize
 
 
 def keyed(resolved: DataFrame, title_fallback: bool = True, title_key: str = "clean") -> DataFrame:
-    """``(spec_id, origin, k1, k2)``: what a spec is grouped on. Specs with neither key nor title get none and are left out."""
+    """``(spec_id, origin, k1, k2)``: what a spec is grouped on. k2, the brand's length, keeps ab + c apart from a + bc. Specs with neither key nor title get none and are left out."""
     title = F.col("clean") if title_key == "clean" else F.col("title")
     by_title = F.when(F.lit(title_fallback) & (F.col("clean") != ""), title)
     solved = F.col("is_solved")
     rows = resolved.select(
         "spec_id", F.when(solved, "key").otherwise("title").alias("origin"), F.when(solved, F.col("identity_key")).otherwise(by_title).alias("k1"),
-        F.when(solved, F.concat_ws("\x00", F.coalesce("brand", F.lit("")), F.coalesce("model", F.lit("")))).otherwise("").alias("k2"),
+        F.when(solved & (F.col("identity_key") == F.concat_ws("_", "brand", "model")), F.length("brand")).otherwise(0).alias("k2"),
     )
     return rows.filter("k1 is not null")
 

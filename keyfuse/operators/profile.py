@@ -15,7 +15,7 @@ def sources(df: DataFrame) -> DataFrame:
     order = Window.orderBy(F.desc("specs"), "source")
     total = F.sum("specs").over(Window.partitionBy())
     return counts.select(
-        "source", "specs", F.round(F.col("specs") / total, 6).alias("share"), F.row_number().over(order).alias("rank"),
+        "source", "specs", F.round(F.col("specs") / total, 6).alias("share"), F.row_number().over(order).cast("long").alias("rank"),
         F.round(F.sum("specs").over(order.rowsBetween(Window.unboundedPreceding, 0)) / total, 6).alias("running_share"),
     )
 
