@@ -16,6 +16,7 @@ starting values stand.
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -123,8 +124,6 @@ def _votes(condition_columns: dict[str, str]) -> list[Column]:
 
 def posterior(votes: list[Column], model: Model) -> Column:
     """P(good | votes): Bayes over the rules that voted, each independent given the class."""
-    import math
-
     odds = F.lit(math.log(model.good / (1 - model.good)))
     for vote, a, b in zip(votes, model.on_good, model.on_bad):
         odds = odds + F.when(vote == 1, F.lit(math.log(a / (1 - b)))).when(vote == -1, F.lit(math.log((1 - a) / b))).otherwise(F.lit(0.0))
@@ -137,15 +136,23 @@ def estimate(patterns: DataFrame, rounds: int = 25) -> Model:
     Additive smoothing of one document keeps every probability inside (0, 1).
     """
     names = [f"v{k}" for k in range(len(RULES))]
-    model = Model()
+    model, session = Model(), patterns.sparkSession
+    odds = F.col("prior")
+    for v in names:
+        odds = odds + F.when(F.col(v) == 1, F.col(f"{v}_up")).when(F.col(v) == -1, F.col(f"{v}_down")).otherwise(F.lit(0.0))
     for _ in range(rounds):
-        p = posterior([F.col(v) for v in names], model) * F.col("n")
-        q = F.col("n") - p
-        sums = [F.sum(p).alias("g"), F.sum("n").alias("n")]
+        # The model is a row of its own: every round runs the same plan, whose code is compiled once.
+        up = [math.log(a / (1 - b)) for a, b in zip(model.on_good, model.on_bad)]
+        down = [math.log((1 - a) / b) for a, b in zip(model.on_good, model.on_bad)]
+        values = ", ".join(f"{x!r}D" for x in (math.log(model.good / (1 - model.good)), *up, *down))
+        columns = ", ".join(["prior", *[f"{v}_up" for v in names], *[f"{v}_down" for v in names]])
+        rated = patterns.crossJoin(F.broadcast(session.sql(f"SELECT * FROM VALUES ({values}) AS model({columns})")))
+        rated = rated.withColumn("p", F.col("n") / (1 + F.exp(-odds))).withColumn("q", F.col("n") - F.col("p"))
+        sums = [F.sum("p").alias("g"), F.sum("n").alias("n")]
         for v in names:
-            sums += [F.sum(F.when(F.col(v) == 1, p)).alias(f"{v}gg"), F.sum(F.when(F.col(v) != 0, p)).alias(f"{v}g")]
-            sums += [F.sum(F.when(F.col(v) == -1, q)).alias(f"{v}bb"), F.sum(F.when(F.col(v) != 0, q)).alias(f"{v}b")]
-        row = patterns.agg(*sums).first().asDict()
+            sums += [F.sum(F.when(F.col(v) == 1, F.col("p"))).alias(f"{v}gg"), F.sum(F.when(F.col(v) != 0, F.col("p"))).alias(f"{v}g")]
+            sums += [F.sum(F.when(F.col(v) == -1, F.col("q"))).alias(f"{v}bb"), F.sum(F.when(F.col(v) != 0, F.col("q"))).alias(f"{v}b")]
+        row = rated.agg(*sums).first().asDict()
         if not row["n"]:
             break
 
