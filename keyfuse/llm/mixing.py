@@ -95,11 +95,12 @@ def calibrate(cells: DataFrame, budget: float, rounds: int = 40) -> DataFrame:
     ratio = F.when(F.col("tokens") > 0, F.col("weight") * F.lit(float(total)) / F.col("tokens")).otherwise(F.lit(0.0))
     rated = materialize(cells.withColumn("ratio", ratio).coalesce(1), "ratios")
     low, high = 0.0, rated.agg(F.max(F.when(F.col("ratio") > 0, 1 / F.col("ratio"))).alias("m")).first()["m"] or 1.0
+    steps = cells.sparkSession.range(1, 256)
     for _ in range(rounds // 8):
-        points = [low + (high - low) * k / 256 for k in range(1, 256)]
-        expected = rated.agg(*[F.sum(F.col("tokens") * F.least(F.lit(1.0), F.col("ratio") * F.lit(x))).alias(f"e{k}") for k, x in enumerate(points)]).first()
-        below = sum(e < budget * total for e in expected)
-        low, high = ([low, *points])[below], ([*points, high])[below]
+        x = F.lit(low) + F.lit(high - low) * F.col("id") / 256
+        each = rated.crossJoin(F.broadcast(steps)).groupBy("id").agg(F.sum(F.col("tokens") * F.least(F.lit(1.0), F.col("ratio") * x)).alias("expected"))
+        below = each.filter(F.col("expected") < budget * total).count()
+        low, high = low + (high - low) * below / 256, low + (high - low) * (below + 1) / 256
     return rated.withColumn("probability", F.least(F.lit(1.0), F.col("ratio") * F.lit(high))).drop("ratio")
 
 
