@@ -51,11 +51,15 @@ _TOKEN = re.compile(r"[A-Z]?[a-z]+|[A-Z]+")
 _CUT_TAG = re.compile(r"<[/!?a-zA-Z][^<>]*\Z")
 
 
+#: Why a node is taken out: what it is, or only a word in its class, id or role.
+GONE, NAMED = 2, 1
+
+
 class Node:
     __slots__ = ("tag", "parent", "children", "out", "header", "chars", "tags", "link_chars", "link_tags", "density", "total")
 
     def __init__(self, tag: str, parent: Node | None):
-        self.tag, self.parent, self.children, self.out, self.header = tag, parent, [], False, False
+        self.tag, self.parent, self.children, self.out, self.header = tag, parent, [], 0, False
         self.chars = self.tags = self.link_chars = self.link_tags = 0
         self.density = self.total = 0.0
 
@@ -114,29 +118,29 @@ class _Builder(HTMLParser):
             elif name == "style" and value and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value):
                 hidden = True
         if node.tag in DROPPED or hidden or found & COMMENTS:
-            node.out = True
+            node.out = GONE
         elif node.tag not in ("body", *CONTENT) and "main" not in found:
             node.header = node.tag == "header" or "header" in found
-            node.out = bool(found & NOT_TEXT)
+            node.out = NAMED if found & NOT_TEXT else 0
 
 
 def _prune(nodes: list[Node]) -> None:
     """Take marked nodes out; a wrapper marked by a word in its class stays if the article is inside."""
     for node in nodes:
-        if node.tag in CONTENT and not node.out:
-            above = node.parent
-            while above is not None:
-                if above.out and above.tag not in DROPPED:
-                    above.out = False
-                above.header = False
-                above = above.parent
+        if node.tag in CONTENT:
+            line = [node]
+            while line[-1].parent is not None:
+                line.append(line[-1].parent)
+            if all(n.out != GONE for n in line):
+                for above in line[1:]:
+                    above.out, above.header = 0, False
     for node in nodes:
         if node.header:
             above = node.parent
             while above is not None and above.tag not in CONTENT:
                 above = above.parent
             if above is None:
-                node.out = True
+                node.out = GONE
             else:  # an article's own header holds its title
                 keep = {"h1", "h2", "h3", "h4", "h5", "h6", "hgroup"}
                 node.children = [c for c in node.children if isinstance(c, Node) and (c.tag in keep or any(isinstance(x, Node) and x.tag in keep for x in c.children))]
@@ -251,7 +255,7 @@ def main_text(html: str | None) -> str:
     parser.feed(_CUT_TAG.sub("", html))
     parser.close()
     _prune(parser.nodes)
-    parser.root.out = False
+    parser.root.out = 0
     order = _live(parser.root)
     body = next((n for n in order if n.tag == "body"), parser.root)
     _measure(order, body)
