@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keyfuse.llm import bitsliced, chat_tree, html_text, importance, mixing, packing, quality_rules, simhash, substring_dedup, url_filter
+from keyfuse.llm import bitsliced, chat_tree, html_text, importance, mixing, oracles, packing, quality_rules, simhash, substring_dedup, url_filter
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -95,4 +95,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return oracles.oracle_sql(URL_RULES)
