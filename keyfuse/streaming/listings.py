@@ -28,7 +28,7 @@ def resolved_events(events: DataFrame, parts: DataFrame, lexicon: Lexicon, cfg:
     timed = events.select(F.col("event_id"), "user_id", "props", "ts", k.alias("k"))
     few = parts.select(*views.PART_COLUMNS).filter("p_partkey < 100")
     rows = timed.join(F.broadcast(few), F.col("k") == F.col("p_partkey")).withColumn("slot", F.col("user_id") % 4)
-    made = views._rendered(rows, F.struct(F.col("event_id").alias("id"), F.col("ts").alias("ts")), F.concat(F.lit("user_"), F.col("user_id").cast("string")))
+    made = views.rendered(rows, F.struct(F.col("event_id").alias("id"), F.col("ts").alias("ts")), F.concat(F.lit("user_"), F.col("user_id").cast("string")))
     flat = made.select(F.col("spec_id.id").alias("spec_id"), F.col("spec_id.ts").alias("ts"), "source", "title", "entity", "v")
     return extract.resolve(flat, lexicon, cfg)
 

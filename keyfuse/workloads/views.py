@@ -5,8 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from keyfuse.functions import text
-from keyfuse.operators.lexicon import BRAND_RULES, EQUIVALENCES, Lexicon
+from keyfuse.operators.lexicon import Lexicon
 
 SERIES = {"standard": "st", "small": "sm", "economy": "ec", "large": "la", "medium": "me", "promo": "pr"}
 
@@ -15,7 +14,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def _rendered(base: DataFrame, spec_id: Column, source: Column) -> DataFrame:
+def rendered(base: DataFrame, spec_id: Column, source: Column) -> DataFrame:
     """Rows with part columns and ``slot`` -> spec_id, source, title, entity, v."""
     pk, s = F.col("p_partkey"), F.lit(" ")
     g = F.floor(pk / 25)
@@ -48,7 +47,7 @@ def listings_by_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     pk, slot = F.col("p_partkey"), F.col("slot")
     r = (31 * pk + 17 * slot) % 100
     source = F.when(r < 48, "src_00").when(r < 75, "src_01").otherwise(F.format_string("src_%02d", 2 + r % 22))
-    return _rendered(base, 24 * pk + slot, source)
+    return rendered(base, 24 * pk + slot, source)
 
 
 def listings_by_seller(spark: SparkSession, sf_dir: str, below: int | None = None) -> DataFrame:
@@ -57,16 +56,7 @@ def listings_by_seller(spark: SparkSession, sf_dir: str, below: int | None = Non
     if below is not None:
         lines, parts = lines.filter(F.col("l_partkey") < below), parts.filter(F.col("p_partkey") < below)
     base = lines.distinct().join(parts, F.col("l_partkey") == F.col("p_partkey")).withColumn("slot", F.col("l_suppkey"))
-    return _rendered(base, 100000 * F.col("p_partkey") + F.col("slot"), F.concat(F.lit("seller_"), F.col("slot").cast("string")))
-
-
-def event_listings(events: DataFrame, parts: DataFrame) -> DataFrame:
-    """Events as arriving listings: the part is the JSON's k, the slot the user modulo four; keeps ``ts`` (stream or batch)."""
-    k = F.get_json_object("props", "$.k").cast("long")
-    rows = events.select("event_id", "user_id", "ts", k.alias("k")).join(F.broadcast(parts.select(*PART_COLUMNS).filter("p_partkey < 100")), F.col("k") == F.col("p_partkey"))
-    rows = rows.withColumn("slot", F.col("user_id") % 4)
-    made = _rendered(rows.withColumn("_ts", F.col("ts")), F.col("event_id"), F.concat(F.lit("user_"), F.col("user_id").cast("string")))
-    return made
+    return rendered(base, 100000 * F.col("p_partkey") + F.col("slot"), F.concat(F.lit("seller_"), F.col("slot").cast("string")))
 
 
 def document_specs(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -117,10 +107,3 @@ def lexicon(spark: SparkSession, sf_dir: str) -> Lexicon:
 
 def truth(specs: DataFrame) -> DataFrame:
     return specs.select("spec_id", "entity")
-
-
-__all__ = ["BRAND_RULES", "EQUIVALENCES", "clean_specs"]
-
-
-def clean_specs(specs: DataFrame) -> DataFrame:
-    return specs.withColumn("clean", text.clean_title(F.col("title")))
