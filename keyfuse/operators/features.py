@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType
 
 from keyfuse.functions import text
 from keyfuse.operators import blocking
@@ -64,12 +65,12 @@ def jaro_winkler(a: str, b: str) -> float:
     return jaro + start * 0.1 * (1 - jaro)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def jaro_winkler_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([jaro_winkler(x or "", y or "") for x, y in zip(a, b)])
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(DoubleType())
 def monge_elkan_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     """Mean over the words of a of the best match among the words of b."""
 
