@@ -14,7 +14,8 @@ one tile and one block. Each pair gives at most k rows a query, and a second
 stage keeps the best k of all tiles.
 
 Defined results: vectors that are null or hold a null or non-finite component
-take no part, nor do rows without an id; an empty table gives no rows. Rows
+take no part, nor do rows without an id; an empty table gives no rows. A vector
+that is shorter than others counts as zero in the components it lacks. Rows
 that share an id are candidates of their own for other queries; none of them
 is a candidate for the query with that id, and a repeated query row asks once.
 """
@@ -127,18 +128,20 @@ class Tile:
         return np.concatenate((at_sure, at_tied[: k - found]))  # ids ascend with position: the boundary goes to the smallest
 
 
-def _matrix(column) -> np.ndarray:
-    flat = column.combine_chunks() if isinstance(column, pa.ChunkedArray) else column
-    return flat.flatten().to_numpy(zero_copy_only=False).astype(np.int64).reshape(len(flat), -1)
+def _matrix(column: pa.ChunkedArray) -> np.ndarray:
+    """Lists of integers as rows, short ones filled up with zeros."""
+    lists = column.combine_chunks()
+    sizes = lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64)
+    width = max(1, int(sizes.max(initial=0)))
+    out = np.zeros((len(sizes), width), np.int64)
+    out[np.arange(width) < sizes[:, None]] = lists.flatten().to_numpy(zero_copy_only=False)
+    return out
 
 
 def top_k(
     df: DataFrame, queries: DataFrame, k: int = 20, scale: int = 64, id_col: str = "vec_id", vector_col: str = "embedding", tile_rows: int = 16384, block_rows: int = 1024,
 ) -> DataFrame:
-    """For each row of ``queries`` the k rows of ``df`` with the highest integer inner product: ``query_id, rank, id, score``.
-
-    All vectors of one search must have one length; it is the most common case's error otherwise.
-    """
+    """For each row of ``queries`` the k rows of ``df`` with the highest integer inner product: ``query_id, rank, id_col, score``."""
     rows = materialize(quantised(df, id_col, vector_col, scale), "vectors")
     asked = materialize(quantised(queries, id_col, vector_col, scale).dropDuplicates(["id"]), "queries")
     tiles, blocks = (max(1, -(-x.count() // n)) for x, n in ((rows, tile_rows), (asked, block_rows)))

@@ -202,6 +202,12 @@ def test_top_k_ties_and_odd_vectors(spark):
     assert few.count() == 2 and bitsliced.top_k(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_top_k_of_unequal_lengths(spark):
+    rows = spark.createDataFrame([(0, [1.0, 2.0]), (1, [1.0]), (2, []), (3, [0.5, 0.5, 9.0]), (20, [])], "vec_id long, embedding array<float>")
+    got = bitsliced.top_k(rows, rows.filter("vec_id % 20 = 0")).orderBy("query_id", "rank").collect()
+    assert [(r["query_id"], r["vec_id"], r["score"]) for r in got] == [(0, 3, 64 * 32 + 128 * 32), (0, 1, 64 * 64), (0, 2, 0), (0, 20, 0), (20, 0, 0), (20, 1, 0), (20, 2, 0), (20, 3, 0)]
+
+
 def test_slices_and_sums():
     rng = np.random.default_rng(0)
     for _ in range(20):
