@@ -15,7 +15,7 @@ def keyed(resolved: DataFrame, title_fallback: bool = True, title_key: str = "cl
     solved = F.col("is_solved")
     rows = resolved.select(
         "spec_id", F.when(solved, "key").otherwise("title").alias("origin"), F.when(solved, F.col("identity_key")).otherwise(by_title).alias("k1"),
-        F.when(solved & (F.col("identity_key") == F.concat_ws("_", "brand", "model")), F.length("brand")).otherwise(0).alias("k2"),
+        F.when(solved & (F.col("identity_key") == F.concat("brand", F.lit("_"), "model")), F.length("brand")).otherwise(0).alias("k2"),
     )
     return rows.filter("k1 is not null")
 
@@ -47,3 +47,10 @@ def by_title(resolved: DataFrame, on: str = "clean", keep_singletons: bool = Fal
 def resolve_clusters(resolved: DataFrame, title_fallback: bool = True, title_key: str = "clean", keep_singletons: bool = False, shared: bool = False) -> DataFrame:
     """Both in one pass: rows carry their origin, so they share one exchange and never mix."""
     return grouped(keyed(resolved, title_fallback, title_key), keep_singletons, shared)
+
+
+def profile(clusters: DataFrame, resolved: DataFrame) -> DataFrame:
+    """Per cluster: members, sources, spellings of the title, and the longest title (U-04); built-in aggregates, no Python."""
+    rows = clusters.join(resolved.select("spec_id", "source", "title"), "spec_id")
+    longest = F.max_by("title", F.struct(F.length("title"), -F.col("spec_id")))
+    return rows.groupBy("cluster_id").agg(F.count("*").alias("members"), F.countDistinct("source").alias("sources"), F.countDistinct("title").alias("spellings"), longest.alias("longest"))

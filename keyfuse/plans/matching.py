@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from keyfuse.operators import blocking, closure, labels, metrics, ml_classic, ml_neural
 
@@ -29,3 +30,23 @@ def generalisation_gap(matcher, test: DataFrame, specs: DataFrame, truth_pairs:
     there = ml_classic.evaluate(matcher, test).withColumn("judged_on", F.lit("labelled test"))
     everywhere = metrics.pair_scores(run_ml(specs, matcher, n), truth_pairs).withColumn("judged_on", F.lit("whole collection"))
     return there.unionByName(everywhere)
+
+
+class UserMatcher:
+    """A matcher from a function of one's own (U-05): it gets a pandas frame of pairs with both titles and returns scores.
+
+    Batches stream through ``mapInPandas``; a partition is never held whole.
+    """
+
+    def __init__(self, score, threshold: float = 0.5):
+        self.kind, self.score, self.threshold = "user", score, threshold
+
+    def predict(self, pairs: DataFrame) -> DataFrame:
+        score, threshold = self.score, self.threshold
+
+        def run(batches):
+            for frame in batches:
+                made = [float(x) for x in score(frame)]
+                yield frame.assign(score=made, prediction=[int(x >= threshold) for x in made])
+
+        return pairs.mapInPandas(run, StructType([*pairs.schema, *StructType.fromDDL("score double, prediction int")]))

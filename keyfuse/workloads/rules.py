@@ -235,6 +235,18 @@ def clusters_all(spark, d):
     return cluster.resolve_clusters(_resolved(spark, d))
 
 
+@query(o.q(o.LP, RES, o.clusters(), select="SELECT cluster_id, count(*) members, count(DISTINCT source) sources, count(DISTINCT title) spellings, max_by(title, length(title)*1000000000-spec_id) AS longest FROM cs JOIN lp USING (spec_id) GROUP BY 1"))
+def cluster_profile(spark, d):
+    resolved = _resolved(spark, d)
+    return cluster.profile(cluster.resolve_clusters(resolved), resolved)
+
+
+@query(o.q(o.LP, RES.replace("CASE WHEN m3.brand IS NOT NULL AND m3.model IS NOT NULL THEN m3.brand||'_'||m3.model END", "m3.brand").replace("m3.brand IS NOT NULL AND m3.model IS NOT NULL is_solved", "m3.brand IS NOT NULL is_solved"), o.clusters(), o.PAIRS, o.TRUE, o.STATES, select=o.scores(o.COUNTED)))
+def scores_brand_only(spark, d):
+    specs, lexicon = _lp(spark, d)
+    return metrics.cluster_scores(resolver.resolve_clusters(specs, lexicon, ResolverConfig(key_parts="brand")), specs)
+
+
 def _exact(spec_view: str) -> str:
     return o.q(spec_view, select="SELECT spec_id, cluster_id FROM (SELECT spec_id, min(spec_id) OVER w cluster_id, count(*) OVER w n FROM lp WHERE trim(title)<>'' WINDOW w AS (PARTITION BY title)) WHERE n>1")
 
@@ -427,7 +439,7 @@ def token_blocks(spark, d):
 
 for _name, _view, _cte in (("listings", views.listings_by_part, o.LP), ("documents", views.document_specs, o.DOCS), ("pages", views.page_specs, o.PAGES)):
 
-    @query(o.q(_cte, o.words(), o.STATS, select=o.SUMMARY), name=f"block_stats_{_name}")
+    @query(o.q(_cte, o.words(), o.STATS, select=o.SUMMARY), name=f"block_stats_{_name}" if _name != "listings" else "block_stats")
     def block_stats(spark, d, view=_view):
         return blocking.summary(blocking.block_stats(blocking.token_blocks(view(spark, d))))
 

@@ -135,3 +135,20 @@ def test_two_streams_within_an_interval(spark):
     a, b = rows.withColumnsRenamed({"spec_id": "left_id", "s": "a"}), rows.withColumnsRenamed({"spec_id": "right_id", "s": "b"})
     batch = a.join(b, "identity_key").filter(f"left_id < right_id and abs(a - b) <= {6 * 3600 * 10**6}").select("left_id", "right_id")
     assert live.count() == batch.count() and live.exceptAll(batch).count() == 0
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    rows = lambda *days: spark.createDataFrame([(d, True) for d in days], "day int, is_solved boolean").select(F.expr("timestamp'2024-01-01' + make_dt_interval(day)").alias("ts"), "is_solved")
+    for k, days in enumerate(((1, 1), (20,), (22,), (2,), (40,))):  # the fourth file is late; lateness goes by the batch before last
+        rows(*days).coalesce(1).write.parquet(str(tmp_path / f"in/{k}"))
+    files = spark.readStream.schema("ts timestamp, is_solved boolean").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+    counts = streams.run_to_end(streams.tumbling(files, "1 day", None, "1 hour"), "keyfuse_test_late")
+    assert sorted((str(r["start"])[:10], r["solved"]) for r in counts.collect()) == [("2024-01-02", 2), ("2024-01-21", 1), ("2024-01-23", 1)]
+
+
+def test_batches_are_repeatable(spark, tmp_path):
+    lexicon, parts = views.lexicon(spark, SF), views.table(spark, SF, "part")
+    rows = streams.resolved_events(streams.read_events(spark, SF, True), parts, lexicon).select("spec_id", "identity_key")
+    query = rows.writeStream.foreachBatch(sinks.write_batch(str(tmp_path / "out"))).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
+    query.awaitTermination()
+    assert spark.read.parquet(str(tmp_path / "out")).count() == streams.resolved_events(streams.read_events(spark, SF, False), parts, lexicon).count()
