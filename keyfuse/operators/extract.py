@@ -23,11 +23,11 @@ def find_brand(tokens: Column, lexicon: lx.Lexicon) -> Column:
     return F.get(F.filter(tokens, lambda t: F.try_element_at(listed, t).isNotNull()), F.lit(0))
 
 
-def with_rules(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = ResolverConfig()) -> DataFrame:
-    """The brand's lists on each row. The rules are broadcast if they have at most ``broadcast_limit`` entries; else the join is left to the planner."""
-    rules = lexicon.brand_rules
-    entries = rules.agg(F.count("*") + F.coalesce(F.sum(F.size("models")), F.lit(0)).alias("n")).first()[0]
-    return df.join(F.broadcast(rules) if entries <= cfg.broadcast_limit else rules, "brand", "left")
+def with_rules(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = ResolverConfig(), without: tuple[str, ...] = ()) -> DataFrame:
+    """The brand's lists on each row, but for those named in ``without``. The rules are broadcast if they have at most ``broadcast_limit`` entries; else the join is left to the planner."""
+    rules = lexicon.brand_rules.drop(*without)
+    small = without or rules.agg(F.count("*") + F.coalesce(F.sum(F.size("models")), F.lit(0)).alias("n")).first()[0] <= cfg.broadcast_limit
+    return df.join(F.broadcast(rules) if small else rules, "brand", "left")
 
 
 def glue_affixes(tokens: Column, prefixes: Column, suffixes: Column) -> Column:
@@ -43,12 +43,16 @@ def glue_affixes(tokens: Column, prefixes: Column, suffixes: Column) -> Column:
     return F.aggregate(tokens, start, step, lambda acc: acc["out"])
 
 
-def find_model(tokens: Column, brand: Column, models: Column, exceptions: Column, units: list[str]) -> Column:
-    """The first token that is mixed and no exception or measure, or pure and on the model list. The brand itself is no model."""
+def find_model(tokens: Column, brand: Column, models: Column, exceptions: Column, units: list[str], listed: Column | None = None) -> Column:
+    """The first token that is mixed and no exception or measure, or pure and on the model list. The brand itself is no model.
 
-    def is_model(t):
+    ``listed``, one flag a token, stands in for ``models`` where the list is a set in the plan.
+    """
+
+    def is_model(t, k):
         mixed = text.is_mixed(t)
-        return (t != brand) & ((mixed & ~F.array_contains(exceptions, t) & ~text.is_measure(t, units)) | (~mixed & F.array_contains(models, t)))
+        on_list = F.array_contains(models, t) if listed is None else F.get(listed, k)
+        return (t != brand) & ((mixed & ~F.array_contains(exceptions, t) & ~text.is_measure(t, units)) | (~mixed & on_list))
 
     return F.get(F.filter(tokens, is_model), F.lit(0))
 
@@ -68,15 +72,21 @@ def resolve(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = ResolverCo
 
     none = F.array().cast("array<string>")
     rows = tokenised(df, lexicon, cfg)
-    rows = with_rules(rows.withColumn("brand", find_brand(F.col("tokens"), lexicon)), lexicon, cfg)
-    lists = {c: F.coalesce(F.col(c), none) for c in ("prefixes", "suffixes", "models", "exceptions")}
+    sets = lexicon.sets(cfg.inline_limit)
+    large = () if sets is None else ("models", "edition_models")
+    rows = with_rules(rows.withColumn("brand", find_brand(F.col("tokens"), lexicon)), lexicon, cfg, large)
+    lists = {c: F.coalesce(F.col(c), none) if c not in large else none for c in ("prefixes", "suffixes", "models", "exceptions")}
     prefixes = lists["prefixes"] if cfg.use_affixes and cfg.use_prefixes else none
     suffixes = lists["suffixes"] if cfg.use_affixes and cfg.use_suffixes else none
     glued = glue_affixes(F.col("tokens"), prefixes, suffixes)
     rows = rows.withColumn("glued", F.when(F.col("brand").isNotNull(), glued).otherwise(F.col("tokens")))
-    model = find_model(F.col("glued"), F.col("brand"), lists["models"] if cfg.use_model_list else none, lists["exceptions"] if cfg.use_exceptions else none, lexicon.units if cfg.use_measures else [])
+    listed = None
+    if sets is not None and cfg.use_model_list:
+        listed = F.expr(f"transform(glued, t -> {lx.in_set("concat_ws('|', brand, t)", sets[0])})")
+    exceptions, units = lists["exceptions"] if cfg.use_exceptions else none, lexicon.units if cfg.use_measures else []
+    model = find_model(F.col("glued"), F.col("brand"), lists["models"] if cfg.use_model_list else none, exceptions, units, listed)
     rows = rows.withColumn("model_raw", F.when(F.col("brand").isNotNull(), model))
-    rows = normalize.normalised(rows, lexicon, cfg)
+    rows = normalize.normalised(rows, lexicon, cfg, sets)
     rows = rows.withColumn("identity_key", key_of(F.col("brand"), F.col("model"), cfg.key_parts)).withColumn("is_solved", F.col("identity_key").isNotNull())
     return rows.drop("prefixes", "suffixes", "models", "exceptions", "rewrites", "edition_models", "edition_markers")
 

@@ -30,6 +30,17 @@ class Lexicon:
     useless: list[str] = field(default_factory=list)
     edition_values: dict[str, str] = field(default_factory=dict)
 
+    def sets(self, limit: int) -> tuple[list[str], list[str]] | None:
+        """Listed and edition-sensitive models as ``brand|model``, if there are at most ``limit`` of them; counted before they are fetched, and only once."""
+        if not hasattr(self, "_counted"):
+            self._counted = self.brand_rules.agg(F.coalesce(F.sum(F.size("models") + F.size("edition_models")), F.lit(0)).alias("n")).first()["n"]
+        if self._counted > limit:
+            return None
+        if not hasattr(self, "_sets"):
+            rows = self.brand_rules.select("brand", "models", "edition_models").collect()
+            self._sets = tuple(sorted({f"{r['brand']}|{m}" for r in rows for m in r[c] or ()}) for c in ("models", "edition_models"))
+        return self._sets
+
     def entries(self) -> int:
         """How many entries people had to make (M-11); large relations are counted by Spark."""
         lists = F.size("prefixes") + F.size("suffixes") + F.size("models") + F.size("exceptions") + F.size("rewrites") + F.size("edition_models") + F.size("edition_markers")
@@ -42,6 +53,12 @@ def literal_map(pairs: dict[str, str]) -> Column:
     return F.create_map(*[F.lit(x) for kv in sorted(pairs.items()) for x in kv]) if pairs else F.lit(None).cast("map<string,string>")
 
 
+def in_set(key: str, values: list[str]) -> str:
+    """SQL text that tests ``key``, itself SQL text, against literals; Catalyst makes a hash set of them."""
+    quoted = ", ".join("'" + v.replace("\\", "\\\\").replace("'", "\\'") + "'" for v in values)
+    return f"({key} IN ({quoted}))" if values else "false"
+
+
 def apply_aliases(tokens: Column, aliases: dict[str, str]) -> Column:
     """Each token with an entry becomes its base form."""
     if not aliases:

@@ -7,6 +7,8 @@ import time
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from keyfuse.plans.workspace import materialize
+
 
 def _ratio(a: Column, b: Column) -> Column:
     return F.round(a / F.nullif(b, F.lit(0)), 6)
@@ -57,9 +59,9 @@ def pairs_in(n: Column) -> Column:
 
 
 def cluster_scores(clusters: DataFrame, truth: DataFrame) -> DataFrame:
-    """Clusters ``(spec_id, cluster_id)`` against ``(spec_id, entity)``, both partitions: three counts of group sizes, no pairs (M-05)."""
+    """Clusters ``(spec_id, cluster_id)`` against ``(spec_id, entity)``, both partitions: three counts of group sizes, no pairs (M-05). The sizes of their common parts are written once and counted three ways."""
     joined = truth.select("spec_id", "entity").join(clusters.select("spec_id", "cluster_id"), "spec_id", "left")
-    cells = joined.groupBy("entity", "cluster_id").agg(F.count("*").alias("n"))
+    cells = materialize(joined.groupBy("entity", "cluster_id").agg(F.count("*").alias("n")), "cells")
     inside = cells.filter("cluster_id is not null")
     total = lambda df, name: df.agg(F.coalesce(F.sum(pairs_in(F.col("n"))), F.lit(0)).cast("long").alias(name))
     same = total(inside, "both")

@@ -43,13 +43,13 @@ def edition_of(tokens: Column, markers: Column, values: dict[str, str], style: s
     return F.when(F.size(tokens) > 0, F.get(F.filter(F.transform(spots, at), lambda x: x.isNotNull()), F.lit(0)))
 
 
-def attach_edition(model: Column, tokens: Column, models: Column, markers: Column, values: dict[str, str], style: str = "both") -> Column:
+def attach_edition(model: Column, tokens: Column, sensitive: Column, markers: Column, values: dict[str, str], style: str = "both") -> Column:
     """Models on the sensitive list get the title's edition; others stay as they are."""
-    return F.when(F.array_contains(models, model), F.concat_ws("_", model, edition_of(tokens, markers, values, style))).otherwise(model)
+    return F.when(sensitive, F.concat_ws("_", model, edition_of(tokens, markers, values, style))).otherwise(model)
 
 
-def normalised(rows: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig) -> DataFrame:
-    """``model_raw`` -> ``model`` for rows that carry their brand's lists."""
+def normalised(rows: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig, sets: tuple[list[str], list[str]] | None = None) -> DataFrame:
+    """``model_raw`` -> ``model`` for rows that carry their brand's lists; ``sets`` has the sensitive models when the rows do not."""
     model = F.col("model_raw")
     if cfg.use_rewrites:
         model = F.when(F.col("rewrites").isNotNull() & model.isNotNull(), rewrite_affixes(model, F.col("rewrites"))).otherwise(model)
@@ -58,6 +58,7 @@ def normalised(rows: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig) -> Dat
         rows = equivalences(rows, lexicon.equivalences, cfg.broadcast_limit)
     if cfg.use_editions:
         none = F.array().cast("array<string>")
-        edited = attach_edition(F.col("model"), F.col("tokens"), F.coalesce("edition_models", none), F.coalesce("edition_markers", none), lexicon.edition_values, cfg.edition_style)
+        on_row = F.array_contains(F.coalesce("edition_models", none), F.col("model")) if sets is None else F.expr(lx.in_set("concat_ws('|', brand, model)", sets[1]))
+        edited = attach_edition(F.col("model"), F.col("tokens"), F.col("model").isNotNull() & on_row, F.coalesce("edition_markers", none), lexicon.edition_values, cfg.edition_style)
         rows = rows.withColumn("model", edited)
     return rows

@@ -10,10 +10,17 @@ from pyspark.sql import functions as F
 from keyfuse.operators import cluster, extract, metrics, pairs
 from keyfuse.operators.lexicon import Lexicon
 from keyfuse.plans.config import STAGES, ResolverConfig
+from keyfuse.plans.workspace import materialize
 
 
 def resolve_clusters(specs: DataFrame, lexicon: Lexicon, cfg: ResolverConfig = ResolverConfig()) -> DataFrame:
-    return cluster.resolve_clusters(extract.resolve(specs, lexicon, cfg), cfg.use_title_fallback, cfg.title_key)
+    """Specs -> ``(spec_id, cluster_id, origin)``.
+
+    Clusters and pairs read a spec's key several times; the keys (ids and keys
+    only) are written once, so titles are read and resolved in a single pass.
+    """
+    keys = cluster.keyed(extract.resolve(specs, lexicon, cfg), cfg.use_title_fallback, cfg.title_key)
+    return cluster.grouped(materialize(keys, "keys"))
 
 
 def resolve_pairs(specs: DataFrame, lexicon: Lexicon, cfg: ResolverConfig = ResolverConfig(), guard: bool = False) -> DataFrame:
@@ -23,7 +30,8 @@ def resolve_pairs(specs: DataFrame, lexicon: Lexicon, cfg: ResolverConfig = Reso
 
 def resolve_simple_pairs(specs: DataFrame, lexicon: Lexicon) -> DataFrame:
     """Pairs of the simple variant: no lists but the brands, no fallback to titles."""
-    return pairs.emit(cluster.by_key(extract.resolve_simple(specs, lexicon)))
+    keys = cluster.keyed(extract.resolve_simple(specs, lexicon).filter("is_solved"))
+    return pairs.emit(cluster.grouped(materialize(keys, "keys")))
 
 
 def ablation(specs: DataFrame, truth: DataFrame, lexicon: Lexicon, stages: tuple[str, ...] = STAGES) -> DataFrame:

@@ -176,7 +176,7 @@ def agg_pivot(spark, d):
 
 @query(o.q(*ALL, select="SELECT cluster_id, count(*) members, string_agg(CAST(spec_id AS VARCHAR), ',' ORDER BY spec_id) AS ids FROM cs GROUP BY 1"))
 def agg_collect_sorted(spark, d):
-    found = cluster.resolve_clusters(_resolved(spark, d))
+    found = resolver.resolve_clusters(views.listings_by_part(spark, d), views.lexicon(spark, d))
     return found.groupBy("cluster_id").agg(F.count("*").alias("members"), F.array_join(F.transform(F.array_sort(F.collect_list("spec_id")), lambda x: x.cast("string")), ",").alias("ids"))
 
 

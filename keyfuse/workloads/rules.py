@@ -232,7 +232,7 @@ def clusters_unsolved_raw(spark, d):
 
 @query(o.q(o.LP, RES, o.clusters(), select="SELECT spec_id, cluster_id, origin FROM cs"))
 def clusters_all(spark, d):
-    return cluster.resolve_clusters(_resolved(spark, d))
+    return resolver.resolve_clusters(*_lp(spark, d))
 
 
 @query(o.q(o.LP, RES, o.clusters(), select="SELECT cluster_id, count(*) members, count(DISTINCT source) sources, count(DISTINCT title) spellings, max_by(title, length(title)*1000000000-spec_id) AS longest FROM cs JOIN lp USING (spec_id) GROUP BY 1"))

@@ -38,12 +38,18 @@ def rendered(base: DataFrame, spec_id: Column, source: Column) -> DataFrame:
     return base.select(spec_id.alias("spec_id"), source.alias("source"), title.alias("title"), entity.alias("entity"), v.cast("int").alias("v"))
 
 
+def _dealt(df: DataFrame) -> DataFrame:
+    """Rows of a file too small to be split, dealt out to all threads before they are multiplied; a larger scan stays as it is."""
+    threads = df.sparkSession.sparkContext.defaultParallelism
+    return df if df._jdf.queryExecution().toRdd().getNumPartitions() >= threads else df.repartition(threads)
+
+
 PART_COLUMNS = ("p_partkey", "p_name", "p_brand", "p_type", "p_size")
 
 
 def listings_by_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Four listings of each part; two of 24 sources hold three quarters of them."""
-    base = table(spark, sf_dir, "part").select(*PART_COLUMNS).withColumn("slot", F.explode(F.sequence(F.lit(0), F.lit(3))))
+    base = _dealt(table(spark, sf_dir, "part").select(*PART_COLUMNS)).withColumn("slot", F.explode(F.sequence(F.lit(0), F.lit(3))))
     pk, slot = F.col("p_partkey"), F.col("slot")
     r = (31 * pk + 17 * slot) % 100
     source = F.when(r < 48, "src_00").when(r < 75, "src_01").otherwise(F.format_string("src_%02d", 2 + r % 22))

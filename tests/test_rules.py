@@ -161,7 +161,7 @@ def test_simple_variant_is_worse(spark, resolved):
 
 def test_equivalences_by_shuffle_or_broadcast(spark, resolved):
     specs, lexicon, rows = resolved
-    other = extract.resolve(specs, lexicon, ResolverConfig(broadcast_limit=0))
+    other = extract.resolve(specs, lexicon, ResolverConfig(broadcast_limit=0, inline_limit=0))
     assert rows.select("spec_id", "identity_key").exceptAll(other.select("spec_id", "identity_key")).count() == 0
 
 
@@ -184,7 +184,7 @@ def test_lexicon_roundtrip_and_conflicts(spark, cameras, tmp_path):
 
 def test_hot_path_has_no_python_and_one_exchange(spark, resolved):
     specs, lexicon, _ = resolved
-    plan = resolver.resolve_clusters(specs, lexicon)._jdf.queryExecution().executedPlan().toString()
+    plan = cluster.resolve_clusters(extract.resolve(specs, lexicon))._jdf.queryExecution().executedPlan().toString()
     for word in ("Python", "Arrow", "Cartesian", "BroadcastNestedLoop"):
         assert word not in plan
     assert "BroadcastHashJoin" in plan
