@@ -17,6 +17,7 @@ it never names a component (its component is null if no row with an id links).
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -254,7 +255,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     )
 
 
-# What follows finds near copies by similarity of word shingles: fingerprints propose groups, an exact check decides.
+# What follows finds near copies by similarity of word shingles: fingerprints and shared shingles propose pairs, an exact check decides.
 
 _MIX = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB, 0xD6E8FEB86659FD93)
 
@@ -289,19 +290,53 @@ def _sketches(families: int):
     return run
 
 
+def _shingles(text: bytes | None, size: int) -> np.ndarray:
+    """Sorted distinct hashes of the runs of ``size`` words; a shorter text is one run."""
+    words = (text or b"").lower().split()
+    if len(words) <= size:
+        return np.array([xxhash.xxh64_intdigest(b" ".join(words))], np.uint64).view(np.int64)
+    joined = b" ".join(words)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1)
+    starts = np.concatenate(([0], ends[:-1]))[: len(words) - size + 1].tolist()
+    stops = (ends[size - 1 :] - 1).tolist()
+    hash64 = xxhash.xxh64_intdigest
+    return np.unique(np.fromiter((hash64(joined[a:b]) for a, b in zip(starts, stops)), np.uint64, len(starts))).view(np.int64)
+
+
 def _shingle_sets(size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets = []
-            for text in batch.column(2):
-                words = (text.as_py() or b"").lower().split()
-                n = max(1, len(words) - size + 1)
-                sets.append(np.unique(np.fromiter((xxhash.xxh64_intdigest(b" ".join(words[i : i + size])) for i in range(n)), np.uint64, n)).view(np.int64))
+            sets = [_shingles(text.as_py(), size) for text in batch.column(2)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(sets, pa.list_(pa.int64()))], ["component", "id", "shingles"])
 
     return run
 
 
+def _least(n: int, at_least: float) -> int:
+    """How many of ``n`` shingles a text at least that similar must share."""
+    return max(1, math.ceil(at_least * n - 1e-9))
+
+
+def _prefixes(size: int, at_least: float, common):
+    """Of each text the number of shingles and the first ones in one order for all texts: common ones last, else by hash."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = common.value
+        for batch in batches:
+            counts, firsts = [], []
+            for text in batch.column(1):
+                found = _shingles(text.as_py(), size)
+                n = len(found)
+                if len(known):
+                    at = np.minimum(np.searchsorted(known, found), len(known) - 1)
+                    found = found[np.argsort(known[at] == found, kind="stable")]
+                counts.append(n)
+                firsts.append(found[: n - _least(n, at_least) + 1])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int32()), pa.array(firsts, pa.list_(pa.int64()))], ["id", "n", "prefix"])
+
+    return run
+
+
 def _similar(at_least: float):
     """One tile's documents -> links that span those joined by Jaccard similarity of their shingle sets."""
 
@@ -327,6 +362,65 @@ def _similar(at_least: float):
     return run
 
 
+SAMPLE, COMMON = 16, 1 << 19  # one document in so many is searched for common shingles; at most so many are sent to the workers
+
+
+def _common_shingles(narrow: DataFrame, shingle: int) -> np.ndarray:
+    """Sorted hashes of shingles that a sample of the documents repeats. They only set an order: any choice gives the same links."""
+    sample = narrow.filter(F.pmod(F.xxhash64("id"), F.lit(SAMPLE)) == 0).select(F.lit(0).cast("long").alias("component"), "id", "text")
+    each = sample.mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>").select(F.explode("shingles").alias("s"))
+    often = each.groupBy("s").count().filter("count > 1").orderBy(F.desc("count"), "s").limit(COMMON).select("s")
+    return np.sort(often.toArrow()["s"].to_numpy())
+
+
+def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, shingle: int, at_least: float) -> DataFrame:
+    """Links among ``nodes`` that, with the ``known`` ones, span every group of Jaccard similarity ``at_least``.
+
+    Two sets that similar share a shingle among the first n - ceil(at_least n) + 1
+    of each, in any order common to all; at the first one they share, what
+    follows it must still hold all they have in common. Documents that are
+    linked already need no further link: each shared shingle first links its
+    documents to one of them, and only those of groups still apart are paired.
+    """
+    common = narrow.sparkSession.sparkContext.broadcast(_common_shingles(narrow, shingle))
+    first = materialize(narrow.mapInArrow(_prefixes(shingle, at_least, common), "id long, n int, prefix array<long>"), "prefixes")
+    own = first.join(nodes, first["id"] == nodes["node"], "left_semi").select("id", "n", F.posexplode("prefix").alias("at", "s"))
+    own = own.select("s", "id", "n", (F.col("n") - F.col("at")).alias("rest"))
+    shared = own.groupBy("s").agg(F.min("id").alias("a"), F.max("id").alias("b")).filter("a <> b").select("s")
+    postings = materialize(own.join(materialize(shared, "shared-shingles"), "s"), "postings")
+
+    def apart(links):
+        """Postings with their group so far, of shingles whose documents are in several groups."""
+        groups = materialize(connected_components(links).withColumnRenamed("id", "member"), "groups-so-far")
+        placed = postings.join(groups, postings["id"] == groups["member"], "left").select("s", "id", "n", "rest", F.coalesce("component_id", "id").alias("g"))
+        placed = materialize(placed, "placed")
+        heads = placed.groupBy("s").agg(F.min("g").alias("low"), F.max("g").alias("high"), F.min(F.struct("g", "id", "n", "rest")).alias("head")).filter("low <> high")
+        return placed, materialize(heads.select("s", F.col("head.g").alias("hg"), F.col("head.id").alias("hid"), F.col("head.n").alias("hn"), F.col("head.rest").alias("hrest")), "heads-apart")
+
+    def fits(n, m, rest, other):
+        need = F.ceil(F.lit(at_least / (1 + at_least)) * (F.col(n) + F.col(m)) - F.lit(1e-9))
+        return F.least(rest, other) >= need
+
+    def verified(pairs, label):
+        pairs = materialize(pairs.distinct(), label)
+        ends = pairs.select(F.explode(F.array("left_id", "right_id")).alias("id")).distinct()
+        text = narrow.join(ends, "id", "left_semi").select(F.lit(0).cast("long").alias("component"), "id", "text").dropDuplicates(["id"])
+        sets = materialize(text.mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>").select("id", "shingles"), f"{label}-sets")
+        both = pairs.join(sets.select(F.col("id").alias("left_id"), F.col("shingles").alias("x")), "left_id").join(sets.select(F.col("id").alias("right_id"), F.col("shingles").alias("y")), "right_id")
+        both = both.withColumn("both", F.size(F.array_intersect("x", "y")))
+        near = F.col("both") >= F.lit(at_least) * (F.size("x") + F.size("y") - F.col("both")) - F.lit(1e-9)
+        return materialize(both.filter(near).select("left_id", "right_id"), f"{label}-similar")
+
+    placed, heads = apart(known)
+    to_head = placed.join(heads, "s").filter(F.col("g") != F.col("hg")).filter(fits("n", "hn", "rest", "hrest")).select(F.col("hid").alias("left_id"), F.col("id").alias("right_id"))
+    found = verified(to_head, "to-head")
+    placed, heads = apart(known.unionByName(found))
+    open_ = materialize(placed.join(heads.select("s"), "s"), "open-postings")
+    other = open_.select("s", *(F.col(c).alias(f"o{c}") for c in ("id", "n", "rest", "g")))
+    pairs = open_.join(other, "s").filter("id < oid and g <> og").filter(fits("n", "on", "rest", "orest")).select(F.col("id").alias("left_id"), F.col("oid").alias("right_id"))
+    return found.unionByName(verified(pairs, "pairs-apart"))
+
+
 def similar_groups(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, at_least: float = 0.8, families: int = 6, max_bits: int = 4, chunk: int = 512,
 ) -> DataFrame:
@@ -336,7 +430,9 @@ def similar_groups(
     fingerprints lie within ``max_bits`` in any of ``families`` hash families
     form candidate groups; inside these, documents are linked if the Jaccard
     similarity of their word shingles is ``at_least`` that. A large candidate
-    group is checked in tiles of two chunks. Rows without an id take no part.
+    group is checked in tiles of two chunks. Pairs that no fingerprint proposes
+    are found by shared shingles of their prefixes, so no group is missed.
+    Rows without an id take no part.
     """
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("binary").alias("text")).filter("id is not null")
     sketches = materialize(narrow.mapInArrow(_sketches(families), "id long, digest binary, fps array<long>"), "sketches")
@@ -356,7 +452,9 @@ def similar_groups(
     spread = sets.join(sizes, sets["component"] == sizes["component_id"], "left").withColumn("pieces", pieces).withColumn("mine", mine)
     spread = spread.select("component", F.explode(tiles).alias("t"), "id", "shingles").select("component", "t.a", "t.b", "id", "shingles")
     checked = materialize(spread.groupBy("component", "a", "b").applyInArrow(_similar(at_least), "left_id long, right_id long"), "similar")
-    groups = connected_components(checked)
+    nodes = classes.select("node").distinct()
+    links = checked.unionByName(_prefix_links(narrow, nodes, checked, shingle, at_least))
+    groups = connected_components(materialize(links, "all-similar"))
     copies = sketches.join(classes.filter("n > 1").select("digest", "node"), "digest").select("id", "node")
     own = materialize(copies.unionByName(groups.select("id", F.col("component_id").alias("node"))).distinct(), "grouped")
     return connected_components(own, "id", "node").withColumnRenamed("component_id", "group")

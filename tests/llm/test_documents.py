@@ -209,6 +209,32 @@ def test_near_copies_are_found(spark):
             assert a >= b or jaccard(text[a], text[b]) < 0.8
 
 
+def test_copies_with_an_added_or_missing_block(spark):
+    """Blocks move the word set far more than the shingle score; and one passage that all share must link nothing."""
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    rows, passage = [], [word() for _ in range(30)]
+    for k in range(40):
+        words = [word() for _ in range(rng.randrange(100, 400))]
+        words[20:20] = passage
+        n, at = len(words), rng.randrange(10, 90)
+        block = [word() for _ in range(n * rng.choice([10, 15, 19]) // 100)]
+        rows.append((k, words))
+        rows.append((100 + k, [words + block, words[:at] + block + words[at:], words[: n - n * 19 // 100], words[n * 15 // 100 :]][k % 4]))
+        if k % 5 == 0:
+            rows.append((200 + k, rows[-1][1] + [word() for _ in range(12)]))
+    text = {k: " ".join(w) for k, w in rows}
+    label = {k: k for k in text}
+    near = [(a, b) for a in text for b in text if a < b and jaccard(text[a], text[b]) >= 0.8]
+    for _ in text:
+        for a, b in near:
+            label[a] = label[b] = min(label[a], label[b])
+    assert len(near) >= 35
+    df = spark.createDataFrame(list(text.items()), "doc_id long, text string")
+    groups = {r["id"]: r["group"] for r in simhash.similar_groups(df).collect()}
+    assert {k: groups.get(k, k) for k in text} == label
+
+
 def test_keep_one_odd_rows(odd, empty):
     kept = simhash.keep_one(clashing(odd))
     ids = [r["doc_id"] for r in kept.select("doc_id").collect()]
