@@ -6,6 +6,8 @@ and white space are normalised. Three more kinds of units make shared passages
 meet even where they were pasted into running text: a long unit together with
 the short ones that follow it, the parts of a sentence between capitalised
 words, and the clauses of a very long sentence. A line that is a copy is a run of sentences that are copies.
+Last, windows of ``WINDOW`` words, chosen by their own hashes alone, so that two texts that share
+``WINDOW + SPREAD - 1`` words in a row always share a window, wherever the run starts and however it is punctuated.
 
 All digests are grouped globally; the earliest occurrence by (id, offset)
 stays, and later ones go. Grouping is a partial aggregation; only digests that
@@ -35,7 +37,38 @@ from keyfuse.plans.workspace import materialize
 _ENDS = regex.compile(r"\n|[.!?…]+[\"')\]»”]*(?=\s|$)")
 _CAPITALISED = regex.compile(r"\S(?:\S|\s++(?!\p{Lu}))*")
 _CLAUSE = regex.compile(r"[^\s,;:](?:[^\s,;:]|\s++(?!\p{Lu}))*+[,;:]?")
+_WORD = regex.compile(r"\S+")
 LONG = 24  # a sentence of more words is cut at commas as well
+WINDOW, SPREAD = 25, 16  # words in a window; of so many windows in a row the one with the least hash is taken
+_ODD = 0x9E3779B97F4A7C15
+_POWERS: dict[int, np.ndarray] = {}
+
+
+def _powers(base: int, n: int) -> np.ndarray:
+    """base ** 0..n-1 modulo 2 ** 64."""
+    if base not in _POWERS or len(_POWERS[base]) < n:
+        _POWERS[base] = np.cumprod(np.append(np.ones(1, np.uint64), np.full(max(n, 1 << 12) - 1, base, np.uint64)))
+    return _POWERS[base][:n]
+
+
+def windows(text: str) -> Iterator[tuple[int, int, bytes]]:
+    """``(start, end, normalised bytes)`` of the chosen windows. One that comes again before ``2 * WINDOW`` words have passed is a text that repeats itself: only its first counts."""
+    words = text.lower().split()
+    n = len(words) - WINDOW + 1
+    if n < SPREAD:
+        return
+    each = np.fromiter((xxhash.xxh64_intdigest(w) for w in words), np.uint64, len(words))
+    sums = np.append(np.zeros(1, np.uint64), np.cumsum(each * _powers(_ODD, len(words))))
+    rolled = (sums[WINDOW:] - sums[:-WINDOW]) * _powers(pow(_ODD, -1, 1 << 64), n)
+    mixed = (rolled ^ (rolled >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+    mixed ^= mixed >> np.uint64(32)
+    least = np.lib.stride_tricks.sliding_window_view(mixed, SPREAD).argmin(axis=1)
+    spans, seen = [m.span() for m in _WORD.finditer(text)], {}
+    for at in np.unique(least + np.arange(len(least))).tolist():
+        plain = " ".join(words[at : at + WINDOW]).encode()
+        before, seen[plain] = seen.get(plain), at
+        if before is None or at - before >= 2 * WINDOW:
+            yield spans[at][0], spans[at + WINDOW - 1][1], plain
 
 
 def sentences(text: str) -> list[tuple[int, int]]:
@@ -73,6 +106,7 @@ def units(text: str, min_words: int = 8, min_chars: int = 48) -> Iterator[tuple[
             grown = end
     if grown:
         yield open_start, grown, b" ".join(merged)
+    yield from windows(text)
 
 
 def _unit_rows(min_words: int, min_chars: int):

@@ -280,6 +280,29 @@ def test_passages_are_cut_wherever_they_stand(spark):
     assert out[3] == ""
 
 
+@pytest.mark.parametrize("shape", ["short sentences", "no stops", "cut anywhere"])
+def test_any_repeat_of_fifty_words_is_caught(spark, shape):
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    rows, kept = [], {}
+    for k in range(60):
+        passage = [word() for _ in range(60)]
+        if shape == "short sentences":
+            passage = [w.capitalize() if i % 4 == 0 else w + "." if i % 4 == 3 else w for i, w in enumerate(passage)]
+        elif shape == "cut anywhere":
+            passage = [w + "," if i % 11 == 5 else w + "." if i % 17 == 9 else w for i, w in enumerate(passage)][5:58]
+        for key in (k, 100 + k):
+            own = [word() for _ in range(rng.randrange(30, 90))]
+            at = rng.randrange(len(own))
+            rows.append((key, " ".join(own[:at] + passage + own[at:])))
+            kept[key] = (own, passage)
+    out = {r["doc_id"]: r["text"].split() for r in substring_dedup.deduplicate(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for key, (own, passage) in kept.items():
+        left = [w for w in passage if w in set(out[key])]
+        assert set(own) <= set(out[key])
+        assert left == passage if key < 100 else len(left) <= len(passage) - substring_dedup.WINDOW
+
+
 def test_sentences_cover_the_text():
     rng = random.Random(8)
     for _ in range(300):
