@@ -318,21 +318,22 @@ def _least(n: int, at_least: float) -> int:
 
 
 def _prefixes(size: int, at_least: float, common):
-    """Of each text the number of shingles and the first ones in one order for all texts: common ones last, else by hash."""
+    """Of each text the number of shingles, the first ones in one order for all texts (common ones last, else by hash), and parities of their counts in ``PARITIES`` buckets."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = common.value
         for batch in batches:
-            counts, firsts = [], []
+            counts, firsts, bits = [], [], []
             for text in batch.column(1):
                 found = _shingles(text.as_py(), size)
                 n = len(found)
+                bits.append(np.packbits(np.bincount(found & (PARITIES - 1), minlength=PARITIES) & 1).view(np.int64))
                 if len(known):
                     at = np.minimum(np.searchsorted(known, found), len(known) - 1)
                     found = found[np.argsort(known[at] == found, kind="stable")]
                 counts.append(n)
                 firsts.append(found[: n - _least(n, at_least) + 1])
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int32()), pa.array(firsts, pa.list_(pa.int64()))], ["id", "n", "prefix"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, pa.int32()), pa.array(firsts, pa.list_(pa.int64())), pa.array(bits, pa.list_(pa.int64()))], ["id", "n", "prefix", "bits"])
 
     return run
 
@@ -362,6 +363,7 @@ def _similar(at_least: float):
     return run
 
 
+PARITIES = 2048  # sets differ in at least as many shingles as in parities
 SAMPLE, COMMON = 16, 1 << 19  # one document in so many is searched for common shingles; at most so many are sent to the workers
 
 
@@ -383,7 +385,7 @@ def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, shingle
     documents to one of them, and only those of groups still apart are paired.
     """
     common = narrow.sparkSession.sparkContext.broadcast(_common_shingles(narrow, shingle))
-    first = materialize(narrow.mapInArrow(_prefixes(shingle, at_least, common), "id long, n int, prefix array<long>"), "prefixes")
+    first = materialize(narrow.mapInArrow(_prefixes(shingle, at_least, common), "id long, n int, prefix array<long>, bits array<long>"), "prefixes")
     own = first.join(nodes, first["id"] == nodes["node"], "left_semi").select("id", "n", F.posexplode("prefix").alias("at", "s"))
     own = own.select("s", "id", "n", (F.col("n") - F.col("at")).alias("rest"))
     shared = own.groupBy("s").agg(F.min("id").alias("a"), F.max("id").alias("b")).filter("a <> b").select("s")
@@ -402,6 +404,10 @@ def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, shingle
         return F.least(rest, other) >= need
 
     def verified(pairs, label):
+        marks = [first.select(F.col("id").alias(f"{side}_id"), F.col("n").alias(f"{side}_n"), F.col("bits").alias(f"{side}_bits")) for side in ("left", "right")]
+        differ = F.expr("aggregate(zip_with(left_bits, right_bits, (x, y) -> bit_count(x ^ y)), 0, (s, x) -> s + x)")
+        may = differ <= F.lit((1 - at_least) / (1 + at_least)) * (F.col("left_n") + F.col("right_n")) + F.lit(1e-9)
+        pairs = pairs.distinct().join(marks[0], "left_id").join(marks[1], "right_id").filter(may).select("left_id", "right_id")
         pairs = materialize(pairs.distinct(), label)
         ends = pairs.select(F.explode(F.array("left_id", "right_id")).alias("id")).distinct()
         text = narrow.join(ends, "id", "left_semi").select(F.lit(0).cast("long").alias("component"), "id", "text").dropDuplicates(["id"])
