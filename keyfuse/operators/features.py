@@ -97,6 +97,35 @@ def cosine_pairs(vectors: DataFrame, at_least: float, id_col: str = "vec_id", ve
     return left.join(right, "g").filter("left_id < right_id").select("left_id", "right_id", F.round(cosine, 6).alias("cosine")).filter(F.col("cosine") >= at_least)
 
 
+def cosine_tiles(vectors: DataFrame, at_least: float, id_col: str = "vec_id", vector_col: str = "embedding", block_rows: int = 8192) -> DataFrame:
+    """All pairs whose cosine reaches ``at_least``, exactly: vectors are dealt into blocks, each pair of blocks is one tile. Vectors without an id or a length take no part."""
+    import numpy as np
+    import pyarrow as pa
+
+    def solve(table: pa.Table) -> pa.Table:
+        key = table["block"].to_numpy()
+        ids, v = table["id"].to_numpy(), np.array(table["v"].to_pylist(), np.float64)
+        unit = v / np.sqrt((v * v).sum(axis=1, keepdims=True))
+        a, b = (np.flatnonzero(key == table[c][0].as_py()) for c in ("x", "y"))
+        found = [(ids[:0], ids[:0])]
+        for at in range(0, len(a), 1024):
+            part = a[at : at + 1024]
+            i, j = np.nonzero(np.round(unit[part] @ unit[b].T, 6) >= at_least)
+            left, right = ids[part[i]], ids[b[j]]
+            near = left < right if table["x"][0] == table["y"][0] else left != right
+            found.append((np.minimum(left, right)[near], np.maximum(left, right)[near]))
+        left, right = (np.concatenate(x) for x in zip(*found))
+        return pa.table({"left_id": left, "right_id": right})
+
+    double = F.transform(vector_col, lambda x: x.cast("double"))
+    rows = vectors.select(F.col(id_col).cast("long").alias("id"), double.alias("v")).filter(F.col("id").isNotNull() & F.exists("v", lambda x: x != 0))
+    blocks = max(1, -(-vectors.count() // block_rows))
+    rows = rows.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)).cast("int"))
+    others = F.transform(F.sequence(F.lit(0), F.lit(blocks - 1)), lambda k: F.struct(F.least("block", k).alias("x"), F.greatest("block", k).alias("y")))
+    tiles = rows.select("id", "v", "block", F.explode(others).alias("t")).select("t.x", "t.y", "id", "v", "block")
+    return tiles.groupBy("x", "y").applyInArrow(solve, "left_id long, right_id long")
+
+
 def cosine_lsh(vectors: DataFrame, within: float, id_col: str = "vec_id", vector_col: str = "embedding", tables: int = 6, width: float = 1.0) -> DataFrame:
     """Approximate pairs for larger tables: unit vectors within a Euclidean distance, by random projections."""
     from pyspark.ml.feature import BucketedRandomProjectionLSH, Normalizer

@@ -344,6 +344,12 @@ def vector_cosine(spark, d):
     return near.join(rows.select(F.col("vec_id").alias("left_id"), "label"), "left_id").select("left_id", "right_id", "label")
 
 
+@query("SELECT a.vec_id left_id, b.vec_id right_id FROM embeddings a JOIN embeddings b ON a.vec_id<b.vec_id WHERE list_dot_product(a.embedding::DOUBLE[],b.embedding::DOUBLE[])/sqrt(list_dot_product(a.embedding::DOUBLE[],a.embedding::DOUBLE[])*list_dot_product(b.embedding::DOUBLE[],b.embedding::DOUBLE[])) >= 0.3500005")
+def vector_cosine_all(spark, d):
+    """Pairs of all vectors, whatever their label."""
+    return features.cosine_tiles(views.table(spark, d, "embeddings"), 0.350001).select("left_id", "right_id")
+
+
 @query(o.q(o.LP, select="SELECT spec_id, entity FROM lp WHERE spec_id//24//25%10=3"))
 def sample_entities(spark, d):
     """Whole entities by an integer rule: every listing of the parts of each tenth group."""

@@ -120,6 +120,22 @@ def test_sql_functions_and_table_function(spark):
     assert [r["reason"] for r in spark.sql("SELECT * FROM explain_title('Canon 50mm A1 b2', 'canon')").collect()] == ["brand", "measure", "model", "after the model"]
 
 
+def test_cosine_pairs_do_not_depend_on_labels(spark):
+    import numpy as np
+
+    from keyfuse.operators import features
+
+    rows = views.table(spark, SF, "embeddings").select("vec_id", "embedding", "label").collect()
+    v = np.array([r["embedding"] for r in rows], np.float64)
+    v /= np.sqrt((v * v).sum(axis=1, keepdims=True))
+    near = {(min(rows[i][0], rows[j][0]), max(rows[i][0], rows[j][0])) for i, j in zip(*np.nonzero(np.triu(np.round(v @ v.T, 6) >= 0.350001, 1)))}
+    label = {r["vec_id"]: r["label"] for r in rows}
+    for block_rows in (8192, 60):
+        found = [tuple(r) for r in features.cosine_tiles(views.table(spark, SF, "embeddings"), 0.350001, block_rows=block_rows).collect()]
+        assert len(found) == len(set(found)) and set(found) == near
+    assert any(label[a] != label[b] for a, b in near) and {tuple(r) for r in QUERIES["vector_cosine_all"](spark, SF).collect()} == near
+
+
 def test_stream_equals_batch(spark):
     lexicon, parts = views.lexicon(spark, SF), views.table(spark, SF, "part")
     make = lambda live: streams.resolved_events(streams.read_events(spark, SF, live), parts, lexicon)
