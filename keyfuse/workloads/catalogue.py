@@ -374,7 +374,7 @@ def sink_roundtrip(spark, d):
 @query()
 def udtf_explain(spark, d):
     explain.register(spark)
-    views.listings_by_part(spark, d).filter("spec_id < 240").createOrReplaceTempView("keyfuse_titles")
+    views.listings_by_part(spark, d).createOrReplaceTempView("keyfuse_titles")
     return spark.sql("SELECT spec_id, e.* FROM keyfuse_titles, LATERAL explain_title(title, 'brand') e")
 
 

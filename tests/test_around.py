@@ -120,6 +120,13 @@ def test_sql_functions_and_table_function(spark):
     assert [r["reason"] for r in spark.sql("SELECT * FROM explain_title('Canon 50mm A1 b2', 'canon')").collect()] == ["brand", "measure", "model", "after the model"]
 
 
+def test_table_function_reads_every_listing(spark):
+    from pyspark.sql import functions as F
+
+    explained = QUERIES["udtf_explain"](spark, SF).agg(F.max("spec_id")).first()[0]
+    assert explained >= views.listings_by_part(spark, SF).agg(F.max("spec_id")).first()[0] - 24
+
+
 def test_cosine_pairs_do_not_depend_on_labels(spark):
     import numpy as np
 
