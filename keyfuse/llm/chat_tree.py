@@ -18,8 +18,11 @@ and :func:`parse` gives back every role and text exactly.
 Defined results: a null text or role is an empty one. Rows of a conversation
 are ordered by turn (null first), then role, then text; repeated rows are
 repeated turns. Rows without a conversation id form one conversation. An empty
-table gives no rows. A conversation's list of turn digests must fit in a task;
-its texts need not be gathered to format it.
+table gives no rows. Only the four columns that are named are read; others may
+have any name. A conversation's list of turn digests must fit in a task; its
+texts need not be gathered to format it, only to digest what is read back
+(:func:`digests`). Texts meet the tokenizer in slices of ``SLICE`` characters,
+so memory does not grow with the rows of a batch; one text is never split.
 """
 
 from __future__ import annotations
@@ -31,6 +34,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -68,6 +72,7 @@ def parse(formatted: str) -> tuple[str, str]:
     return role, unescape(text)
 
 
+SLICE = 1 << 18  # characters encoded, or decoded, at a time
 _tokenizers: dict = {}
 
 
@@ -90,13 +95,25 @@ class Formatted:
     conversations: DataFrame
 
 
+def _slices(sizes: list[int], most: int = SLICE) -> Iterator[slice]:
+    """Consecutive slices that hold ``most`` in all, or one item that is larger."""
+    start, held = 0, 0
+    for at, size in enumerate(sizes):
+        if at > start and held + size > most:
+            yield slice(start, at)
+            start, held = at, 0
+        held += size
+    if start < len(sizes):
+        yield slice(start, len(sizes))
+
+
 def _chain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         keys = []
         for turns in batch.column(1).to_pylist():
             at, path = b"", []
             for turn in turns:
-                at = hashlib.blake2b(at + turn, digest_size=16).digest()
+                at = hashlib.blake2b(at + turn, digest_size=32).digest()
                 path.append(at)
             keys.append(path)
         kinds = pa.list_(pa.binary())
@@ -106,20 +123,28 @@ def _chain(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _encode(tokenizer: str, learn_from: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode = _tokenizer(tokenizer).encode_batch
+        tool = _tokenizer(tokenizer)
+
+        def encode(texts: list[str]) -> list[np.ndarray]:
+            """Ids alone: what else an encoding holds goes with the slice."""
+            return [np.asarray(e.ids, "<u4") for e in tool.encode_batch_fast(texts, add_special_tokens=False)]
+
+        (tail,) = encode([segments("", "")[2]])
         for batch in batches:
-            roles, texts = batch.column(1).to_pylist(), batch.column(2).to_pylist()
-            parts = [segments(r, t) for r, t in zip(roles, texts)]
-            made = [[e.ids for e in encode([p[k] for p in parts], add_special_tokens=False)] for k in range(3)]
-            ids, start, stop = [], [], []
-            for role, head, text, tail in zip(roles, *made):
-                ids.append(np.asarray([*head, *text, *tail], "<u4").tobytes())
-                taught = role == learn_from
-                start.append(len(head) if taught else 0)
-                stop.append(len(head) + len(text) if taught else 0)
-            n = [len(x) // 4 for x in ids]
-            cols = [batch.column(0), batch.column(1), *[pa.array(x, pa.int32()) for x in (n, start, stop)], pa.array(ids, pa.binary())]
-            yield pa.RecordBatch.from_arrays(cols, ["turn_hash", "role", "n_tokens", "loss_start", "loss_stop", "ids"])
+            known = batch.column(1).unique().to_pylist()
+            heads = dict(zip(known, encode([segments(r, "")[0] for r in known])))
+            for part in _slices(pc.utf8_length(batch.column(2)).to_pylist()):
+                rows = batch.slice(part.start, part.stop - part.start)
+                ids, n, start, stop = [], [], [], []
+                roles = rows.column(1).to_pylist()
+                for role, text in zip(roles, encode([escape(t) for t in rows.column(2).to_pylist()])):
+                    whole, taught = np.concatenate((heads[role], text, tail)), role == learn_from
+                    ids.append(whole.tobytes())
+                    n.append(len(whole))
+                    start.append(len(heads[role]) if taught else 0)
+                    stop.append(len(heads[role]) + len(text) if taught else 0)
+                cols = [rows.column(0), rows.column(1), *[pa.array(x, pa.int32()) for x in (n, start, stop)], pa.array(ids, pa.binary())]
+                yield pa.RecordBatch.from_arrays(cols, ["turn_hash", "role", "n_tokens", "loss_start", "loss_stop", "ids"])
 
     return run
 
@@ -134,11 +159,12 @@ def format_conversations(rows: DataFrame, tokenizer: str, learn_from: str = "ass
     its tokens see, besides earlier tokens of the node itself), path.
     """
     role, text = F.coalesce("role", F.lit("")), F.coalesce("text", F.lit(""))
-    digest = F.unhex(F.md5(F.concat(F.length(role).cast("string"), F.lit(":"), role, text).cast("binary")))
+    digest = F.unhex(F.sha2(F.concat(F.length(role).cast("string"), F.lit(":"), role, text).cast("binary"), 256))
     turns = materialize(rows.select(F.col(conv_col).alias("conv_id"), F.col(turn_col).alias("turn"), role.alias("role"), text.alias("text"), digest.alias("h")), "turns")
 
-    ordered = F.transform(F.array_sort(F.collect_list(F.struct("turn", "role", "h"))), lambda t: t["h"])
-    listed = turns.groupBy("conv_id").agg(ordered.alias("turns"))
+    placed = turns.select("conv_id", F.row_number().over(Window.partitionBy("conv_id").orderBy("turn", "role", "text")).alias("at"), "h")
+    ordered = F.transform(F.array_sort(F.collect_list(F.struct("at", "h"))), lambda t: t["h"])
+    listed = placed.groupBy("conv_id").agg(ordered.alias("turns"))
     kind = turns.schema["conv_id"].dataType.simpleString()
     chained = materialize(listed.mapInArrow(_chain, f"conv_id {kind}, leaf binary, keys array<binary>, turns array<binary>"), "chains")
     distinct = chained.groupBy("leaf").agg(F.first("keys").alias("keys"), F.first("turns").alias("turns"))
@@ -189,13 +215,15 @@ def read_back(nodes: DataFrame, tokenizer: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         decode = _tokenizer(tokenizer).decode_batch
         for batch in batches:
-            ids = [np.frombuffer(x, "<u4") for x in batch.column(1).to_pylist()]
-            whole = decode([x.tolist() for x in ids], skip_special_tokens=False)
-            spans = zip(ids, batch.column(2).to_pylist(), batch.column(3).to_pylist())
-            masked = decode([x[a:b].tolist() for x, a, b in spans], skip_special_tokens=False)
-            roles, texts = zip(*map(parse, whole)) if whole else ((), ())
-            cols = [batch.column(0), *[pa.array(x, pa.string()) for x in (roles, texts, [unescape(m) for m in masked])], pa.array([len(w) for w in whole], pa.int64())]
-            yield pa.RecordBatch.from_arrays(cols, ["key", "role", "text", "learnt", "formatted_chars"])
+            for part in _slices([n // 4 for n in pc.binary_length(batch.column(1)).to_pylist()], SLICE // 4):
+                rows = batch.slice(part.start, part.stop - part.start)
+                ids = [np.frombuffer(x, "<u4") for x in rows.column(1).to_pylist()]
+                whole = decode([x.tolist() for x in ids], skip_special_tokens=False)
+                spans = zip(ids, rows.column(2).to_pylist(), rows.column(3).to_pylist())
+                masked = decode([x[a:b].tolist() for x, a, b in spans], skip_special_tokens=False)
+                roles, texts = zip(*map(parse, whole))
+                cols = [rows.column(0), *[pa.array(x, pa.string()) for x in (roles, texts, [unescape(m) for m in masked])], pa.array([len(w) for w in whole], pa.int64())]
+                yield pa.RecordBatch.from_arrays(cols, ["key", "role", "text", "learnt", "formatted_chars"])
 
     return nodes.select("key", "ids", "loss_start", "loss_stop").mapInArrow(run, "key binary, role string, text string, learnt string, formatted_chars long")
 

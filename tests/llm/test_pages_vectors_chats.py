@@ -8,6 +8,7 @@ import html
 import random
 import re
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -303,6 +304,18 @@ def test_tree_places_and_intervals(spark, vocabulary):
         assert seen == [t for s in r["attends"] for t in range(s["start"], s["stop"])]
 
 
+def test_tied_turns_follow_the_sql_and_slices_are_bounded(spark, vocabulary, tmp_path):
+    """Rows of one turn and role are ordered by text, as in the registered SQL; a slice is many rows or one long text."""
+    rng = random.Random(9)
+    rows = [(c, rng.randrange(2), rng.choice(["user", "assistant"]), "".join(rng.choice("ab é") for _ in range(rng.randrange(6)))) for c in range(30) for _ in range(6)]
+    path = str(tmp_path / "conversations.parquet")
+    spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").coalesce(1).write.parquet(path)
+    want = {r[0]: tuple(r[1:]) for r in duckdb.sql(queries.oracle_sql()["op4_chat_prefix_tree"].replace("FROM conversations", f"FROM '{path}/*.parquet'")).fetchall()}
+    got = {r["conv_id"]: tuple(r[c] for c in ("n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars")) for r in queries.op4_chat_prefix_tree(spark, str(tmp_path)).collect()}
+    assert got == want and len(got) == 31
+    assert [(s.start, s.stop) for s in chat_tree._slices([3, 3, 3, 99, 1, 0], 6)] == [(0, 2), (2, 3), (3, 4), (4, 6)] and not list(chat_tree._slices([]))
+
+
 def test_chat_query_and_empty(spark, vocabulary):
     out = queries.op4_chat_prefix_tree(spark, "/root/testdata/sf0.001")
     rows = spark.read.parquet("/root/testdata/sf0.001/conversations.parquet")
