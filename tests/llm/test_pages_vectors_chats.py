@@ -5,8 +5,10 @@ from __future__ import annotations
 import collections
 import hashlib
 import html
+import math
 import random
 import re
+import time
 
 import duckdb
 import numpy as np
@@ -54,20 +56,62 @@ def test_page_shapes(page, text):
     assert html_text.main_text(page) == text
 
 
-def test_density_against_its_definition():
+PROSE = "".join(f"<p>Paragraph {k} of the story has quite some words, and it goes on for a while, so that anyone would call it prose.</p>" for k in range(12))
+TOLD = "\n".join(f"Paragraph {k} of the story has quite some words, and it goes on for a while, so that anyone would call it prose." for k in range(12))
+
+
+@pytest.mark.parametrize(
+    ("page", "before", "after"),
+    [
+        ('<body class="single no-comments">%s</body>', "", ""), ('<body class="comments-open"><article>%s</article></body>', "", ""), ('<article class="discussion-paper">%s</article>', "", ""),
+        ('<body><form id="aspnetForm"><input name=x><label>Mail</label>%s<button>Go</button></form><form><p>Write us</p></form></body>', "", ""), ('<div class="social-science">%s</div><p>x</p>', "", "x"),
+        ("<main><article>%s</article><article><p>A short second article.</p></article></main>", "", "A short second article."), ("<head><title>T</title><body><h1>Head</h1>%s", "Head", ""),
+        ('<section id="discussion"><h2 id="social-effects">Effects</h2>%s</section>', "Effects", ""), ('<body style="visibility:hidden">%s</body>', "", ""),
+        ("<article><section><h2>Intro</h2><p>One line.</p></section><section>%s</section></article>", "Intro\nOne line.", ""),
+        ("<article>%s<blockquote><article><p>A quoted card.</p></article></blockquote><p>End.</p></article>", "", "A quoted card.\nEnd."),
+        ('<div id=page><div class=header><h1>Site</h1></div><div id=content><h1>T</h1>%s</div><div class="sidebar"><p>side</p></div></div><div id="comments"><p>Nice!</p></div>', "T", ""),
+        (f"<div><div>{LINKS}</div><div>%s</div><div>{LINKS}</div></div>", "", ""), ('<div class="ad"><p>Buy this.</p></div>%s<div class="cookie-notice">We use cookies.</div><p class="ad">Buy that.</p>', "", ""),
+        (f'<article>%s</article><section class="post-comments">{PROSE}{PROSE}</section>', "", ""), ("<nav>%s</nav>", "", ""), ('<div class="sidebar">%s</div><p>yes</p>', "", "yes"),
+    ],
+)
+def test_names_and_tags_take_only_what_is_beside(page, before, after):
+    assert html_text.main_text("<html>" + page % PROSE) == "\n".join(t for t in (before, TOLD, after) if t)
+
+
+def test_density_against_its_formula():
+    """Two links of 10 characters and two texts of 30 and 50: worked out by hand from the definition."""
     parser = html_text._Builder()
-    parser.feed(f"<body><div>{LINKS}</div><div>{BODY}</div></body>")
+    parser.feed(f"<body><div><a>{'x' * 10}</a><a>{'y' * 10}</a></div><div><p>{'z' * 30}</p><p>{'w' * 50}</p></div></body>")
     parser.close()
     order = html_text._live(parser.root)
-    html_text._measure(order, order[1])
-    menu, story = [n for n in order if n.tag == "div"]
-    assert story.total > menu.total and story.density > menu.density
-    assert story.total == pytest.approx(sum(c.density for c in story.children))
+    body = order[1]
+    html_text._measure(order, body)
+    links, text = [n for n in order if n.tag == "div"]
+    assert (body.chars, body.tags, body.link_chars, body.link_tags) == (100, 6, 20, 2)
+    log = lambda x, base: math.log(x) / math.log(base)
+    assert links.density == pytest.approx(20 / 2 * log(max(1, 20 / 20 * 2 / 2), math.log(20 / 1 * 20 + 0.2 * 20 + math.e)))
+    assert text.density == pytest.approx(80 / 2 * log(80 / 1 * 2 / 1, math.log(80 / 80 * 0 + 0.2 * 80 + math.e)))
+    assert body.density == pytest.approx(100 / 6 * log(100 / 20 * 6 / 2, math.log(100 / 80 * 20 + 0.2 * 100 + math.e)))
+    p = [n for n in order if n.tag == "p"]
+    assert text.total == pytest.approx(p[0].density + p[1].density) and p[0].total == 30
+    assert html_text._take(order, body) == min(text.density, body.density) and text.taken == html_text.WHOLE and not links.taken
+
+
+def test_the_threshold_decides_pages(spark):
+    """On pages as given but without the element names that tell the article, densities alone find it."""
+    for r in spark.read.parquet(f"{SF}/pages.parquet").collect():
+        bare = re.sub(r"<(/?)article>", r"<\1div>", r["html"])
+        assert html_text.main_text(bare) == html_text.main_text(r["html"])
 
 
 def test_deep_and_long_pages():
-    deep = "<div>" * 30_000 + "<p>deep text</p>"
-    assert html_text.main_text(deep) == "deep text"
+    took = []
+    for depth in (10_000, 100_000):
+        began = time.process_time()
+        assert html_text.main_text("<div>" * depth + "<p>deep text</p>") == "deep text"
+        assert len(html_text.main_text("<p><b>x<li>" * depth)) == 2 * depth - 1
+        took.append(time.process_time() - began)
+    assert took[1] < 30 * took[0]  # ten times the depth, and not a hundred times the time
     assert len(html_text.main_text("<article>" + "<p>word word word</p>" * 50_000 + "</article>")) == 50_000 * 15 - 1
 
 
