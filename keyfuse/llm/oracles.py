@@ -58,13 +58,15 @@ def _quality(rounds: int = 25) -> str:
 
     start = quality_rules.Model()
     steps = ["m0 AS MATERIALIZED (SELECT " + ", ".join([f"{start.good}::DOUBLE good", *[f"{start.on_good[k]}::DOUBLE a{k}, {start.on_bad[k]}::DOUBLE b{k}" for k in n]]) + ")"]
+    low, high = quality_rules.LEAST, 1 - quality_rules.LEAST
     for t in range(rounds):
-        share = lambda a, b, lo, hi: f"least({hi}, greatest({lo}, round((coalesce({a},0)+1)/(coalesce({b},0)+2),10)))"
-        cols = [f"{share('sum(p)', 'sum(n)', 0.0, 1.0)} good"]
+        share = lambda a, b: f"least({high!r}, greatest({low!r}, round((coalesce({a},0)+1)/(coalesce({b},0)+2),10)))"
+        cols = [f"{share('sum(p)', 'sum(n)')} good"]
         for k in n:
-            cols.append(f"{share(f'sum(p) FILTER (v{k}=1)', f'sum(p) FILTER (v{k}<>0)', *quality_rules.ON_GOOD)} a{k}")
-            cols.append(f"{share(f'sum(q) FILTER (v{k}=-1)', f'sum(q) FILTER (v{k}<>0)', *quality_rules.ON_BAD)} b{k}")
-        steps.append(f"m{t + 1} AS MATERIALIZED (SELECT {', '.join(cols)} FROM (SELECT *, n-p q FROM (SELECT pt.*, n/(1+exp(-({odds(f'm{t}')}))) p FROM pt, m{t})))")
+            cols.append(f"{share(f'sum(p) FILTER (v{k}=1)', f'sum(p) FILTER (v{k}<>0)')} a{k}")
+            cols.append(f"{share(f'sum(q) FILTER (v{k}=-1)', f'sum(q) FILTER (v{k}<>0)')} y{k}")
+        sums = f"SELECT {', '.join(cols)} FROM (SELECT *, n-p q FROM (SELECT pt.*, n/(1+exp(-({odds(f'm{t}')}))) p FROM pt, m{t}))"
+        steps.append(f"m{t + 1} AS MATERIALIZED (SELECT *, {', '.join(f'greatest(y{k}, round(1-a{k},10)) b{k}' for k in n)} FROM ({sums}))")
     shown = ", ".join(f"v{k} vote_{name}" for k, name in enumerate(rules))
     final = f"1/(1+exp(-({odds(f'm{rounds}')})))"
     return f"""WITH d AS (SELECT row_number() OVER () r, doc_id, coalesce(text,'') t FROM documents),
@@ -73,10 +75,10 @@ g AS (SELECT r, unnest(range(1, len(w)-3)) i, w FROM w WHERE len(w) >= 5),
 gg AS (SELECT r, i, array_to_string(w[i:i+4], ' ') s FROM g), rp AS (SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY r, s) c FROM gg) WHERE c > 1),
 rw AS (SELECT r, CAST(sum(least(5, coalesce(nx-i, 5))) AS BIGINT) n_repeat_words FROM (SELECT r, i, lead(i) OVER (PARTITION BY r ORDER BY i) nx FROM rp) GROUP BY 1),
 f AS MATERIALIZED (SELECT doc_id, CAST(len(w) AS BIGINT) n_words, length(regexp_replace(t, '{SPACES}', '', 'g')) word_chars, length(t)-length(regexp_replace(t, '[#*$%&|<>]', '', 'g')) n_symbols, CAST(len(l)-len(list_distinct(l)) AS BIGINT) n_dup_lines,
- coalesce(n_repeat_words, 0) n_repeat_words, CAST(len(l) AS BIGINT) n_lines, length(t)-length(regexp_replace(t, '\\p{{Lu}}', '', 'g')) n_upper, length(t)-length(replace(t, '!', '')) n_exclaims, length(t)-length(regexp_replace(t, '[.?!]', '', 'g')) n_stops FROM w LEFT JOIN rw USING (r)),
+ coalesce(n_repeat_words, 0) n_repeat_words, CAST(len(l) AS BIGINT) n_lines, length(t)-length(regexp_replace(t, '\\p{{Lu}}', '', 'g')) n_upper, length(regexp_replace(t, '[^\\p{{L}}\\p{{M}}\\p{{N}}]', '', 'g')) n_plain, CAST(len(list_filter(range(2, len(w)+1), lambda i: w[i]=w[i-1])) AS BIGINT) n_echoes, length(t)-length(replace(t, '!', '')) n_exclaims, length(t)-length(regexp_replace(t, '[.?!]', '', 'g')) n_stops FROM w LEFT JOIN rw USING (r)),
 vt AS MATERIALIZED (SELECT *, {votes} FROM f), pt AS MATERIALIZED (SELECT {names}, count(*) n FROM vt GROUP BY ALL),
 {", ".join(steps)}
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_upper, n_exclaims, n_stops, {shown}, round(p, 6) posterior, base_failed, NOT base_failed AND p >= 0.5 kept
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_upper, n_plain, n_echoes, n_exclaims, n_stops, {shown}, round(p, 6) posterior, base_failed, NOT base_failed AND p >= 0.5 kept
 FROM (SELECT vt.*, {final} p, {quality_rules.BASE_FAILED} base_failed FROM vt, m{rounds})"""
 
 

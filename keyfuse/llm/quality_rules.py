@@ -5,8 +5,15 @@ made in one narrow pass over its whole text. Votes are counted by pattern: at
 most 3**len(RULES) rows whatever the corpus holds. Expectation-maximisation on
 those counts estimates how often each rule is right on good and on bad
 documents, and each document's posterior probability of being good replaces a
-conjunction of hard limits. Only the model (two numbers a rule and the share of
-good documents) passes through the driver.
+conjunction of hard limits. All rounds are one expression over the array of
+patterns, so they cost one job; only the model (two numbers a rule and the
+share of good documents) passes through the driver.
+
+Kinds of bad documents differ, so each kind needs at least two rules that see
+it: what two rules say together is what tells a kind of bad document from a
+rule that errs. Estimates are free but for one constraint: a rule's good vote
+is never more likely on a bad document than on a good one, nor its bad vote the
+other way round. A rule may so become worthless, but the classes cannot swap.
 
 Defined results: a null text is an empty one; texts without words have n_words
 0 and fail the base limits. Repeated rows and rows without an id are judged
@@ -38,11 +45,11 @@ RULES: dict[str, tuple[str, str]] = {
     "repeats": ("n_repeat_words * 100 > n_words * 20", "n_repeat_words * 20 <= n_words"),
     "lines": ("n_dup_lines * 2 > n_lines", "n_dup_lines = 0 and n_lines >= 3"),
     "stops": ("n_stops * 60 < n_words and n_words >= 30", "n_stops * 40 >= n_words"),
+    "plain_words": ("n_plain * 100 < word_chars * 90", "n_plain * 100 >= word_chars * 94"),
+    "echoes": ("n_echoes * 10 > n_words", "n_echoes * 50 <= n_words"),
     "word_length": ("word_chars > n_words * 12 or word_chars < n_words * 2", "word_chars <= n_words * 8 and word_chars * 2 >= n_words * 5"),
 }
-#: A rule is written so that a bad vote on a good document is rare, and none sees every kind of bad document.
-#: Estimates stay inside these bounds; without them the two classes can swap or settle on another split of the corpus.
-ON_GOOD, ON_BAD = (0.995, 0.9999), (0.05, 0.5)
+LEAST = 1e-6  # probabilities stay this far from 0 and 1, so that every logarithm is finite
 BASE_FAILED = "n_words < 10 or n_repeat_words * 100 > n_words * 20"
 
 
@@ -51,8 +58,8 @@ class Model:
     """Share of good documents; for each rule P(votes good | good, votes) and P(votes bad | bad, votes)."""
 
     good: float = 0.8
-    on_good: tuple[float, ...] = (0.995,) * len(RULES)
-    on_bad: tuple[float, ...] = (0.2,) * len(RULES)
+    on_good: tuple[float, ...] = (0.99,) * len(RULES)
+    on_bad: tuple[float, ...] = (0.25,) * len(RULES)
 
 
 def _let(value: Column, body) -> Column:
@@ -91,6 +98,11 @@ def _repeat_words(words: Column) -> Column:
     return F.when(n <= WINDOW, F.lit(0)).when(maybe, _let(words, exact)).otherwise(F.lit(0))
 
 
+def _echoes(words: Column) -> Column:
+    """Words that equal the word before them."""
+    return F.size(F.filter(words, lambda x, k: F.get(words, k - 1) == x))
+
+
 def counts(docs: DataFrame, text_col: str = "text", out_col: str = "_q") -> DataFrame:
     """``docs`` with one struct column ``out_col`` of the counts that the rules use; narrow, no shuffle."""
     text = F.coalesce(F.col(text_col), F.lit(""))
@@ -98,11 +110,12 @@ def counts(docs: DataFrame, text_col: str = "text", out_col: str = "_q") -> Data
     words = F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, "[ \t-\r]+"))
     lines = F.filter(F.split(text, "\n"), lambda x: x.rlike("[^ \t-\r]"))
     made = F.struct(
-        _let(words, lambda ws: F.struct(F.size(ws).cast("long").alias("n"), _repeat_words(ws).cast("long").alias("r"))).alias("w"),
+        _let(words, lambda ws: F.struct(F.size(ws).cast("long").alias("n"), _repeat_words(ws).cast("long").alias("r"), _echoes(ws).cast("long").alias("e"))).alias("w"),
         (F.length(text) - _removed(text, SPACES)).cast("long").alias("word_chars"),
         _removed(text, SYMBOLS).cast("long").alias("n_symbols"),
         _let(lines, lambda ls: F.struct(F.size(ls).cast("long").alias("n"), (F.size(ls) - F.size(F.array_distinct(ls))).cast("long").alias("d"))).alias("l"),
         (F.length(text) - F.length(F.regexp_replace(text, "\\p{Lu}", ""))).cast("long").alias("n_upper"),
+        F.length(F.regexp_replace(text, "[^\\p{L}\\p{M}\\p{N}]+", "")).cast("long").alias("n_plain"),
         _removed(text, "!").cast("long").alias("n_exclaims"),
         _removed(text, ".?!").cast("long").alias("n_stops"),
     )
@@ -111,7 +124,7 @@ def counts(docs: DataFrame, text_col: str = "text", out_col: str = "_q") -> Data
 
 COUNTS = {
     "n_words": "_q.w.n", "word_chars": "_q.word_chars", "n_symbols": "_q.n_symbols", "n_dup_lines": "_q.l.d", "n_repeat_words": "_q.w.r",
-    "n_lines": "_q.l.n", "n_upper": "_q.n_upper", "n_exclaims": "_q.n_exclaims", "n_stops": "_q.n_stops",
+    "n_lines": "_q.l.n", "n_upper": "_q.n_upper", "n_plain": "_q.n_plain", "n_echoes": "_q.w.e", "n_exclaims": "_q.n_exclaims", "n_stops": "_q.n_stops",
 }
 
 
@@ -131,44 +144,38 @@ def posterior(votes: list[Column], model: Model) -> Column:
 
 
 def estimate(patterns: DataFrame, rounds: int = 25) -> Model:
-    """Expectation-maximisation over vote patterns ``(v0, v1, ..., n)``; values are kept to ten decimals.
+    """Expectation-maximisation over vote patterns ``(v array of votes, n)``, all rounds in one job; values are kept to ten decimals.
 
-    Additive smoothing of one document keeps every probability inside (0, 1).
+    The rows are at most 3**len(RULES), so they fit into one array. Additive
+    smoothing of one document keeps estimates of rules that hardly vote mild.
     """
-    names = [f"v{k}" for k in range(len(RULES))]
-    model, session = Model(), patterns.sparkSession
-    odds = F.col("prior")
-    for v in names:
-        odds = odds + F.when(F.col(v) == 1, F.col(f"{v}_up")).when(F.col(v) == -1, F.col(f"{v}_down")).otherwise(F.lit(0.0))
-    for _ in range(rounds):
-        # The model is a row of its own: every round runs the same plan, whose code is compiled once.
-        up = [math.log(a / (1 - b)) for a, b in zip(model.on_good, model.on_bad)]
-        down = [math.log((1 - a) / b) for a, b in zip(model.on_good, model.on_bad)]
-        values = ", ".join(f"{x!r}D" for x in (math.log(model.good / (1 - model.good)), *up, *down))
-        columns = ", ".join(["prior", *[f"{v}_up" for v in names], *[f"{v}_down" for v in names]])
-        rated = patterns.crossJoin(F.broadcast(session.sql(f"SELECT * FROM VALUES ({values}) AS model({columns})")))
-        rated = rated.withColumn("p", F.col("n") / (1 + F.exp(-odds))).withColumn("q", F.col("n") - F.col("p"))
-        sums = [F.sum("p").alias("g"), F.sum("n").alias("n")]
-        for v in names:
-            sums += [F.sum(F.when(F.col(v) == 1, F.col("p"))).alias(f"{v}gg"), F.sum(F.when(F.col(v) != 0, F.col("p"))).alias(f"{v}g")]
-            sums += [F.sum(F.when(F.col(v) == -1, F.col("q"))).alias(f"{v}bb"), F.sum(F.when(F.col(v) != 0, F.col("q"))).alias(f"{v}b")]
-        row = rated.agg(*sums).first().asDict()
-        if not row["n"]:
-            break
-
-        def share(a, b, least=0.0, most=1.0):
-            return min(most, max(least, round(((row[a] or 0) + 1) / ((row[b] or 0) + 2), 10)))
-
-        after = Model(share("g", "n"), tuple(share(f"{v}gg", f"{v}g", *ON_GOOD) for v in names), tuple(share(f"{v}bb", f"{v}b", *ON_BAD) for v in names))
-        if after == model:
-            break
-        model = after
-    return model
+    start, zeros = Model(), f"array_repeat(0D, {len(RULES)})"
+    listed = patterns.agg(F.array_sort(F.collect_list(F.struct("v", F.col("n").cast("double").alias("n")))).alias("all"))
+
+    def doubles(values) -> str:
+        return f"array({', '.join(f'{x!r}D' for x in values)})"
+
+    def bounded(value: str) -> str:
+        return f"least({1 - LEAST!r}D, greatest({LEAST!r}D, round({value}, 10)))"
+
+    odds = "aggregate(zip_with(x.v, w.w, (v, u) -> case v when 1 then u.up when -1 then u.down else 0D end), w.prior, (s, t) -> s + t)"
+    rated = f"transform(all, x -> named_struct('v', x.v, 'n', x.n, 'p', x.n / (1 + exp(-({odds})))))"
+    add = {"gg": "v = 1, r.p", "g": "v <> 0, r.p", "bb": "v = -1, r.n - r.p", "b": "v <> 0, r.n - r.p"}
+    grown = ", ".join(f"'{k}', zip_with(s.{k}, r.v, (t, v) -> t + if({what}, 0D))" for k, what in add.items())
+    empty = ", ".join(f"'{k}', {zeros}" for k in add)
+    sums = f"aggregate({rated}, named_struct('p', 0D, 'n', 0D, {empty}), (s, r) -> named_struct('p', s.p + r.p, 'n', s.n + r.n, {grown}))"
+    share = {k: f"zip_with(s.{a}, s.{k}, (x, y) -> {bounded('(x + 1) / (y + 2)')})" for k, a in (("g", "gg"), ("b", "bb"))}
+    oriented = f"transform(array(named_struct('p', {bounded('(s.p + 1) / (s.n + 2)')}, 'a', {share['g']}, 'b', {share['b']})), e -> named_struct('good', e.p, 'a', e.a, 'b', zip_with(e.a, e.b, (x, y) -> greatest(y, round(1 - x, 10)))))[0]"
+    weights = "named_struct('prior', ln(m.good / (1 - m.good)), 'w', zip_with(m.a, m.b, (x, y) -> named_struct('up', ln(x / (1 - y)), 'down', ln((1 - x) / y))))"
+    step = f"transform(array({weights}), w -> transform(array({sums}), s -> {oriented})[0])[0]"
+    first = f"named_struct('good', {start.good!r}D, 'a', {doubles(start.on_good)}, 'b', {doubles(start.on_bad)})"
+    row = listed.select("all", F.expr(f"if(size(all) = 0, {first}, aggregate(sequence(1, {rounds}), {first}, (m, turn) -> {step}))").alias("m")).first()["m"]
+    return Model(row["good"], tuple(row["a"]), tuple(row["b"]))
 
 
 def _fit(counted: DataFrame, rounds: int) -> Model:
-    voted = counted.select(*[v.alias(f"v{k}") for k, v in enumerate(_votes(COUNTS))])
-    return estimate(materialize(voted.groupBy(*voted.columns).agg(F.count("*").alias("n")).coalesce(1), "vote-patterns"), rounds)
+    votes = F.array(*_votes(COUNTS))
+    return estimate(materialize(counted.groupBy(votes.alias("v")).agg(F.count("*").alias("n")), "vote-patterns"), rounds)
 
 
 def judge(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep_from: float = 0.5, rounds: int = 25) -> DataFrame:
