@@ -3,7 +3,9 @@
 Documents fall into cells of (source, language, topic). One aggregation makes
 the cell table of token counts; everything iterative happens there, and its
 rows are combinations of labels, not documents. Each round rakes the weights
-to the source, language and topic marginals in turn. A document's probability
+to the source, language and topic marginals in turn: one written table a round,
+joins whose strategy the measured size of the marginals decides, and one number
+read back, by how much a marginal was off. A document's probability
 is its cell's raked share over its share of the corpus, scaled so that the
 expected number of tokens meets the budget and no probability exceeds one; a
 hash of the id decides, so a rerun samples the same documents.
@@ -12,11 +14,15 @@ Defined results: null labels are a category of their own. A null or empty text
 has no tokens, weighs nothing in the raking and takes its cell's probability.
 Rows sharing an id are kept or left together; rows with a null id hash as one
 id. A cell without tokens, or whose targets are zero, has probability zero. An
-empty table gives no rows.
+empty table gives no rows. Targets that cells without tokens make impossible
+to meet together do not stop the operator: after ``max_rounds`` it warns and
+tells the largest gap left, which ``mix.gap`` holds in any case.
 """
 
 from __future__ import annotations
 
+import warnings
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -54,54 +60,64 @@ def tempered(cells: DataFrame, key: str, exponent: float) -> DataFrame:
     return raw.crossJoin(raw.agg(F.sum("raw").alias("all"))).select(key, F.when(F.col("all") > 0, F.col("raw") / F.col("all")).otherwise(F.lit(0.0)).alias("target"))
 
 
-def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-4, max_rounds: int = 30) -> DataFrame:
-    """Cells ``(*keys, tokens)`` -> the same with ``weight``: shares that sum to one and meet every marginal in ``targets``.
+def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-5, max_rounds: int = 50) -> DataFrame:
+    """Cells ``(*keys, tokens)`` -> the same with ``weight``: shares that sum to one and meet every marginal in ``targets``; and ``gap``.
 
     A target for a category without tokens cannot be met and is left out; the
-    others are scaled up to fill. Every round is written, so that lineage stays
-    short; it stops when no marginal is off by more than ``tolerance``.
+    others are scaled up to fill. Rounds end when no marginal was off by more
+    than ``tolerance`` as it came to be raked; ``gap`` is what it was off by then.
     """
-    total = cells.agg(F.sum("tokens").alias("all"))
-    state = cells.crossJoin(F.broadcast(total)).select(*cells.columns, (F.col("tokens") / F.nullif(F.col("all"), F.lit(0))).alias("weight"))
+    state = cells
     for key, target in targets.items():
-        state = state.join(target.withColumnRenamed("target", f"t_{key}"), state[key].eqNullSafe(target[key]), "left").drop(target[key]).fillna(0.0, [f"t_{key}"])
-    state = materialize(state.fillna(0.0, ["weight"]).coalesce(1), "cells")
-    for turn in range(max_rounds):
-        for key in targets:
-            shares = state.groupBy(F.col(key).alias("_k")).agg(F.sum("weight").alias("_s"), F.first(f"t_{key}").alias("_t"))
-            shares = shares.crossJoin(shares.agg(F.sum(F.when(F.col("_s") > 0, F.col("_t"))).alias("_all")))
-            factor = F.when((F.col("_s") > 0) & (F.col("_all") > 0), F.col("_t") / F.col("_all") / F.col("_s")).otherwise(F.lit(0.0))
-            state = state.join(F.broadcast(shares.select("_k", factor.alias("_f"))), state[key].eqNullSafe(F.col("_k")), "left").withColumn("weight", F.col("weight") * F.col("_f")).drop("_k", "_f")
-        state = materialize(state.coalesce(1), f"raked{turn}")
-        off = 0.0
+        state = state.join(target.select(F.col(key).alias("_k"), F.col("target").alias(f"t_{key}")), state[key].eqNullSafe(F.col("_k")), "left").drop("_k").fillna(0.0, [f"t_{key}"])
+    met = F.lit(True)
+    for key in targets:
+        met = met & (F.col(f"t_{key}") > 0)
+    state = materialize(state.withColumn("weight", F.when(met & (F.col("tokens") > 0), F.col("tokens").cast("double")).otherwise(F.lit(0.0))), "cells")
+    for key in targets:  # what the categories that have tokens are to share out among them
+        held = state.filter("weight > 0").groupBy(key).agg(F.first(f"t_{key}").alias("t")).agg(F.sum("t").alias("_all"))
+        state = state.crossJoin(F.broadcast(held)).withColumn(f"t_{key}", F.col(f"t_{key}") / F.col("_all")).drop("_all")
+    state, gap = materialize(state, "targets-met"), 0.0
+    for _ in range(max_rounds):
+        state = state.withColumn("gap", F.lit(0.0))
         for key in targets:
-            gaps = state.groupBy(key).agg(F.sum("weight").alias("s"), F.first(f"t_{key}").alias("t")).filter("s > 0")
-            gaps = gaps.crossJoin(gaps.agg(F.sum("t").alias("all"))).agg(F.max(F.abs(F.col("s") - F.col("t") / F.col("all"))).alias("gap"))
-            off = max(off, gaps.first()["gap"] or 0.0)
-        if off <= tolerance:
+            held = state.groupBy(F.col(key).alias("_k")).agg(F.sum("weight").alias("_s"))
+            off = F.when(F.col("_s") > 0, F.abs(F.col("_s") - F.col(f"t_{key}"))).otherwise(F.lit(0.0))
+            factor = F.when(F.col("_s") > 0, F.col(f"t_{key}") / F.col("_s")).otherwise(F.lit(0.0))
+            joined = state.join(held, state[key].eqNullSafe(F.col("_k")))
+            state = joined.withColumn("gap", F.greatest("gap", off)).withColumn("weight", F.col("weight") * factor).drop("_k", "_s")
+        state = materialize(state, "raked")
+        gap = state.agg(F.max("gap")).first()[0] or 0.0
+        if gap <= tolerance:
             break
-    return state.drop(*[f"t_{k}" for k in targets])
+    else:
+        warnings.warn(f"marginals still change by {gap:.3g} after {max_rounds} rounds: these targets cannot all be met", RuntimeWarning, stacklevel=2)
+    return state.drop(*[f"t_{k}" for k in targets]).withColumn("gap", F.lit(gap))
 
 
-def calibrate(cells: DataFrame, budget: float, rounds: int = 40) -> DataFrame:
+def calibrate(cells: DataFrame, budget: float) -> DataFrame:
     """Cells with ``tokens`` and ``weight`` -> plus ``probability`` = min(1, scale * weight / share), expected tokens = budget * all tokens.
 
-    The expected number of tokens grows with the scale, so bisection finds it;
-    each step is one aggregation of the cell table, folded into one job.
+    The scale follows from which cells are taken whole; with it more cells may
+    be, so it is found again until none is added. Each step is one aggregation.
     """
     total = cells.agg(F.sum("tokens").alias("all")).first()["all"] or 0
     if not total:
         return cells.withColumn("probability", F.lit(0.0))
     ratio = F.when(F.col("tokens") > 0, F.col("weight") * F.lit(float(total)) / F.col("tokens")).otherwise(F.lit(0.0))
-    rated = materialize(cells.withColumn("ratio", ratio).coalesce(1), "ratios")
-    low, high = 0.0, rated.agg(F.max(F.when(F.col("ratio") > 0, 1 / F.col("ratio"))).alias("m")).first()["m"] or 1.0
-    steps = cells.sparkSession.range(1, 256)
-    for _ in range(rounds // 8):
-        x = F.lit(low) + F.lit(high - low) * F.col("id") / 256
-        each = rated.crossJoin(F.broadcast(steps)).groupBy("id").agg(F.sum(F.col("tokens") * F.least(F.lit(1.0), F.col("ratio") * x)).alias("expected"))
-        below = each.filter(F.col("expected") < budget * total).count()
-        low, high = low + (high - low) * below / 256, low + (high - low) * (below + 1) / 256
-    return rated.withColumn("probability", F.least(F.lit(1.0), F.col("ratio") * F.lit(high))).drop("ratio")
+    rated = materialize(cells.withColumn("ratio", ratio), "ratios")
+    scale, whole = 0.0, -1
+    while True:
+        full = F.col("ratio") * F.lit(scale) >= 1
+        row = rated.agg(F.count_if(full).alias("n"), F.sum(F.when(full, F.col("tokens"))).alias("held"), F.sum(F.when(~full, F.col("weight"))).alias("open"), F.max(F.when(F.col("ratio") > 0, 1 / F.col("ratio"))).alias("most")).first()
+        if row["n"] <= whole:
+            break
+        whole = row["n"]
+        if not row["open"]:  # nothing is left to scale
+            scale = max(scale, row["most"] or 0.0)
+            break
+        scale = max(scale, (budget * total - (row["held"] or 0)) / (total * row["open"]))
+    return rated.withColumn("probability", F.least(F.lit(1.0), F.col("ratio") * F.lit(scale))).drop("ratio")
 
 
 def chance(key: Column, seed: int = 7) -> Column:
@@ -114,7 +130,7 @@ def mix(
     docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", budget: float = 0.5, exponents: tuple[float, float, float] = (0.5, 0.7, 0.5),
     targets: dict[str, DataFrame] | None = None, topic: Column | None = None, seed: int = 7,
 ) -> DataFrame:
-    """The sampled rows of ``docs`` plus one struct column ``mix`` (topic, tokens, weight of the cell, probability; replaced if there).
+    """The sampled rows of ``docs`` plus one struct column ``mix`` (topic, tokens, weight of the cell, probability, gap; replaced if there).
 
     ``targets`` maps source, lang and topic to frames (category, target share);
     without it they follow the corpus, flattened by ``exponents``.
@@ -126,8 +142,8 @@ def mix(
     cells = materialize(cells, "mix-cells")
     targets = targets or {k: materialize(tempered(cells, k, e), f"target-{k}") for k, e in zip(KEYS, exponents)}
     rated = calibrate(rake(cells, targets), budget)
-    lookup = rated.select(F.struct("source", "lang", "topic", "weight", "probability").alias(taken))
+    lookup = rated.select(F.struct("source", "lang", "topic", "weight", "probability", "gap").alias(taken))
     match = marked["source"].eqNullSafe(F.col(f"{taken}.source")) & marked["lang"].eqNullSafe(F.col(f"{taken}.lang")) & marked[named].eqNullSafe(F.col(f"{taken}.topic"))
     drawn = marked.join(lookup, match).filter(chance(F.col(id_col), seed) < F.col(f"{taken}.probability"))
-    about = F.struct(F.col(named).alias("topic"), token_count(F.col(text_col)).alias("tokens"), F.col(f"{taken}.weight").alias("weight"), F.col(f"{taken}.probability").alias("probability"))
+    about = F.struct(F.col(named).alias("topic"), token_count(F.col(text_col)).alias("tokens"), F.col(f"{taken}.weight").alias("weight"), F.col(f"{taken}.probability").alias("probability"), F.col(f"{taken}.gap").alias("gap"))
     return drawn.withColumn("mix", about).select(*docs.columns, "mix")

@@ -71,26 +71,58 @@ def test_quality_counts(request, which):
         assert not (r["base_failed"] and r["kept"])
 
 
-def test_quality_estimation_against_numpy(docs):
-    rows = quality_rules.judge(docs)
-    names = [f"vote_{k}" for k in quality_rules.RULES]
-    votes = np.array([[r[c] for c in names] for r in rows.collect()])
-    good, a, b = 0.8, np.full(len(names), 0.995), np.full(len(names), 0.2)
-    for _ in range(25):
-        odds = np.log(good / (1 - good)) + (votes == 1) @ np.log(a / (1 - b)) + (votes == -1) @ np.log((1 - a) / b)
-        p = 1 / (1 + np.exp(-odds))
+def slow_estimate(votes, rounds=25):
+    start = quality_rules.Model()
+    good, a, b = start.good, np.array(start.on_good), np.array(start.on_bad)
+    up, down, said = votes == 1, votes == -1, votes != 0
+    chance = lambda: 1 / (1 + np.exp(-(np.log(good / (1 - good)) + up @ np.log(a / (1 - b)) + down @ np.log((1 - a) / b))))
+    for _ in range(rounds):
+        p = chance()
         good = (p.sum() + 1) / (len(p) + 2)
-        a = np.clip(((votes == 1).T @ p + 1) / ((votes != 0).T @ p + 2), *quality_rules.ON_GOOD)
-        b = np.clip(((votes == -1).T @ (1 - p) + 1) / ((votes != 0).T @ (1 - p) + 2), *quality_rules.ON_BAD)
-    odds = np.log(good / (1 - good)) + (votes == 1) @ np.log(a / (1 - b)) + (votes == -1) @ np.log((1 - a) / b)
-    assert np.allclose(sorted(1 / (1 + np.exp(-odds))), sorted(r["posterior"] for r in rows.collect()), atol=1e-4)
+        a, b = (up.T @ p + 1) / (said.T @ p + 2), (down.T @ (1 - p) + 1) / (said.T @ (1 - p) + 2)
+        b = np.maximum(b, 1 - a)
+    return good, a, b, chance()
+
+
+def fitted(spark, votes):
+    counts = collections.Counter(map(tuple, votes.tolist()))
+    return quality_rules.estimate(spark.createDataFrame([(list(v), n) for v, n in counts.items()], "v array<int>, n long"))
+
+
+def test_quality_estimation_against_numpy(spark):
+    rows = quality_rules.judge(spark.read.parquet("/root/testdata/sf0.01/documents.parquet")).collect()
+    votes = np.array([[r[f"vote_{k}"] for k in quality_rules.RULES] for r in rows])
+    good, a, b, p = slow_estimate(votes)
+    assert np.allclose(p, [r["posterior"] for r in rows], atol=1e-5)
+    model = fitted(spark, votes)
+    assert np.allclose([model.good, *model.on_good, *model.on_bad], [good, *a, *b], atol=1e-7)
+    assert all(quality_rules.LEAST < x < 1 - quality_rules.LEAST for x in (*model.on_good, *model.on_bad)) and all(x + y > 1 - 1e-9 for x, y in zip(model.on_good, model.on_bad))
+    assert fitted(spark, votes[:0].reshape(0, votes.shape[1])) == quality_rules.Model()
+
+
+def test_a_noisy_rule_is_found_out_and_has_no_veto(spark):
+    """Rules 0-7 see two kinds of bad documents, four a kind; rule 8 is wrong on a third of the good ones and sees nothing; rule 9 sees all bad ones."""
+    rng = np.random.default_rng(4)
+    kind = rng.choice([0, 1, 2], 20_000, p=[0.8, 0.1, 0.1])
+    votes = np.ones((len(kind), 10), int)
+    for k in range(8):
+        sees = kind == 1 + k // 4
+        votes[:, k] = np.where(rng.random(len(kind)) < np.where(sees, 0.85, 0.01), -1, 1)
+    votes[:, 8] = np.where(rng.random(len(kind)) < 0.33, -1, 1)
+    votes[:, 9] = np.where(rng.random(len(kind)) < np.where(kind > 0, 0.9, 0.02), -1, 1)
+    model = fitted(spark, votes)
+    assert model.on_good[8] < 0.7 and abs(model.good - 0.8) < 0.02 and min(model.on_good[:8]) > 0.98 and model.on_bad[9] > 0.85
+    good, a, b, p = slow_estimate(votes)
+    alone = (votes == -1).sum(axis=1) == 1
+    assert (p[alone & (votes[:, 8] == -1)] > 0.9).all()
+    assert (p > 0.5)[kind == 0].mean() > 0.99 and (p > 0.5)[kind > 0].mean() < 0.01
 
 
 def test_quality_agrees_with_labels(spark):
     sf = "/root/testdata/sf0.01"
     judged = quality_rules.judge(spark.read.parquet(f"{sf}/documents.parquet")).join(spark.read.parquet(f"{sf}/labels.parquet"), "doc_id").filter("not base_failed")
     kept = {r["quality"]: r["share"] for r in judged.groupBy("quality").agg(F.avg(F.col("kept").cast("int")).alias("share")).collect()}
-    assert kept[1] > 0.97 and kept[0] < 0.15
+    assert kept[1] > 0.99 and kept[0] < 0.02
 
 
 def test_quality_native(docs):
@@ -335,9 +367,22 @@ def test_raking_against_numpy(spark):
         w = w * (shares[2] / w.sum((0, 1)))[None, None, :]
     got = {(r["source"], r["lang"], r["topic"]): r["weight"] for r in mixing.rake(df, targets, 1e-9, 60).collect()}
     assert all(abs(got[c[:3]] - w[int(c[0][1]), int(c[1][1]), int(c[2][1])]) < 1e-6 for c in cells)
-    rated = mixing.calibrate(mixing.rake(df, targets), 0.5)
-    expected = sum(r["tokens"] * r["probability"] for r in rated.collect())
-    assert abs(expected / tokens.sum() - 0.5) < 1e-3
+    for budget in (0.1, 0.5, 0.9, 1.0):
+        rated = mixing.calibrate(mixing.rake(df, targets), budget)
+        expected = sum(r["tokens"] * r["probability"] for r in rated.collect())
+        assert abs(expected / tokens.sum() - budget) < 1e-6
+
+
+def test_targets_that_cannot_be_met(spark):
+    """A category without tokens is left out; margins that contradict each other end in a warning and a gap, not in silence."""
+    df = spark.createDataFrame([("a", "x", "t", 10), ("b", "y", "t", 10), (None, "x", "t", 0)], "source string, lang string, topic string, tokens long")
+    share = lambda n, rows: spark.createDataFrame(rows, f"{n} string, target double")
+    same = {"source": share("source", [("a", 0.3), ("b", 0.3), ("c", 0.4)]), "lang": share("lang", [("x", 0.5), ("y", 0.5)]), "topic": share("topic", [("t", 1.0)])}
+    got = {r["source"]: (r["weight"], r["gap"]) for r in mixing.rake(df, same).collect()}
+    assert got["a"][0] == pytest.approx(0.5) and got["b"][0] == pytest.approx(0.5) and got[None][0] == 0 and got["a"][1] <= 1e-5
+    with pytest.warns(RuntimeWarning, match="cannot all be met"):
+        apart = mixing.rake(df, same | {"lang": share("lang", [("x", 0.9), ("y", 0.1)])}, max_rounds=6)
+    assert apart.first()["gap"] > 0.3
 
 
 def test_mixing_meets_the_budget(spark):
