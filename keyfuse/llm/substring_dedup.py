@@ -10,17 +10,23 @@ Last, windows of ``WINDOW`` words, chosen by their own hashes alone, so that two
 ``WINDOW + SPREAD - 1`` words in a row always share a window, wherever the run starts and however it is punctuated.
 
 All digests are grouped globally; the earliest occurrence by (id, offset)
-stays, and later ones go. Grouping is a partial aggregation; only digests that
-occur at least twice are joined back, from a written table, so that adaptive
-execution can split a digest that very many documents hold.
+stays, and later ones go. What a document repeats of itself is known where it
+is read, so one row for each document and digest is grouped, by ids alone.
+Grouping is a partial aggregation; only digests that occur in two documents are
+joined back, from a written table, so that adaptive execution can split a
+digest that very many documents hold.
 
 Defined results: null and empty texts come back as they are, with nothing
-removed. Rows that share an id are one document: they do not remove from each
-other. Rows without an id pass unchanged and count nowhere.
+removed. Rows that share an id are one document, of one text: they do not
+remove from each other, and what one repeats of itself goes from all. Rows
+without an id pass unchanged and count nowhere. An empty table gives no rows.
+Columns of any name pass through, but for one called as the output,
+``removed_spans``, which is replaced.
 """
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -37,7 +43,7 @@ from keyfuse.plans.workspace import materialize
 _ENDS = regex.compile(r"\n|[.!?…]+[\"')\]»”]*(?=\s|$)")
 _CAPITALISED = regex.compile(r"\S(?:\S|\s++(?!\p{Lu}))*")
 _CLAUSE = regex.compile(r"[^\s,;:](?:[^\s,;:]|\s++(?!\p{Lu}))*+[,;:]?")
-_WORD = regex.compile(r"\S+")
+_WORD = re.compile(r"\S+")  # white space as str.split sees it
 LONG = 24  # a sentence of more words is cut at commas as well
 WINDOW, SPREAD = 25, 16  # words in a window; of so many windows in a row the one with the least hash is taken
 _ODD = 0x9E3779B97F4A7C15
@@ -51,24 +57,51 @@ def _powers(base: int, n: int) -> np.ndarray:
     return _POWERS[base][:n]
 
 
+class _Hashes(dict):
+    """XXH64 of words, each made once; started anew when a million words are held."""
+
+    def __missing__(self, word: str) -> int:
+        if len(self) >= 1 << 20:
+            self.clear()
+        made = self[word] = xxhash.xxh64_intdigest(word)
+        return made
+
+
+_HASHES = _Hashes()
+
+
+def _places(text: str, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+    """Start and end of each of the text's words, which are given in lower case."""
+    sizes = np.fromiter(map(len, words), np.int64, len(words))
+    lead = len(text) - len(text.lstrip())
+    if sizes.sum() + len(words) - 1 == len(text.strip()) and len(text.lower()) == len(text):  # one blank between words, no letter that grows
+        starts = lead + np.cumsum(sizes + 1) - sizes - 1
+        return starts, starts + sizes
+    spans = np.array([m.span() for m in _WORD.finditer(text)], np.int64)
+    return spans[:, 0], spans[:, 1]
+
+
 def windows(text: str) -> Iterator[tuple[int, int, bytes]]:
     """``(start, end, normalised bytes)`` of the chosen windows. One that comes again before ``2 * WINDOW`` words have passed is a text that repeats itself: only its first counts."""
     words = text.lower().split()
     n = len(words) - WINDOW + 1
     if n < SPREAD:
         return
-    each = np.fromiter((xxhash.xxh64_intdigest(w) for w in words), np.uint64, len(words))
+    each = np.fromiter(map(_HASHES.__getitem__, words), np.uint64, len(words))
     sums = np.append(np.zeros(1, np.uint64), np.cumsum(each * _powers(_ODD, len(words))))
     rolled = (sums[WINDOW:] - sums[:-WINDOW]) * _powers(pow(_ODD, -1, 1 << 64), n)
     mixed = (rolled ^ (rolled >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
     mixed ^= mixed >> np.uint64(32)
     least = np.lib.stride_tricks.sliding_window_view(mixed, SPREAD).argmin(axis=1)
-    spans, seen = [m.span() for m in _WORD.finditer(text)], {}
-    for at in np.unique(least + np.arange(len(least))).tolist():
+    chosen = least + np.arange(len(least))
+    chosen = chosen[np.append(True, chosen[1:] != chosen[:-1])]  # they ascend
+    starts, stops = _places(text, words)
+    seen: dict[bytes, int] = {}
+    for at, start, stop in zip(chosen.tolist(), starts[chosen].tolist(), stops[chosen + WINDOW - 1].tolist()):
         plain = " ".join(words[at : at + WINDOW]).encode()
         before, seen[plain] = seen.get(plain), at
         if before is None or at - before >= 2 * WINDOW:
-            yield spans[at][0], spans[at + WINDOW - 1][1], plain
+            yield start, stop, plain
 
 
 def sentences(text: str) -> list[tuple[int, int]]:
@@ -110,27 +143,28 @@ def units(text: str, min_words: int = 8, min_chars: int = 48) -> Iterator[tuple[
 
 
 def _unit_rows(min_words: int, min_chars: int):
-    names = ["id", "start", "stop", "d1", "d2"]
-    kinds = [pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64()]
+    names = ["id", "start", "stop", "again", "d1", "d2"]
+    kinds = [pa.int64(), pa.int32(), pa.int32(), pa.bool_(), pa.int64(), pa.int64()]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         digest = xxhash.xxh3_128_digest
         for batch in batches:
-            ids, starts, stops, digests = [], [], [], []
+            held = [], [], [], [], []
             for key, text in zip(batch.column(0).to_pylist(), batch.column(1)):
+                first: dict[bytes, int] = {}
                 for start, stop, plain in units(text.as_py(), min_words, min_chars):
-                    ids.append(key)
-                    starts.append(start)
-                    stops.append(stop)
-                    digests.append(digest(plain))
-                if len(ids) >= 1 << 17:
-                    yield rows(ids, starts, stops, digests)
-                    ids, starts, stops, digests = [], [], [], []
-            yield rows(ids, starts, stops, digests)
-
-    def rows(ids, starts, stops, digests):
+                    made = digest(plain)
+                    where = first.setdefault(made, start)
+                    for column, value in zip(held, (key, start, stop, where != start, made)):
+                        column.append(value)
+                if len(held[0]) >= 1 << 17:
+                    yield rows(*held)
+                    held = [], [], [], [], []
+            yield rows(*held)
+
+    def rows(ids, starts, stops, again, digests):
         halves = np.frombuffer(b"".join(digests), np.int64).reshape(-1, 2)
-        cols = [ids, starts, stops, np.ascontiguousarray(halves[:, 0]), np.ascontiguousarray(halves[:, 1])]
+        cols = [ids, starts, stops, again, np.ascontiguousarray(halves[:, 0]), np.ascontiguousarray(halves[:, 1])]
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names)
 
     return run
@@ -159,11 +193,17 @@ def cut(text: str, spans: list[tuple[int, int]]) -> tuple[str, list[tuple[int, i
 def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = 8, min_chars: int = 48) -> DataFrame:
     """``(id, spans)`` of the documents that repeat earlier text; spans are original character offsets."""
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text")).filter("id is not null and text <> ''")
-    found = materialize(narrow.mapInArrow(_unit_rows(min_words, min_chars), "id long, start int, stop int, d1 long, d2 long"), "units")
-    grouped = found.groupBy("d1", "d2").agg(F.min(F.struct("id", "start")).alias("first"), F.max(F.struct("id", "start")).alias("last"))
-    twice = materialize(grouped.filter("first <> last").select("d1", "d2", F.col("first.id").alias("first_id"), F.col("first.start").alias("first_start")), "repeated")
-    later = found.join(twice, ["d1", "d2"]).filter("id <> first_id or start <> first_start").select("id", "start", "stop")
-    return materialize(later.groupBy("id").agg(F.collect_set(F.struct("start", "stop")).alias("spans")), "spans")
+    found = materialize(narrow.mapInArrow(_unit_rows(min_words, min_chars), "id long, start int, stop int, again boolean, d1 long, d2 long"), "units")
+    span = F.shiftleft(F.col("start").cast("long"), 32).bitwiseOR(F.col("stop").cast("long")).alias("span")  # one field in the shuffle
+    once = found.filter("not again").select("id", span, "d1", "d2")
+    grouped = once.groupBy("d1", "d2").agg(F.min("id").alias("first_id"), F.max("id").alias("last_id"))
+    twice = materialize(grouped.filter("first_id <> last_id").drop("last_id"), "repeated")
+    later = once.join(twice, ["d1", "d2"]).filter("id <> first_id").select("id", "span").unionByName(found.filter("again").select("id", span))
+
+    def place(x):
+        return F.struct(F.shiftright(x, 32).cast("int").alias("start"), x.bitwiseAND(F.lit((1 << 32) - 1)).cast("int").alias("stop"))
+
+    return materialize(later.groupBy("id").agg(F.collect_set("span").alias("spans")).select("id", F.transform("spans", place).alias("spans")), "spans")
 
 
 def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = 8, min_chars: int = 48) -> DataFrame:
