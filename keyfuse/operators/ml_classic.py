@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.ml.classification import DecisionTreeClassifier, LinearSVC, LogisticRegression, NaiveBayes, RandomForestClassifier
 from pyspark.ml.feature import VectorAssembler
@@ -68,6 +68,19 @@ def evaluate(matcher, labelled: DataFrame) -> DataFrame:
     return metrics.scores(said.agg(F.count_if(hit & match).alias("tp"), F.count_if(hit & ~match).alias("fp"), F.count_if(~hit & match).alias("fn")))
 
 
+def tuned(matcher, valid: DataFrame, steps: int = 20):
+    """``matcher`` with the threshold, of ``steps - 1`` even ones and its own, that has the best F on the validation part; and that F. One pass, counts only."""
+    levels = sorted({matcher.threshold, *(k / steps for k in range(1, steps))})
+    said = matcher.predict(valid)
+    counts = [F.count_if(F.col("label") == 1).alias("matches")]
+    for k, t in enumerate(levels):
+        counts += [F.count_if(F.col("score") >= t).alias(f"said{k}"), F.count_if((F.col("score") >= t) & (F.col("label") == 1)).alias(f"hit{k}")]
+    row = said.agg(*counts).first()
+    f = [2 * row[f"hit{k}"] / max(1, row[f"said{k}"] + row["matches"]) for k in range(len(levels))]
+    best = max(range(len(levels)), key=lambda k: (f[k], levels[k] == matcher.threshold, -abs(levels[k] - 0.5)))
+    return replace(matcher, threshold=levels[best]), f[best]
+
+
 def select_best(matchers: list, valid: DataFrame):
-    """The matcher with the highest F on the validation part (B-14)."""
-    return max(matchers, key=lambda m: evaluate(m, valid).first()["f"] or 0.0)
+    """The matcher with the highest F on the validation part (B-14), at the threshold that gives it."""
+    return max((tuned(m, valid) for m in matchers), key=lambda x: x[1])[0]

@@ -1,23 +1,23 @@
-"""The neural matchers over the words of two titles (B-10..B-13), in NumPy.
+"""The neural matchers over the words of two titles (B-10..B-13), learned end to end in NumPy.
 
-A word's vector is the mean of hashed character n-grams' fixed random vectors,
+A word's vector is the mean of learned vectors of its hashed character n-grams,
 so every word has one. Four ways to compare the two word sequences:
 
-- ``rnn``: a gated recurrence over each title, both directions with fixed
-  random gates (an echo state); the end states are compared.
-- ``attention``: each word is aligned softly with the other title's words, and
-  what differs from its aligned counterpart is summed up.
-- ``hybrid``: both of these.
-- ``sif``: frequency-weighted means of the word vectors.
-
-The comparison (absolute difference and product) feeds a trained two-layer
-classifier. Encoders are fixed and the classifier is fitted with Adam on the
-driver, on a label sample; weights are broadcast and scoring runs in Arrow
-batches on the executors.
+- ``rnn``: gated recurrence over each title in both directions; end states are compared.
+- ``attention``: each word is aligned softly with the other title's words and compared with its counterpart; the comparisons are averaged.
+- ``hybrid``: alignment and comparison of the recurrence's states, and its end states.
+- ``sif``: frequency-weighted means of fixed word vectors, without the direction that titles have in common; only the comparison is learned.
+
+The comparison feeds a two-layer classifier. All of it is trained together with
+Adam, in one task, on a bounded sample of the labels that keeps their share of
+matches; weights are broadcast and scoring runs in Arrow batches, which encode
+each distinct title once. Titles count whole, or in their first ``n`` words;
+null ones have no words.
 """
 
 from __future__ import annotations
 
+import pickle
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -27,120 +27,169 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from keyfuse.operators.autodiff import Adam, Tensor, cross_entropy, joined, stacked
+
 KINDS = ("rnn", "attention", "hybrid", "sif")
-WIDTH, HIDDEN, MAX_WORDS = 48, 64, 12
+BUCKETS, WIDTH, STATE, HIDDEN = 4096, 32, 32, 48
 
 
-class Encoder:
-    """Word vectors and the title comparisons built on them."""
+def grams(word: str) -> list[int]:
+    """Buckets of a word's character n-grams; the word itself counts thrice."""
+    shown = f"<{word}>"
+    parts = [shown[i : i + k] for k in (2, 3, 4) for i in range(max(1, len(shown) - k + 1))] + [shown] * 3
+    return [zlib.crc32(p.encode()) % BUCKETS for p in parts]
 
-    def __init__(self, kind: str, frequencies: dict[str, float], n: int | None, seed: int = 3):
-        self.kind, self.frequencies, self.n = kind, frequencies, n
-        rng = np.random.default_rng(seed)
-        self.grams = rng.standard_normal((4096, WIDTH)) / np.sqrt(WIDTH)
-        scale = lambda a, b: rng.standard_normal((a, b)) / np.sqrt(b)
-        self.gates = [(scale(WIDTH, WIDTH), 0.7 * scale(WIDTH, WIDTH)) for _ in range(6)]  # update, reset, state; each direction
-        self.known: dict[str, np.ndarray] = {}
-
-    def word(self, w: str) -> np.ndarray:
-        if w not in self.known:
-            if len(self.known) > 200_000:
-                self.known = {}
-            shown = f"<{w}>"
-            grams = [shown[i : i + k] for k in (2, 3, 4) for i in range(max(1, len(shown) - k + 1))] + [shown] * 3
-            v = self.grams[[zlib.crc32(g.encode()) % 4096 for g in grams]].sum(axis=0)
-            self.known[w] = v / (np.linalg.norm(v) + 1e-9)
-        return self.known[w]
-
-    def title(self, t: str | None) -> tuple[list[str], np.ndarray]:
-        words = (t or "").lower().split()[: self.n or MAX_WORDS]
-        return words, np.array([self.word(w) for w in words]) if words else np.zeros((1, WIDTH))
-
-    def _run(self, m: np.ndarray) -> np.ndarray:
-        out = []
-        for seq, (z, r, s) in ((m, self.gates[:3]), (m[::-1], self.gates[3:])):
-            h = np.zeros(WIDTH)
-            for x in seq:
-                update, reset = (1 / (1 + np.exp(-(a @ x + b @ h))) for a, b in (z, r))
-                h = update * h + (1 - update) * np.tanh(2 * s[0] @ x + s[1] @ (reset * h))
-            out.append(h)
-        return np.concatenate(out)
 
-    def _aligned(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        weights = np.exp(8 * a @ b.T)
-        gap = np.abs(a - weights @ b / weights.sum(axis=1, keepdims=True))
-        return np.concatenate((gap.sum(axis=0), gap.max(axis=0)))
-
-    def _mean(self, words: list[str], m: np.ndarray) -> np.ndarray:
-        if not words:
-            return np.zeros(WIDTH)
-        w = np.array([1e-3 / (1e-3 + self.frequencies.get(x, 1e-6)) for x in words])
-        return w @ m / len(words)
-
-    def compare(self, left: str | None, right: str | None) -> np.ndarray:
-        (wa, a), (wb, b) = self.title(left), self.title(right)
-        parts = []
-        if self.kind in ("rnn", "hybrid"):
-            x, y = self._run(a), self._run(b)
-            parts += [np.abs(x - y), x * y]
-        if self.kind in ("attention", "hybrid"):
-            parts += [self._aligned(a, b) + self._aligned(b, a)]
-        if self.kind == "sif":
-            x, y = self._mean(wa, a), self._mean(wb, b)
-            parts += [np.abs(x - y), x * y]
-        return np.concatenate(parts)
+class Network:
+    """The parameters of one kind, and what it computes from titles."""
 
-    def batch(self, left, right) -> np.ndarray:
-        return np.array([self.compare(a, b) for a, b in zip(left, right)])
+    def __init__(self, kind: str, n: int | None, frequencies: dict[str, float] | None = None, seed: int = 3):
+        self.kind, self.n, self.frequencies, self.common = kind, n, frequencies or {}, np.zeros(WIDTH)
+        rng = np.random.default_rng(seed)
+        weight = lambda a, b, by=1.0: Tensor(by * rng.standard_normal((a, b)) / np.sqrt(a))
+        width = 2 * STATE if kind == "hybrid" else WIDTH
+        self.params = {"grams": Tensor(rng.standard_normal((BUCKETS, WIDTH)) / 2)}
+        if kind in ("rnn", "hybrid"):
+            for way in ("there", "back"):
+                self.params |= {f"{way}_in": weight(WIDTH, 3 * STATE), f"{way}_gates": weight(STATE, 2 * STATE), f"{way}_new": weight(STATE, STATE), f"{way}_bias": Tensor(np.zeros(3 * STATE))}
+        if kind in ("attention", "hybrid"):
+            self.params |= {"align": weight(width, STATE), "compare": weight(3 * width, HIDDEN), "compare_bias": Tensor(np.zeros(HIDDEN))}
+        size = {"rnn": 4 * STATE, "attention": 2 * HIDDEN, "hybrid": 2 * HIDDEN + 4 * STATE, "sif": 2 * WIDTH}[kind]
+        self.params |= {"first": weight(size, HIDDEN), "first_bias": Tensor(np.zeros(HIDDEN)), "last": weight(HIDDEN, 1), "last_bias": Tensor(np.zeros(1))}
+
+    @property
+    def learned(self) -> list[Tensor]:
+        return [p for k, p in self.params.items() if not (self.kind == "sif" and k == "grams")]
+
+    def words(self, title: str | None) -> list[str]:
+        return (title or "").lower().split()[: self.n]
+
+    def _read(self, titles: list[list[str]]) -> tuple[Tensor, np.ndarray]:
+        """Word vectors (title, place, width) and the mask of places that have a word."""
+        known = {w: k for k, w in enumerate(dict.fromkeys(w for t in titles for w in t), 1)}
+        at = [[0], *map(grams, known)]  # place 0 stands for no word and is masked
+        starts = np.cumsum([0, *map(len, at[:-1])])
+        vectors = self.params["grams"].means(np.concatenate(at), starts)
+        places = np.zeros((len(titles), max(1, max(map(len, titles), default=1))), int)
+        for k, t in enumerate(titles):
+            places[k, : len(t)] = [known[w] for w in t]
+        mask = (places > 0).astype(float)
+        return vectors.rows(places) * mask[:, :, None], mask
+
+    def _run(self, x: Tensor, mask: np.ndarray, way: str) -> tuple[list[Tensor], Tensor]:
+        """The recurrence's state after each place, and at the end; places without a word leave it as it is."""
+        p, (rows, steps) = self.params, mask.shape
+        fed, h, states = x @ p[f"{way}_in"] + p[f"{way}_bias"], Tensor(np.zeros((rows, STATE))), [None] * steps
+        for t in range(steps) if way == "there" else reversed(range(steps)):
+            now = fed[:, t]
+            gates = (now[:, : 2 * STATE] + h @ p[f"{way}_gates"]).sigmoid()
+            keep, reset = gates[:, :STATE], gates[:, STATE:]
+            new = (now[:, 2 * STATE :] + (reset * h) @ p[f"{way}_new"]).tanh()
+            here = mask[:, t : t + 1]
+            h = h + (new - h) * (Tensor(np.ones((1, 1))) - keep) * here
+            states[t] = h
+        return states, h
+
+    def encode(self, titles: list[list[str]]) -> tuple[Tensor | None, Tensor | None, np.ndarray]:
+        """Of each title its word states, its end state (one of both may be none) and the mask."""
+        x, mask = self._read(titles)
+        if self.kind == "attention":
+            return x, None, mask
+        if self.kind == "sif":
+            weight = np.array([[1e-3 / (1e-3 + self.frequencies.get(w, 0.0)) for w in t] + [0.0] * (mask.shape[1] - len(t)) for t in titles]) / np.maximum(mask.sum(axis=1, keepdims=True), 1)
+            mean = (x * weight[:, :, None]).sum(1)
+            return None, mean - Tensor((mean.value @ self.common)[:, None] * self.common), mask
+        (a, end_a), (b, end_b) = (self._run(x, mask, way) for way in ("there", "back"))
+        return (joined([stacked(a), stacked(b)]) if self.kind == "hybrid" else None), joined([end_a, end_b]), mask
+
+    def logits(self, left: list[list[str]], right: list[list[str]]) -> Tensor:
+        """Scores of pairs of titles, given in words; each distinct title is encoded once."""
+        place: dict[tuple, int] = {}
+        at = [np.array([place.setdefault(tuple(t), len(place)) for t in side], int) for side in (left, right)]
+        states, ends, mask = self.encode([list(t) for t in place])
+        p, parts = self.params, []
+        if ends is not None:
+            a, b = (ends.rows(k) for k in at)
+            parts += [(a - b).abs(), a * b]
+        if states is not None:
+            (a, b), (ma, mb) = (states.rows(k) for k in at), (mask[k] for k in at)
+            scores = (a @ p["align"]) @ (b @ p["align"]).turned()
+            for x, y, e, mx, my in ((a, b, scores, ma, mb), (b, a, scores.turned(), mb, ma)):
+                other = e.softmax(np.broadcast_to(my[:, None, :], e.value.shape)) @ y
+                seen = (joined([x, other, (x - other).abs()]) @ p["compare"] + p["compare_bias"]).relu()
+                parts.append((seen * (mx / np.maximum(mx.sum(axis=1, keepdims=True), 1))[:, :, None]).sum(1))
+        hidden = (joined(parts) @ p["first"] + p["first_bias"]).relu()
+        return (hidden @ p["last"] + p["last_bias"])[:, 0]
+
+    def find_common(self, titles: list[list[str]]) -> None:
+        """The first singular direction of the titles' means, which is left out of them from now on."""
+        self.common = np.zeros(WIDTH)
+        _, means, _ = self.encode(titles)
+        self.common = np.linalg.svd(means.value, full_matrices=False)[2][0]
 
 
 @dataclass
 class NeuralMatcher:
     kind: str
-    encoder: Encoder
-    weights: list[np.ndarray]
+    network: Network
     threshold: float = 0.5
-
-    def scores(self, x: np.ndarray) -> np.ndarray:
-        mean, deviation, w1, b1, w2, b2 = self.weights
-        hidden = np.maximum((x - mean) / deviation @ w1 + b1, 0)
-        return 1 / (1 + np.exp(-np.clip(hidden @ w2 + b2, -30, 30)))
+    batch: int = 2048
+
+    def scores(self, left, right) -> np.ndarray:
+        words = self.network.words
+        out = [np.zeros(0)]
+        for at in range(0, len(left), self.batch):
+            z = self.network.logits([words(t) for t in left[at : at + self.batch]], [words(t) for t in right[at : at + self.batch]]).value
+            out.append(1 / (1 + np.exp(-np.clip(z, -60, 60))))
+        return np.concatenate(out)
 
     def predict(self, pairs: DataFrame) -> DataFrame:
         held = pairs.sparkSession.sparkContext.broadcast(self)
 
         @F.pandas_udf("double")
         def score(batches: Iterator[tuple[pd.Series, pd.Series]]) -> Iterator[pd.Series]:
-            model = held.value
             for left, right in batches:
-                yield pd.Series(model.scores(model.encoder.batch(left, right)) if len(left) else [], dtype="float64")
+                yield pd.Series(held.value.scores(left.tolist(), right.tolist()), dtype="float64")
 
         out = pairs.withColumn("score", score("left_title", "right_title"))
         return out.withColumn("prediction", (F.col("score") >= self.threshold).cast("int"))
 
 
-def fit(kind: str, train: DataFrame, n: int | None = 4, max_train: int = 30_000, epochs: int = 30, seed: int = 1) -> NeuralMatcher:
-    """``train``: pairs with both titles and ``label``. At most ``max_train`` are used, matches first, so that rare matches are all seen."""
-    rows = train.select("left_id", "right_id", "left_title", "right_title", "label").orderBy(F.desc("label"), F.xxhash64("left_id", "right_id")).limit(max_train).toPandas()
-    words = pd.concat((rows["left_title"], rows["right_title"])).fillna("").str.lower().str.split().explode().dropna()
-    encoder = Encoder(kind, (words.value_counts(normalize=True)).to_dict(), n)
-    x, y = encoder.batch(rows["left_title"], rows["right_title"]), rows["label"].to_numpy(float)
-    mean, deviation = x.mean(axis=0), x.std(axis=0) + 1e-6
-    z, rng = (x - mean) / deviation, np.random.default_rng(seed)
-    params = [rng.standard_normal((z.shape[1], HIDDEN)) / np.sqrt(z.shape[1]), np.zeros(HIDDEN), rng.standard_normal(HIDDEN) / np.sqrt(HIDDEN), np.zeros(1)]
-    first, second, turn = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params], 0
+def sample(train: DataFrame, most: int) -> DataFrame:
+    """About ``most`` of the pairs, chosen by a hash of both ids: matches and others keep their shares. All, if there are no more."""
+    total = train.count()
+    if total <= most:
+        return train
+    return train.filter(F.pmod(F.xxhash64("left_id", "right_id"), F.lit(1 << 20)) < int((1 << 20) * most / total))
+
+
+def trained(kind: str, rows: pd.DataFrame, n: int | None, epochs: int = 8, seed: int = 1, match_weight: float = 2.0) -> Network:
+    """The network of one kind after ``epochs`` over ``rows``; a match weighs ``match_weight`` others."""
+    rows = rows.sort_values(["left_id", "right_id"])
+    net, rng = Network(kind, n), np.random.default_rng(seed)
+    left, right = ([net.words(t) for t in rows[c]] for c in ("left_title", "right_title"))
+    y, titles = rows["label"].to_numpy(float), [list(t) for t in dict.fromkeys(map(tuple, [*left, *right]))]
+    if kind == "sif" and titles:
+        net.frequencies = pd.Series([w for t in titles for w in t], dtype=object).value_counts(normalize=True).to_dict()
+        net.find_common(titles)
+    adam, weights = Adam(net.learned), np.where(y > 0, match_weight, 1.0)
     for _ in range(epochs):
-        order = rng.permutation(len(z))
-        for at in range(0, len(z), 256):
-            rows_in, turn = order[at : at + 256], turn + 1
-            a = z[rows_in]
-            hidden = np.maximum(a @ params[0] + params[1], 0)
-            p = 1 / (1 + np.exp(-np.clip(hidden @ params[2] + params[3], -30, 30)))
-            gap = (p - y[rows_in]) / len(rows_in)
-            back = np.outer(gap, params[2]) * (hidden > 0)
-            grads = [a.T @ back + 1e-4 * params[0], back.sum(axis=0), hidden.T @ gap, np.array([gap.sum()])]
-            for k, g in enumerate(grads):
-                first[k] = 0.9 * first[k] + 0.1 * g
-                second[k] = 0.999 * second[k] + 0.001 * g * g
-                params[k] = params[k] - 2e-3 * (first[k] / (1 - 0.9**turn)) / (np.sqrt(second[k] / (1 - 0.999**turn)) + 1e-8)
-    return NeuralMatcher(kind, encoder, [mean, deviation, *params])
+        order = rng.permutation(len(y))
+        for at in range(0, len(order), 256):
+            part = order[at : at + 256]
+            cross_entropy(net.logits([left[k] for k in part], [right[k] for k in part]), y[part], weights[part]).backward()
+            adam.step()
+    for p in net.params.values():
+        p.grad = None
+    return net
+
+
+def fit(kind: str, train: DataFrame, n: int | None = 4, max_train: int = 20_000, **options) -> NeuralMatcher:
+    """``train``: pairs with both titles and ``label``. About ``max_train`` of them are used, with the share of matches that all have."""
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        yield pd.DataFrame({"network": [pickle.dumps(trained(kind, pd.concat(list(frames)), n, **options))]})
+
+    rows = sample(train.select("left_id", "right_id", "left_title", "right_title", "label"), max_train)
+    made = rows.repartition(1).mapInPandas(run, "network binary").first()
+    return NeuralMatcher(kind, pickle.loads(made["network"]) if made else Network(kind, n))

@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from keyfuse.operators import blocking, closure, labels, metrics, ml_classic, ml_neural
+from keyfuse.plans.workspace import materialize
 
 
 def fit(kind: str, train: DataFrame, n: int | None = 4):
@@ -25,11 +26,26 @@ def run_ml(specs: DataFrame, matcher, n: int | None = 4, close: bool = False, **
     return pairs.emit(entity.select("spec_id", F.col("entity_id").alias("cluster_id")))
 
 
-def generalisation_gap(matcher, test: DataFrame, specs: DataFrame, truth_pairs: DataFrame, n: int | None = 4) -> DataFrame:
-    """Scores on the labelled test part and on the whole collection, side by side."""
+def generalisation_gap(matcher, test: DataFrame, specs: DataFrame, truth_pairs: DataFrame, n: int | None = 4, brands: DataFrame | None = None, known: DataFrame | None = None, **options) -> DataFrame:
+    """Scores on the labelled test part and on the whole collection, side by side (B-16).
+
+    With ``brands`` (spec_id, brand) and ``known`` (brand: those of labelled
+    specs) also on the pairs of which neither end has a brand in the labels.
+    """
     there = ml_classic.evaluate(matcher, test).withColumn("judged_on", F.lit("labelled test"))
-    everywhere = metrics.pair_scores(run_ml(specs, matcher, n), truth_pairs).withColumn("judged_on", F.lit("whole collection"))
-    return there.unionByName(everywhere)
+    found = materialize(run_ml(specs, matcher, n, **options), "matched")
+    out = there.unionByName(metrics.pair_scores(found, truth_pairs).withColumn("judged_on", F.lit("whole collection")))
+    if brands is None or known is None:
+        return out
+    new = brands.join(known.select("brand").distinct(), "brand", "left_anti").select("spec_id")
+    new = materialize(new.unionByName(brands.filter("brand is null").select("spec_id")).distinct(), "unseen-specs")
+
+    def unseen(pairs: DataFrame) -> DataFrame:
+        for side in ("left_id", "right_id"):
+            pairs = pairs.join(new.withColumnRenamed("spec_id", side), side, "left_semi")
+        return pairs
+
+    return out.unionByName(metrics.pair_scores(unseen(found), unseen(truth_pairs)).withColumn("judged_on", F.lit("brands absent from the labels")))
 
 
 class UserMatcher:
