@@ -57,6 +57,15 @@ def find_model(tokens: Column, brand: Column, models: Column, exceptions: Column
     return F.get(F.filter(tokens, is_model), F.lit(0))
 
 
+def first_listed(rows: DataFrame, models: DataFrame) -> DataFrame:
+    """``(spec_id, _listed)``: where in ``glued`` the first pure token stands that is on its brand's list ``models`` (brand, token).
+
+    For lists too long for a set in the plan: tokens meet them in a join on both, and no list travels on a row.
+    """
+    pure = rows.select("spec_id", "brand", F.posexplode("glued").alias("_at", "token")).filter(~text.is_mixed(F.col("token")) & (F.col("token") != F.col("brand")))
+    return pure.join(models, ["brand", "token"], "left_semi").groupBy("spec_id").agg(F.min("_at").alias("_listed"))
+
+
 def key_of(brand: Column, model: Column, parts: str) -> Column:
     if parts == "brand_model":
         return F.when(brand.isNotNull() & model.isNotNull(), F.concat_ws("_", brand, model))
@@ -66,14 +75,16 @@ def key_of(brand: Column, model: Column, parts: str) -> Column:
 def resolve(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = ResolverConfig()) -> DataFrame:
     """Specs ``(spec_id, source, title, ...)`` -> plus ``clean, tokens, brand, model_raw, model, identity_key, is_solved`` (R-02..R-17).
 
-    One scan, narrow but for the equivalences join when that relation is large.
+    One scan, narrow but for the joins with lists that are too long to be
+    broadcast or to be a set in the plan. ``spec_id`` must be unique for those;
+    on a stream, which cannot be joined back to itself, long lists ride on the rows.
     """
     from keyfuse.operators import normalize
 
     none = F.array().cast("array<string>")
     rows = tokenised(df, lexicon, cfg)
     sets = lexicon.sets(cfg.inline_limit)
-    large = () if sets is None else ("models", "edition_models")
+    large = () if sets is None and df.isStreaming else ("models", "edition_models")
     rows = with_rules(rows.withColumn("brand", find_brand(F.col("tokens"), lexicon)), lexicon, cfg, large)
     lists = {c: F.coalesce(F.col(c), none) if c not in large else none for c in ("prefixes", "suffixes", "models", "exceptions")}
     prefixes = lists["prefixes"] if cfg.use_affixes and cfg.use_prefixes else none
@@ -83,12 +94,15 @@ def resolve(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = ResolverCo
     listed = None
     if sets is not None and cfg.use_model_list:
         listed = F.expr(f"transform(glued, t -> {lx.in_set("concat_ws('|', brand, t)", sets[0])})")
+    elif large and cfg.use_model_list:
+        rows = rows.join(first_listed(rows, lexicon.listed("models", "token")), "spec_id", "left")
+        listed = F.transform("glued", lambda t, k: k == F.coalesce("_listed", F.lit(-1)))
     exceptions, units = lists["exceptions"] if cfg.use_exceptions else none, lexicon.units if cfg.use_measures else []
     model = find_model(F.col("glued"), F.col("brand"), lists["models"] if cfg.use_model_list else none, exceptions, units, listed)
     rows = rows.withColumn("model_raw", F.when(F.col("brand").isNotNull(), model))
     rows = normalize.normalised(rows, lexicon, cfg, sets)
     rows = rows.withColumn("identity_key", key_of(F.col("brand"), F.col("model"), cfg.key_parts)).withColumn("is_solved", F.col("identity_key").isNotNull())
-    return rows.drop("prefixes", "suffixes", "models", "exceptions", "rewrites", "edition_models", "edition_markers")
+    return rows.drop("_listed", "prefixes", "suffixes", "models", "exceptions", "rewrites", "edition_models", "edition_markers")
 
 
 def resolve_simple(df: DataFrame, lexicon: lx.Lexicon) -> DataFrame:

@@ -41,6 +41,10 @@ class Lexicon:
             self._sets = tuple(sorted({f"{r['brand']}|{m}" for r in rows for m in r[c] or ()}) for c in ("models", "edition_models"))
         return self._sets
 
+    def listed(self, column: str, name: str) -> DataFrame:
+        """A list of the brand rules as rows ``(brand, name)``."""
+        return self.brand_rules.select("brand", F.explode(column).alias(name)).distinct()
+
     def entries(self) -> int:
         """How many entries people had to make (M-11); large relations are counted by Spark."""
         lists = F.size("prefixes") + F.size("suffixes") + F.size("models") + F.size("exceptions") + F.size("rewrites") + F.size("edition_models") + F.size("edition_markers")

@@ -88,7 +88,7 @@ def errors(pred: DataFrame, truth: DataFrame, resolved: DataFrame) -> DataFrame:
 
 
 def by_group(clusters: DataFrame, truth: DataFrame, groups: list[str]) -> DataFrame:
-    """Scores for each value of each group column, and for all (M-14): pairs count for the group of both ends, in one pass of grouping sets."""
+    """Scores for each value of each group column, and for all (M-14): pairs count for the group of both ends, one aggregation of cells for each group column."""
     joined = truth.join(clusters.select("spec_id", "cluster_id"), "spec_id", "left")
     out = None
     for g in [None, *groups]:
@@ -109,7 +109,7 @@ def reduction_ratio(candidates: Column, specs: Column) -> Column:
 
 
 def timed(fn, *args, limit_s: float = 12 * 3600, **kwargs):
-    """Result and wall seconds of a run (M-10); a run over its limit is an error, as in the contest."""
+    """Result and wall seconds of a run (M-10); a run over its limit is an error."""
     began = time.perf_counter()
     out = fn(*args, **kwargs)
     took = time.perf_counter() - began

@@ -49,7 +49,7 @@ def attach_edition(model: Column, tokens: Column, sensitive: Column, markers: Co
 
 
 def normalised(rows: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig, sets: tuple[list[str], list[str]] | None = None) -> DataFrame:
-    """``model_raw`` -> ``model`` for rows that carry their brand's lists; ``sets`` has the sensitive models when the rows do not."""
+    """``model_raw`` -> ``model`` for rows that carry their brand's lists; ``sets`` has the sensitive models when the rows do not; without either they come by a join."""
     model = F.col("model_raw")
     if cfg.use_rewrites:
         model = F.when(F.col("rewrites").isNotNull() & model.isNotNull(), rewrite_affixes(model, F.col("rewrites"))).otherwise(model)
@@ -58,7 +58,13 @@ def normalised(rows: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig, sets:
         rows = equivalences(rows, lexicon.equivalences, cfg.broadcast_limit)
     if cfg.use_editions:
         none = F.array().cast("array<string>")
-        on_row = F.array_contains(F.coalesce("edition_models", none), F.col("model")) if sets is None else F.expr(lx.in_set("concat_ws('|', brand, model)", sets[1]))
+        if "edition_models" in rows.columns:
+            on_row = F.array_contains(F.coalesce("edition_models", none), F.col("model"))
+        elif sets is not None:
+            on_row = F.expr(lx.in_set("concat_ws('|', brand, model)", sets[1]))
+        else:
+            rows = rows.join(lexicon.listed("edition_models", "model").withColumn("_sensitive", F.lit(True)), ["brand", "model"], "left")
+            on_row = F.col("_sensitive").isNotNull()
         edited = attach_edition(F.col("model"), F.col("tokens"), F.col("model").isNotNull() & on_row, F.coalesce("edition_markers", none), lexicon.edition_values, cfg.edition_style)
-        rows = rows.withColumn("model", edited)
+        rows = rows.withColumn("model", edited).drop("_sensitive")
     return rows

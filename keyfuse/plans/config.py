@@ -25,7 +25,7 @@ class ResolverConfig:
     edition_style: str = "both"  # "separate", "glued" or "both"
     max_tokens: int | None = None
     broadcast_limit: int = 200_000  # lexicon entries; beyond that a shuffle join
-    inline_limit: int = 50_000  # listed models that become a hash set in the plan; beyond that they travel as lists on the rows
+    inline_limit: int = 50_000  # listed models that become a hash set in the plan; beyond that tokens meet them in a join
     max_cluster_pairs: int = 10_000_000
     on_giant: str = "fail"  # or "skip", "clusters_only"
 

@@ -38,9 +38,11 @@ def load_variant(spark: SparkSession, path: str) -> DataFrame:
 
 
 def load_labels(spark: SparkSession, path: str) -> DataFrame:
-    """A CSV file ``left_spec_id,right_spec_id,label`` with a header, in canonical order."""
+    """A CSV file ``left_spec_id,right_spec_id,label`` with a header, in canonical order, each pair once. A pair with two labels is an error as it is read."""
     raw = spark.read.schema("left_spec_id STRING, right_spec_id STRING, label INT").csv(path, header=True)
-    return raw.select(F.least("left_spec_id", "right_spec_id").alias("left_id"), F.greatest("left_spec_id", "right_spec_id").alias("right_id"), "label").dropDuplicates(["left_id", "right_id"])
+    pairs = raw.groupBy(F.least("left_spec_id", "right_spec_id").alias("left_id"), F.greatest("left_spec_id", "right_spec_id").alias("right_id")).agg(F.min("label").alias("label"), F.max("label").alias("most"))
+    twofold = F.raise_error(F.concat_ws(" ", F.lit("two labels for"), "left_id", "right_id"))
+    return pairs.select("left_id", "right_id", F.when(F.col("label") == F.col("most"), F.col("label")).when(F.col("label").isNotNull(), twofold).alias("label"))
 
 
 def from_rows(spark: SparkSession, rows: list[tuple]) -> DataFrame:

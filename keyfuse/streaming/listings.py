@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -12,6 +13,7 @@ from pyspark.sql.streaming.state import GroupStateTimeout
 from keyfuse.operators import extract
 from keyfuse.operators.lexicon import Lexicon
 from keyfuse.plans.config import ResolverConfig
+from keyfuse.plans.workspace import own_root
 from keyfuse.workloads import views
 
 
@@ -89,8 +91,15 @@ def interval_join(left: DataFrame, right: DataFrame, within: str = "1 hour") ->
 
 
 def run_to_end(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run an available-now query into a memory table and return it; for tests and small results."""
-    spark = stream.sparkSession
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    """Run an available-now query into written tables, one a batch, and return them; in complete mode the last one. State and tables lie in the shared folder."""
+    spark, schema = stream.sparkSession, stream.schema
+    folder, written = f"{own_root(spark)}/{name}-{uuid.uuid4().hex}", {}
+
+    def put(batch: DataFrame, number: int) -> None:
+        written[number] = f"{folder}/{number}"
+        batch.write.mode("overwrite").parquet(written[number])
+
+    query = stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{folder}/state").outputMode(mode).trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.table(name)
+    paths = [written[n] for n in sorted(written)][-1 if mode == "complete" else 0 :]
+    return spark.read.schema(schema).parquet(*paths) if paths else spark.createDataFrame([], schema)

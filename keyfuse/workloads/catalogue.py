@@ -11,7 +11,7 @@ from keyfuse.functions import explain, text
 from keyfuse.operators import blocking, cluster, extract, features, joins, metrics, pairs
 from keyfuse.operators import lexicon as lx
 from keyfuse.plans import resolver
-from keyfuse.plans.workspace import shared_root
+from keyfuse.plans.workspace import own_root
 from keyfuse.sources import sinks
 from keyfuse.streaming import listings as streams
 from keyfuse.workloads import oracles as o
@@ -358,7 +358,7 @@ def sample_entities(spark, d):
 
 
 def _folder(spark, name):
-    return f"{shared_root(spark)}/keyfuse/{name}-{uuid.uuid4().hex}"
+    return f"{own_root(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 @query(o.q(*ALL, o.PAIRS, select="SELECT left_id, right_id FROM pr"))
@@ -371,11 +371,11 @@ def sink_roundtrip(spark, d):
     return back.intersect(spark.read.parquet(b))
 
 
-@query()
+@query(o.q(o.LP, RES, select="SELECT spec_id, model_raw AS token FROM res WHERE model_raw IS NOT NULL"))
 def udtf_explain(spark, d):
-    explain.register(spark)
-    views.listings_by_part(spark, d).createOrReplaceTempView("keyfuse_titles")
-    return spark.sql("SELECT spec_id, e.* FROM keyfuse_titles, LATERAL explain_title(title, 'brand') e")
+    """The tokens that the table function explains as their title's model."""
+    told = explain.explained(views.listings_by_part(spark, d), views.lexicon(spark, d))
+    return told.filter("reason = 'model'").select("spec_id", "token")
 
 
 @query(o.q(o.LP, RES, select="SELECT spec_id, clean, n*(n-1)//2 AS pairs FROM (SELECT spec_id, clean, (SELECT count(*) FROM tk WHERE tk.spec_id=cl.spec_id) n FROM cl)"))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -349,18 +351,57 @@ def error_stages(spark, d):
     return metrics.errors(found, true_pairs(specs), resolved).groupBy("state", "stage").agg(F.count("*").alias("n"))
 
 
-_GROUPED = """SELECT 'source' AS grouped_by, source AS value, coalesce(tp,0) tp, coalesce(said,0)-coalesce(tp,0) fp, t-coalesce(tp,0) fn FROM
-(SELECT source, CAST(sum(n*(n-1)//2) AS BIGINT) t FROM (SELECT source, entity, count(*) n FROM lp GROUP BY 1,2) GROUP BY 1) LEFT JOIN
-(SELECT l.source, CAST(sum(n*(n-1)//2) AS BIGINT) said FROM (SELECT source, cluster_id, count(*) n FROM lp JOIN cs USING (spec_id) GROUP BY 1,2) l GROUP BY 1) USING (source) LEFT JOIN
-(SELECT l.source, CAST(sum(n*(n-1)//2) AS BIGINT) tp FROM (SELECT source, cluster_id, entity, count(*) n FROM lp JOIN cs USING (spec_id) GROUP BY 1,2,3) l GROUP BY 1) USING (source)"""
+def _grouped(column: str) -> str:
+    cells = f"SELECT {column}, CAST(sum(n*(n-1)//2) AS BIGINT)"
+    return f"""SELECT '{column}' AS grouped_by, {column} AS value, coalesce(tp,0) tp, coalesce(said,0)-coalesce(tp,0) fp, t-coalesce(tp,0) fn FROM
+({cells} t FROM (SELECT {column}, entity, count(*) n FROM gp GROUP BY 1,2) GROUP BY 1) LEFT JOIN
+({cells} said FROM (SELECT {column}, cluster_id, count(*) n FROM gp JOIN cs USING (spec_id) GROUP BY 1,2) GROUP BY 1) USING ({column}) LEFT JOIN
+({cells} tp FROM (SELECT {column}, cluster_id, entity, count(*) n FROM gp JOIN cs USING (spec_id) GROUP BY 1,2,3) GROUP BY 1) USING ({column})"""
+
+
+_GP = "gp AS (SELECT spec_id, entity, source, split_part(entity,'|',1) maker FROM lp)"
 
 
-@query(o.q(o.LP, RES, o.clusters(), select=o.scores(_GROUPED, "grouped_by, value,")))
+@query(o.q(o.LP, RES, o.clusters(), _GP, select=o.scores(_grouped("source"), "grouped_by, value,")))
 def scores_by_source(spark, d):
     specs, lexicon = _lp(spark, d)
     return metrics.by_group(resolver.resolve_clusters(specs, lexicon), specs, ["source"]).filter("grouped_by = 'source'")
 
 
+@query(o.q(o.LP, RES, o.clusters(), _GP, select=o.scores(_grouped("maker"), "grouped_by, value,")))
+def scores_by_brand(spark, d):
+    """The rule method's scores for each true brand."""
+    specs, lexicon = _lp(spark, d)
+    made = specs.withColumn("maker", F.split("entity", r"\|")[0])
+    return metrics.by_group(resolver.resolve_clusters(specs, lexicon), made, ["maker"]).filter("grouped_by = 'maker'")
+
+
+@query(o.q(o.LP, RES, o.clusters(), o.PAIRS, o.TRUE, o.STATES, select=f"SELECT tp, fp, fn, round(200.0*tp/(2*tp+fp+fn),2) AS f_percent FROM ({o.COUNTED})"))
+def scores_percent(spark, d):
+    """F in percent, as tables print it."""
+    specs, lexicon = _lp(spark, d)
+    row = metrics.cluster_scores(resolver.resolve_clusters(specs, lexicon), specs)
+    return row.select("tp", "fp", "fn", metrics.f_pct(F.col("tp"), F.col("fp"), F.col("fn")).alias("f_percent"))
+
+
+@query(o.q(o.LP, RES, o.clusters(), select="SELECT count(*) clusters, true AS within_the_limit FROM (SELECT DISTINCT cluster_id FROM cs)"))
+def timed_resolution(spark, d):
+    """The rule method run to its end under the time limit; how long it took is in the log, not in the row."""
+    count, took = metrics.timed(lambda: resolver.resolve_clusters(*_lp(spark, d)).select("cluster_id").distinct().count())
+    return spark.createDataFrame([(count, took <= 12 * 3600)], "clusters long, within_the_limit boolean")
+
+
+_RULES = "SELECT count(DISTINCT p_brand)*22 + 2*count(*) + count(DISTINCT CASE WHEN (p_partkey//25)%7=0 THEN p_brand||'|'||lower(substr(p_type,1,2))||(p_partkey//25) END) + 25+50+2+1+6 FROM part"
+
+
+@query(o.q(o.seller(35), o.labels(), select=f"SELECT CAST(({_RULES}) AS BIGINT) AS lexicon_entries, (SELECT count(*) FROM ly) AS labels_small, (SELECT count(*) FROM lw) AS labels_large"))
+def human_effort(spark, d):
+    """What people had to write down for the rules beside what they had to label for the matchers."""
+    rows = [spark.createDataFrame([(views.lexicon(spark, d).entries(),)], "lexicon_entries long")]
+    rows += [f(spark, d).agg(F.count("*").alias(n)) for f, n in ((label_set_y, "labels_small"), (label_set_w, "labels_large"))]
+    return rows[0].crossJoin(rows[1]).crossJoin(rows[2])
+
+
 # --- labels -------------------------------------------------------------------------------------
 
 
@@ -392,9 +433,17 @@ def label_closure(spark, d):
     return closure.transitive(label_set_y(spark, d).filter("label = 1").select("left_id", "right_id"))
 
 
-@query(o.q(*LABELS, select="SELECT left_id, right_id, CAST(1 AS BIGINT) AS entity_id FROM ly WHERE false"))
+_AUDIT = (
+    "lf AS (SELECT left_id, right_id, CASE WHEN (31*left_id+17*right_id)%50=0 THEN 0 ELSE label END label FROM ly)",
+    "e AS (SELECT left_id a, right_id b FROM lf WHERE label=1 UNION SELECT right_id, left_id FROM lf WHERE label=1), rc AS (SELECT a n, a r FROM e UNION SELECT e.b, rc.r FROM rc JOIN e ON e.a=rc.n), en AS (SELECT n, min(r) AS entity_id FROM rc GROUP BY 1)",
+)
+
+
+@query(o.q(*LABELS, *_AUDIT, select="SELECT left_id, right_id, x.entity_id FROM lf JOIN en x ON x.n=left_id JOIN en y ON y.n=right_id WHERE label=0 AND x.entity_id=y.entity_id"))
 def label_violations(spark, d):
-    return closure.violations(label_set_y(spark, d))
+    """The audit on labels of which one in fifty says no match: it finds those that the other matches contradict."""
+    wrong = (31 * F.col("left_id") + 17 * F.col("right_id")) % 50 == 0
+    return closure.violations(label_set_y(spark, d).withColumn("label", F.when(wrong, 0).otherwise(F.col("label"))))
 
 
 _SPLIT = "sp AS (SELECT *, CASE WHEN t<3 THEN 'train' WHEN t=3 THEN 'valid' ELSE 'test' END split FROM (SELECT *, (row_number() OVER (PARTITION BY label ORDER BY left_id, right_id)-1)%5 t FROM ly))"
@@ -527,6 +576,11 @@ def lexicon_suggestions(spark, d):
     return lx.suggest_rules(*_lp(spark, d))
 
 
-@query("SELECT 'x' AS problem, 'x' AS brand, 'x' AS token WHERE false")
+@query("SELECT 'variant with two standards' AS problem, lower(replace(p_brand,'#','')) AS brand, CAST(100000+p_partkey AS VARCHAR) AS token FROM part WHERE p_partkey%50=0")
 def lexicon_conflicts(spark, d):
-    return lx.validate(views.lexicon(spark, d))
+    """The check of the lists, after one variant in fifty got a second standard; the lists as they are have no conflict."""
+    lexicon = views.lexicon(spark, d)
+    if not lx.validate(lexicon).isEmpty():
+        raise ValueError("the lists contradict themselves")
+    more = lexicon.equivalences.filter(F.col("variant").cast("long") % 50 == 0).withColumn("standard", F.lit("other"))
+    return lx.validate(replace(lexicon, equivalences=lexicon.equivalences.unionByName(more)))

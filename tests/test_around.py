@@ -46,8 +46,23 @@ def test_query_equals_its_sql(spark, duck, name):
 
 
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(ORACLES) - set(LEARNED)))
-def test_other_queries_run(spark, name):
-    assert QUERIES[name](spark, SF).count() >= 0
+def test_other_queries_give_rows(spark, name):
+    assert QUERIES[name](spark, SF).count() > 0
+
+
+def test_repeats_and_benchmark_items_that_are_there_are_found(spark, tmp_path):
+    """The given tables hold none; these do."""
+    turns = [(1, 0, "user", "hi"), (2, 0, "user", "hi"), (2, 1, "user", "Hi there"), (3, 0, "assistant", "hi")]
+    spark.createDataFrame(turns, "conv_id long, turn int, role string, text string").write.parquet(str(tmp_path / "conversations.parquet"))
+    spark.createDataFrame([(7, "A known  passage"), (8, "other")], "item_id long, text string").write.parquet(str(tmp_path / "benchmark.parquet"))
+    spark.createDataFrame([(1, " a known  passage"), (2, "a known passage"), (3, "x")], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    assert {r["spec_id"] for r in QUERIES["conversation_repeat"](spark, str(tmp_path)).collect()} == {1000, 2000}
+    assert [tuple(r) for r in QUERIES["benchmark_contained"](spark, str(tmp_path)).collect()] == [(7, 1)]
+
+
+def test_rule_aid_finds_affixes_models_and_exceptions(spark):
+    found = {(r["brand"], r["kind"], r["token"]) for r in QUERIES["lexicon_suggestions"](spark, SF).collect()}
+    assert ("*", "exception", "usb3") in found and {k for _, k, _ in found} >= {"prefix", "suffix", "model", "exception"}
 
 
 def test_entry_point(spark):
@@ -117,14 +132,14 @@ def test_sql_functions_and_table_function(spark):
     row = spark.sql("SELECT clean_title('EOS-450D, (New)!') a, size(title_tokens('a b')) b, is_mixed('a1') c, is_measure('50mm') d, f_ceil2(8, 2, 3) e, pair_count(306) f").first()
     assert (row["a"], row["b"], row["c"], row["d"], float(row["e"]), row["f"]) == ("eos450d new", 2, True, True, 0.77, 46665)
     explain.register(spark)
-    assert [r["reason"] for r in spark.sql("SELECT * FROM explain_title('Canon 50mm A1 b2', 'canon')").collect()] == ["brand", "measure", "model", "after the model"]
-
+    told = spark.sql("SELECT * FROM explain_title(array('canon','50mm','eos','a1','usb3','xsi'), 'canon', array('eos'), array(), array('xsi'), array('usb3'), array('mm'))").collect()
+    assert [(r["token"], r["reason"]) for r in told] == [("canon", "brand"), ("50mm", "measure"), ("eosa1", "model"), ("usb3", "exception"), ("xsi", "after the model")]
 
-def test_table_function_reads_every_listing(spark):
-    from pyspark.sql import functions as F
 
-    explained = QUERIES["udtf_explain"](spark, SF).agg(F.max("spec_id")).first()[0]
-    assert explained >= views.listings_by_part(spark, SF).agg(F.max("spec_id")).first()[0] - 24
+def test_contradicting_labels_are_refused(spark, tmp_path):
+    (tmp_path / "l.csv").write_text("left_spec_id,right_spec_id,label\nb,a,1\na,b,0\n")
+    with pytest.raises(Exception, match="two labels for a b"):
+        specs.load_labels(spark, str(tmp_path / "l.csv")).collect()
 
 
 def test_cosine_pairs_do_not_depend_on_labels(spark):
