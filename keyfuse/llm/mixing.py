@@ -60,7 +60,7 @@ def tempered(cells: DataFrame, key: str, exponent: float) -> DataFrame:
     return raw.crossJoin(raw.agg(F.sum("raw").alias("all"))).select(key, F.when(F.col("all") > 0, F.col("raw") / F.col("all")).otherwise(F.lit(0.0)).alias("target"))
 
 
-def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-5, max_rounds: int = 50) -> DataFrame:
+def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-4, max_rounds: int = 50) -> DataFrame:
     """Cells ``(*keys, tokens)`` -> the same with ``weight``: shares that sum to one and meet every marginal in ``targets``; and ``gap``.
 
     A target for a category without tokens cannot be met and is left out; the
