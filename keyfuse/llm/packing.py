@@ -31,6 +31,24 @@ from pyspark.sql import functions as F
 from keyfuse.plans.workspace import materialize
 
 
+class _Known(dict):
+    """Ids of words, made as they are asked for. Two generations of at most ``limit``: when the young one is full it becomes the old one, from which words that come again are taken over."""
+
+    def __init__(self, make, limit: int):
+        super().__init__()
+        self.make, self.limit, self.old = make, limit, {}
+
+    def __missing__(self, word: str) -> bytes:
+        ids = self.old.get(word)
+        if ids is None:
+            ids = self.make(word)
+        if len(self) >= self.limit:
+            self.old = dict(self)
+            self.clear()
+        self[word] = ids
+        return ids
+
+
 class WordEncoder:
     """Ids of texts as little-endian 32-bit bytes, for tokenizers whose pieces never cross white space.
 
@@ -39,8 +57,8 @@ class WordEncoder:
     straight to its merge model, so "word", "word," and "Word." share the work;
     a word that normalisation could change in other ways than by case (not
     composed, not printable, with a special token or a capital sigma, whose
-    lower case depends on its place) goes through the whole tokenizer. Either
-    cache is emptied when it holds ``limit`` entries.
+    lower case depends on its place) goes through the whole tokenizer. Caches
+    hold at most twice ``limit`` words or pieces.
     """
 
     def __init__(self, path: str, limit: int = 400_000):
@@ -60,42 +78,31 @@ class WordEncoder:
         shown = [b for b in range(256) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174]
         hidden = [b for b in range(256) if b not in set(shown)]
         self.byte_chars = {**{b: chr(b) for b in shown}, **{b: chr(256 + k) for k, b in enumerate(hidden)}}  # how byte-level models spell bytes
-        self.known: dict[str, bytes] = {"": b""}
-        self.known_pieces: dict[str, bytes] = {}
+        self.known, self.known_pieces = _Known(self._word, limit), _Known(self._piece, limit)
 
     def _direct(self, word: str) -> bytes:
         return np.asarray(self.tokenizer.encode(word, add_special_tokens=False).ids, "<u4").tobytes()
 
     def _piece(self, piece: str) -> bytes:
         spelt = piece if piece.isascii() else piece.encode().decode("latin-1").translate(self.byte_chars)
-        made = self.known_pieces[piece] = np.asarray([t.id for t in self.tokenizer.model.tokenize(spelt)], "<u4").tobytes()
-        return made
-
-    def _learn(self, words: set[str]) -> None:
-        if len(self.known_pieces) > self.limit:
-            self.known_pieces = {}
-        pieces, piece, known = self.known_pieces, self._piece, self.known
-        for word in words:
-            low = word.lower()
-            if low.isalpha() and low.isascii():
-                known[word] = pieces.get(low) or piece(low)
-            elif low[:-1].isalpha() and low.isascii() and low.isprintable() and low[-1] in ".,":
-                known[word] = (pieces.get(low[:-1]) or piece(low[:-1])) + (pieces.get(low[-1]) or piece(low[-1]))
-            elif not word.isprintable() or "\u03a3" in word or any(m in word for m in self.marks) or not is_normalized("NFC", word) or not is_normalized("NFC", low):
-                known[word] = self._direct(word)
-            else:
-                known[word] = b"".join([pieces.get(p) or piece(p) for p in self.pieces(low)])
+        return np.asarray([t.id for t in self.tokenizer.model.tokenize(spelt)], "<u4").tobytes()
+
+    def _word(self, word: str) -> bytes:
+        low, pieces = word.lower(), self.known_pieces
+        if low.isalpha() and low.isascii():
+            return pieces[low]
+        if low[:-1].isalpha() and low.isascii() and low.isprintable() and low[-1] in ".,":
+            return pieces[low[:-1]] + pieces[low[-1]]
+        if not word:
+            return b""
+        if not word.isprintable() or "\u03a3" in word or any(m in word for m in self.marks) or not is_normalized("NFC", word) or not is_normalized("NFC", low):
+            return self._direct(word)
+        return b"".join([pieces[p] for p in self.pieces(low)])
 
     def encode(self, texts: list[str | None]) -> Iterator[bytes]:
-        for at in range(0, len(texts), 256):
-            split = [(t or "").replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ") for t in texts[at : at + 256]]
-            if len(self.known) > self.limit:
-                self.known = {"": b""}
-            new = set().union(*split).difference(self.known)
-            if new:
-                self._learn(new)
-            for words in split:
-                yield b"".join(map(self.known.__getitem__, words))
+        known = self.known.__getitem__
+        for text in texts:
+            yield b"".join(map(known, (text or "").replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")))
 
 
 _encoders: dict[str, WordEncoder] = {}
