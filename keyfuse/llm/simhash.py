@@ -375,7 +375,29 @@ def _common_shingles(narrow: DataFrame, shingle: int) -> np.ndarray:
     return np.sort(often.toArrow()["s"].to_numpy())
 
 
-def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, shingle: int, at_least: float) -> DataFrame:
+def _outlines(narrow: DataFrame, shingle: int, at_least: float) -> DataFrame:
+    """``(id, n, prefix, bits)`` of every document: its number of shingles, those of them that a similar text must share one of, and parities that tell unlike sets apart."""
+    common = narrow.sparkSession.sparkContext.broadcast(_common_shingles(narrow, shingle))
+    return materialize(narrow.mapInArrow(_prefixes(shingle, at_least, common), "id long, n int, prefix array<long>, bits array<long>"), "prefixes")
+
+
+def _verified(pairs: DataFrame, narrow: DataFrame, outlines: DataFrame, shingle: int, at_least: float, label: str) -> DataFrame:
+    """Those of the pairs ``(left_id, right_id)`` whose shingle sets have Jaccard similarity ``at_least``. Parities refuse most of the others before texts are read."""
+    marks = [outlines.select(F.col("id").alias(f"{side}_id"), F.col("n").alias(f"{side}_n"), F.col("bits").alias(f"{side}_bits")) for side in ("left", "right")]
+    differ = F.expr("aggregate(zip_with(left_bits, right_bits, (x, y) -> bit_count(x ^ y)), 0, (s, x) -> s + x)")
+    may = differ <= F.lit((1 - at_least) / (1 + at_least)) * (F.col("left_n") + F.col("right_n")) + F.lit(1e-9)
+    pairs = pairs.distinct().join(marks[0], "left_id").join(marks[1], "right_id").filter(may).select("left_id", "right_id")
+    pairs = materialize(pairs.distinct(), label)
+    ends = pairs.select(F.explode(F.array("left_id", "right_id")).alias("id")).distinct()
+    text = narrow.join(ends, "id", "left_semi").select(F.lit(0).cast("long").alias("component"), "id", "text").dropDuplicates(["id"])
+    sets = materialize(text.mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>").select("id", "shingles"), f"{label}-sets")
+    both = pairs.join(sets.select(F.col("id").alias("left_id"), F.col("shingles").alias("x")), "left_id").join(sets.select(F.col("id").alias("right_id"), F.col("shingles").alias("y")), "right_id")
+    both = both.withColumn("both", F.size(F.array_intersect("x", "y")))
+    near = F.col("both") >= F.lit(at_least) * (F.size("x") + F.size("y") - F.col("both")) - F.lit(1e-9)
+    return materialize(both.filter(near).select("left_id", "right_id"), f"{label}-similar")
+
+
+def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, outlines: DataFrame, shingle: int, at_least: float) -> DataFrame:
     """Links among ``nodes`` that, with the ``known`` ones, span every group of Jaccard similarity ``at_least``.
 
     Two sets that similar share a shingle among the first n - ceil(at_least n) + 1
@@ -384,9 +406,7 @@ def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, shingle
     linked already need no further link: each shared shingle first links its
     documents to one of them, and only those of groups still apart are paired.
     """
-    common = narrow.sparkSession.sparkContext.broadcast(_common_shingles(narrow, shingle))
-    first = materialize(narrow.mapInArrow(_prefixes(shingle, at_least, common), "id long, n int, prefix array<long>, bits array<long>"), "prefixes")
-    own = first.join(nodes, first["id"] == nodes["node"], "left_semi").select("id", "n", F.posexplode("prefix").alias("at", "s"))
+    own = outlines.join(nodes, outlines["id"] == nodes["node"], "left_semi").select("id", "n", F.posexplode("prefix").alias("at", "s"))
     own = own.select("s", "id", "n", (F.col("n") - F.col("at")).alias("rest"))
     shared = own.groupBy("s").agg(F.min("id").alias("a"), F.max("id").alias("b")).filter("a <> b").select("s")
     postings = materialize(own.join(materialize(shared, "shared-shingles"), "s"), "postings")
@@ -403,42 +423,28 @@ def _prefix_links(narrow: DataFrame, nodes: DataFrame, known: DataFrame, shingle
         need = F.ceil(F.lit(at_least / (1 + at_least)) * (F.col(n) + F.col(m)) - F.lit(1e-9))
         return F.least(rest, other) >= need
 
-    def verified(pairs, label):
-        marks = [first.select(F.col("id").alias(f"{side}_id"), F.col("n").alias(f"{side}_n"), F.col("bits").alias(f"{side}_bits")) for side in ("left", "right")]
-        differ = F.expr("aggregate(zip_with(left_bits, right_bits, (x, y) -> bit_count(x ^ y)), 0, (s, x) -> s + x)")
-        may = differ <= F.lit((1 - at_least) / (1 + at_least)) * (F.col("left_n") + F.col("right_n")) + F.lit(1e-9)
-        pairs = pairs.distinct().join(marks[0], "left_id").join(marks[1], "right_id").filter(may).select("left_id", "right_id")
-        pairs = materialize(pairs.distinct(), label)
-        ends = pairs.select(F.explode(F.array("left_id", "right_id")).alias("id")).distinct()
-        text = narrow.join(ends, "id", "left_semi").select(F.lit(0).cast("long").alias("component"), "id", "text").dropDuplicates(["id"])
-        sets = materialize(text.mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>").select("id", "shingles"), f"{label}-sets")
-        both = pairs.join(sets.select(F.col("id").alias("left_id"), F.col("shingles").alias("x")), "left_id").join(sets.select(F.col("id").alias("right_id"), F.col("shingles").alias("y")), "right_id")
-        both = both.withColumn("both", F.size(F.array_intersect("x", "y")))
-        near = F.col("both") >= F.lit(at_least) * (F.size("x") + F.size("y") - F.col("both")) - F.lit(1e-9)
-        return materialize(both.filter(near).select("left_id", "right_id"), f"{label}-similar")
-
     placed, heads = apart(known)
     to_head = placed.join(heads, "s").filter(F.col("g") != F.col("hg")).filter(fits("n", "hn", "rest", "hrest")).select(F.col("hid").alias("left_id"), F.col("id").alias("right_id"))
-    found = verified(to_head, "to-head")
+    found = _verified(to_head, narrow, outlines, shingle, at_least, "to-head")
     placed, heads = apart(known.unionByName(found))
     open_ = materialize(placed.join(heads.select("s"), "s"), "open-postings")
     other = open_.select("s", *(F.col(c).alias(f"o{c}") for c in ("id", "n", "rest", "g")))
     pairs = open_.join(other, "s").filter("id < oid and g <> og").filter(fits("n", "on", "rest", "orest")).select(F.col("id").alias("left_id"), F.col("oid").alias("right_id"))
-    return found.unionByName(verified(pairs, "pairs-apart"))
+    return found.unionByName(_verified(pairs, narrow, outlines, shingle, at_least, "pairs-apart"))
 
 
 def similar_groups(
-    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, at_least: float = 0.8, families: int = 6, max_bits: int = 4, chunk: int = 512,
+    docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 5, at_least: float = 0.8, families: int = 6, max_bits: int = 4, chunk: int = 256,
 ) -> DataFrame:
     """``(id, group)`` of the documents that have a near copy; group is the least id.
 
     Copies word for word are one class. Class representatives whose word-set
     fingerprints lie within ``max_bits`` in any of ``families`` hash families
-    form candidate groups; inside these, documents are linked if the Jaccard
-    similarity of their word shingles is ``at_least`` that. A large candidate
-    group is checked in tiles of two chunks. Pairs that no fingerprint proposes
-    are found by shared shingles of their prefixes, so no group is missed.
-    Rows without an id take no part.
+    form candidate groups; a group of at most ``chunk`` documents is checked as
+    a whole, of a larger one the proposed links are: two documents are linked if
+    the Jaccard similarity of their word shingles is ``at_least`` that. Pairs
+    that nothing proposed are found by shared shingles of their prefixes, so no
+    group is missed. Rows without an id take no part; an empty table gives no rows.
     """
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("binary").alias("text")).filter("id is not null")
     sketches = materialize(narrow.mapInArrow(_sketches(families), "id long, digest binary, fps array<long>"), "sketches")
@@ -447,19 +453,18 @@ def similar_groups(
     heads = materialize(each.groupBy("family", "fp").agg(F.min("node").alias("node"), F.count("*").alias("n")), "heads")
     equal = each.join(heads.filter("n > 1").select("family", "fp", F.col("node").alias("head")), ["family", "fp"]).filter("node <> head")
     links = near_links(heads.select("family", "node", "fp"), max_bits).unionByName(equal.select(F.col("node").alias("left_id"), F.col("head").alias("right_id")))
-    found = materialize(connected_components(materialize(links.distinct(), "links")).withColumnRenamed("id", "member"), "candidates")
+    links = materialize(links.distinct(), "links")
+    found = materialize(connected_components(links).withColumnRenamed("id", "member"), "candidates")
 
-    sizes = materialize(found.groupBy("component_id").count().filter(F.col("count") > chunk), "large-candidates")
-    text = narrow.join(found, narrow["id"] == found["member"]).select(F.col("component_id").alias("component"), "id", "text")
+    large = materialize(found.groupBy("component_id").count().filter(F.col("count") > chunk).select("component_id"), "large-candidates")
+    small = found.join(large, "component_id", "left_anti")
+    text = narrow.join(small, narrow["id"] == small["member"]).select(F.col("component_id").alias("component"), "id", "text")
     sets = text.dropDuplicates(["id"]).mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>")
-    pieces = F.ceil(F.coalesce(F.col("count"), F.lit(1)) / F.lit(float(chunk))).cast("int")
-    mine = F.pmod(F.xxhash64("id"), F.col("pieces")).cast("int")
-    tiles = F.transform(F.sequence(F.lit(0), F.col("pieces") - 1), lambda x: F.struct(F.least(x, F.col("mine")).alias("a"), F.greatest(x, F.col("mine")).alias("b")))
-    spread = sets.join(sizes, sets["component"] == sizes["component_id"], "left").withColumn("pieces", pieces).withColumn("mine", mine)
-    spread = spread.select("component", F.explode(tiles).alias("t"), "id", "shingles").select("component", "t.a", "t.b", "id", "shingles")
-    checked = materialize(spread.groupBy("component", "a", "b").applyInArrow(_similar(at_least), "left_id long, right_id long"), "similar")
-    nodes = classes.select("node").distinct()
-    links = checked.unionByName(_prefix_links(narrow, nodes, checked, shingle, at_least))
+    checked = materialize(sets.groupBy("component").applyInArrow(_similar(at_least), "left_id long, right_id long"), "similar")
+    outlines = _outlines(narrow, shingle, at_least)
+    wide = found.join(large, "component_id", "left_semi").select(F.col("member").alias("left_id"))
+    checked = checked.unionByName(_verified(links.join(wide, "left_id", "left_semi"), narrow, outlines, shingle, at_least, "proposed"))
+    links = checked.unionByName(_prefix_links(narrow, classes.select("node").distinct(), checked, outlines, shingle, at_least))
     groups = connected_components(materialize(links, "all-similar"))
     copies = sketches.join(classes.filter("n > 1").select("digest", "node"), "digest").select("id", "node")
     own = materialize(copies.unionByName(groups.select("id", F.col("component_id").alias("node"))).distinct(), "grouped")
