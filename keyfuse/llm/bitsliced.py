@@ -18,6 +18,9 @@ take no part, nor do rows without an id; an empty table gives no rows. A vector
 that is shorter than others counts as zero in the components it lacks. Rows
 that share an id are candidates of their own for other queries; none of them
 is a candidate for the query with that id, and a repeated query row asks once.
+Quantised values and scores are 64-bit: a component beyond 2**63 / scale is taken
+as the nearest 64-bit integer, and a score beyond 63 bits wraps. Only the id and
+the vector are read, so other columns may have any name.
 """
 
 from __future__ import annotations

@@ -13,6 +13,8 @@ Defined results: a null or empty text, and one without a word, has fingerprint
 zero and is linked like any other. Repeated rows are copies of each other. A
 row with a null id gets its fingerprint and takes the component of its equals;
 it never names a component (its component is null if no row with an id links).
+An empty table gives no rows. Only the id and the text are read; :func:`keep_one`
+returns all columns, whatever their names.
 """
 
 from __future__ import annotations

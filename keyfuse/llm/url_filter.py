@@ -13,7 +13,10 @@ execution.
 
 Defined results: a null url, or one without ``://``, has empty host and path,
 fits no rule and takes the reputation of the empty host. Labels with null
-outcomes are not counted; of several labels of a page each counts.
+outcomes are not counted; of several labels of a page each counts, and a page
+that is there twice counts its labels twice. Of two rules of one length the
+one whose text is greater decides. An empty table gives no rows; only the id
+and the url are read, so other columns may have any name.
 """
 
 from __future__ import annotations
@@ -86,7 +89,8 @@ def _shrunk(groups: DataFrame, key: str, label: str, most: float = 1000.0) -> Da
 
 def reputation(pages: DataFrame, outcomes: DataFrame, z: float = 1.645) -> DataFrame:
     """Pages ``(page, host)`` and outcomes ``(page, good)`` -> per host ``host, n, k, mean, bound``."""
-    seen = pages.join(outcomes, "page", "left").groupBy("host").agg(F.count("good").alias("n"), F.coalesce(F.sum("good"), F.lit(0)).alias("k"))
+    counted = pages.join(outcomes, "page").groupBy("host").agg(F.count("good").alias("n"), F.coalesce(F.sum("good"), F.lit(0)).alias("k"))  # labelled pages only
+    seen = pages.select("host").distinct().join(counted, "host", "left").fillna(0, ["n", "k"])
     domain, suffix = domain_parts(F.col("host"))
     hosts = materialize(seen.select("host", domain.alias("domain"), suffix.alias("suffix"), "n", "k"), "hosts")
     domains = materialize(hosts.groupBy("domain").agg(F.first("suffix").alias("suffix"), F.sum("n").alias("n"), F.sum("k").alias("k")), "domains")
