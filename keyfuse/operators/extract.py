@@ -18,9 +18,8 @@ def tokenised(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = Resolver
 
 
 def find_brand(tokens: Column, lexicon: lx.Lexicon) -> Column:
-    """The first token in the brand list."""
-    listed = lx.literal_map({b: b for b in lexicon.brands})
-    return F.get(F.filter(tokens, lambda t: F.try_element_at(listed, t).isNotNull()), F.lit(0))
+    """The first token in the brand list, which is a set in the plan."""
+    return F.get(F.filter(tokens, lambda t: t.isin(lexicon.brands) if lexicon.brands else F.lit(False)), F.lit(0))
 
 
 def with_rules(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = ResolverConfig(), without: tuple[str, ...] = ()) -> DataFrame:
@@ -31,16 +30,14 @@ def with_rules(df: DataFrame, lexicon: lx.Lexicon, cfg: ResolverConfig = Resolve
 
 
 def glue_affixes(tokens: Column, prefixes: Column, suffixes: Column) -> Column:
-    """Tokens i and i+1 become one when i is a prefix or i+1 is a suffix; chains grow, ends stay alone."""
-    start = F.struct(F.array().cast("array<string>").alias("out"), F.lit(None).cast("string").alias("last"))
+    """Tokens i and i+1 become one when i is a prefix or i+1 is a suffix; chains grow, ends stay alone.
 
-    def step(acc, t):
-        closes = acc["last"].isNotNull() & (F.array_contains(prefixes, acc["last"]) | F.array_contains(suffixes, t))
-        n = F.size(acc["out"])
-        grown = F.concat(F.slice(acc["out"], F.lit(1), n - 1), F.array(F.concat(F.get(acc["out"], n - 1), t)))
-        return F.struct(F.when(closes, grown).otherwise(F.concat(acc["out"], F.array(t))).alias("out"), t.alias("last"))
-
-    return F.aggregate(tokens, start, step, lambda acc: acc["out"])
+    Tokens hold no blanks, so it is enough to leave out the blank between two
+    that belong together and to split the line again: linear in the title.
+    """
+    together = lambda t, k: (k > 0) & (F.array_contains(prefixes, F.get(tokens, k - 1)) | F.array_contains(suffixes, t))
+    line = F.array_join(F.transform(tokens, lambda t, k: F.when(F.coalesce(together(t, k), F.lit(False)) | (k == 0), t).otherwise(F.concat(F.lit(" "), t))), "")
+    return F.when(F.size(tokens) > 0, F.split(line, " ")).otherwise(tokens)
 
 
 def find_model(tokens: Column, brand: Column, models: Column, exceptions: Column, units: list[str], listed: Column | None = None) -> Column:

@@ -72,20 +72,35 @@ def apply_aliases(tokens: Column, aliases: dict[str, str]) -> Column:
 
 
 def apply_phrase_aliases(tokens: Column, phrases: dict[tuple[str, str], str]) -> Column:
-    """Two neighbouring tokens with an entry become one; a token is used once, left to right."""
+    """Two neighbouring tokens with an entry become one; a token is used once, left to right.
+
+    Entries are looked up only behind words that begin one, and only titles in
+    which two entries overlap are folded token by token.
+    """
     if not phrases:
         return tokens
-    table = literal_map({f"{a} {b}": c for (a, b), c in phrases.items()})
+    table, firsts = literal_map({f"{a} {b}": c for (a, b), c in phrases.items()}), sorted({a for a, _ in phrases})
     start = F.struct(F.array().cast("array<string>").alias("out"), F.lit(None).cast("string").alias("last"))
 
+    def entry(first, second):
+        return F.when(first.isin(firsts), F.try_element_at(table, F.concat_ws(" ", first, second)))
+
     def step(acc, t):
-        joined = F.try_element_at(table, F.concat_ws(" ", acc["last"], t))
+        joined = entry(acc["last"], t)
         kept = F.slice(acc["out"], F.lit(1), F.size(acc["out"]) - 1)
         fused = F.struct(F.concat(kept, F.array(joined)).alias("out"), F.lit(None).cast("string").alias("last"))
         plain = F.struct(F.concat(acc["out"], F.array(t)).alias("out"), t.alias("last"))
         return F.when(acc["last"].isNotNull() & joined.isNotNull(), fused).otherwise(plain)
 
-    return F.when(tokens.isNotNull(), F.aggregate(tokens, start, step, lambda acc: acc["out"]))
+    def put(found):
+        """Tokens with the entries ``found`` in place of their first words."""
+        overlap = F.exists(F.zip_with(found, F.slice(found, F.lit(2), F.greatest(F.size(found) - 1, F.lit(0))), lambda x, y: x.isNotNull() & y.isNotNull()), lambda x: x)
+        replaced = F.transform(tokens, lambda t, k: F.when(F.get(found, k).isNotNull(), F.get(found, k)).when(F.get(found, k - 1).isNull(), t))
+        straight = F.filter(replaced, lambda x: x.isNotNull())
+        return F.when(overlap, F.aggregate(tokens, start, step, lambda acc: acc["out"])).otherwise(straight)
+
+    at = F.transform(tokens, lambda t, k: entry(t, F.get(tokens, k + 1)))
+    return F.when(F.exists(tokens, lambda t: t.isin(firsts)), F.transform(F.array(at), put)[0]).otherwise(tokens)
 
 
 def rank_tokens(df: DataFrame, top_k: int | None = None, tokens: Column | None = None) -> DataFrame:

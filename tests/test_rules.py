@@ -36,6 +36,28 @@ def test_aliases(spark):
     assert one(spark, lx.apply_phrase_aliases(F.col("t"), {("brand", "1"): "brand1"}), t=["a", "brand", "1", "1", "brand"]) == ["a", "brand1", "1", "brand"]
 
 
+def test_phrases_against_brute_force(spark):
+    """Entries that overlap are used from left to right, each token once; a fused word begins no other."""
+    import random
+
+    rng, phrases = random.Random(3), {("a", "b"): "ab", ("b", "c"): "bc", ("b", "b"): "bb", ("ab", "c"): "no"}
+    lists = [[rng.choice("abcx") for _ in range(rng.randrange(9))] for _ in range(400)]
+
+    def slow(tokens):
+        out, last = [], None
+        for t in tokens:
+            if last is not None and (last, t) in phrases:
+                out[-1], last = phrases[last, t], None
+            else:
+                out.append(t)
+                last = t
+        return out
+
+    rows = spark.createDataFrame([(k, t) for k, t in enumerate([*lists, None])], "k int, t array<string>")
+    got = {r["k"]: r["o"] for r in rows.select("k", lx.apply_phrase_aliases(F.col("t"), phrases).alias("o")).collect()}
+    assert [got[k] for k in range(len(lists))] == [slow(t) for t in lists] and got[len(lists)] is None
+
+
 @pytest.mark.parametrize(("token", "mixed", "measure"), [("a1", True, False), ("abc", False, False), ("123", False, False), ("", False, False), ("50mm", True, True), ("16gb", True, True), ("d50", True, False)])
 def test_token_kinds(spark, token, mixed, measure):
     assert one(spark, text.is_mixed(F.col("t")), t=token) == mixed
