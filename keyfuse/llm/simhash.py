@@ -464,8 +464,9 @@ def similar_groups(
     sets = text.dropDuplicates(["id"]).mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>")
     checked = materialize(sets.groupBy("component").applyInArrow(_similar(at_least), "left_id long, right_id long"), "similar")
     outlines = _outlines(narrow, shingle, at_least)
-    wide = found.join(large, "component_id", "left_semi").select(F.col("member").alias("left_id"))
-    checked = checked.unionByName(_verified(links.join(wide, "left_id", "left_semi"), narrow, outlines, shingle, at_least, "proposed"))
+    if not large.isEmpty():
+        wide = found.join(large, "component_id", "left_semi").select(F.col("member").alias("left_id"))
+        checked = checked.unionByName(_verified(links.join(wide, "left_id", "left_semi"), narrow, outlines, shingle, at_least, "proposed"))
     links = checked.unionByName(_prefix_links(narrow, classes.select("node").distinct(), checked, outlines, shingle, at_least))
     groups = connected_components(materialize(links, "all-similar"))
     copies = sketches.join(classes.filter("n > 1").select("digest", "node"), "digest").select("id", "node")
