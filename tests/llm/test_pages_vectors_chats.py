@@ -223,11 +223,11 @@ def slow_top(ids, values, asked, k):
     return out
 
 
-@pytest.mark.parametrize(("tile", "block"), [(16384, 1024), (70, 9)])
-def test_top_k_against_brute_force(spark, tile, block):
+@pytest.mark.parametrize("tile", [16384, 70])
+def test_top_k_against_brute_force(spark, tile):
     rows = spark.read.parquet("/root/testdata/sf0.001/embeddings.parquet")
     got = collections.defaultdict(list)
-    for r in bitsliced.top_k(rows, rows.filter("vec_id % 20 = 0"), tile_rows=tile, block_rows=block).orderBy("query_id", "rank").collect():
+    for r in bitsliced.top_k(rows, rows.filter("vec_id % 20 = 0"), tile_rows=tile).orderBy("query_id", "rank").collect():
         got[r["query_id"]].append((r["vec_id"], r["score"]))
         assert len(got[r["query_id"]]) == r["rank"]
     found = rows.collect()
@@ -258,12 +258,15 @@ def test_slices_and_sums():
     for _ in range(20):
         values = rng.integers(-70, 70, (rng.integers(1, 200), 5))
         query = rng.integers(-60, 60, 5)
-        tile = bitsliced.Tile(np.arange(len(values)), values)
+        tile = bitsliced.Tile.of(np.arange(len(values)), values)
         total = np.zeros(len(values), np.int64)
         for w, plane in enumerate(tile.scores(query)):
             if plane is not None:
                 total += np.unpackbits(plane.view(np.uint8), bitorder="little")[: len(values)].astype(np.int64) << w
-        assert len(set((total - values @ query).tolist())) == 1  # equal up to a constant of the query
+        assert (total + tile.constant(query) == values @ query).all()
+        best, score = tile.top(query, 3, 7)
+        want = sorted((-s, i) for i, s in enumerate((values @ query).tolist()) if i != 3)[:7]
+        assert sorted(zip((-score).tolist(), best.tolist())) == want
 
 
 # --- chats ----------------------------------------------------------------------------------------
