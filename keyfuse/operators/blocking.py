@@ -15,8 +15,10 @@ def cartesian_size(df: DataFrame) -> DataFrame:
     return df.agg(n.alias("n"), (n * n).alias("ordered"), F.expr("count(*) * (count(*) - 1) div 2").alias("pairs"))
 
 
-def all_pairs(df: DataFrame) -> DataFrame:
-    """Every pair, for brute-force checks of tiny inputs only."""
+def all_pairs(df: DataFrame, most: int = 20_000) -> DataFrame:
+    """Every pair, for brute-force checks of small inputs only; one of more than ``most`` rows is refused."""
+    if df.limit(most + 1).count() > most:
+        raise ValueError(f"all pairs of more than {most} rows")
     ids = df.select("spec_id")
     return ids.withColumnRenamed("spec_id", "left_id").crossJoin(ids.withColumnRenamed("spec_id", "right_id")).filter("left_id < right_id")
 

@@ -6,8 +6,13 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+MOST_SPECS = 20_000  # of a sample that people label; every pair of it is made
+
+
 def all_pairs(sample: DataFrame) -> DataFrame:
-    """Every pair of a small sample ``(spec_id, entity)`` with its label (L-01)."""
+    """Every pair of a sample ``(spec_id, entity)`` with its label (L-01). A sample of more than ``MOST_SPECS`` is refused, not cut."""
+    if sample.limit(MOST_SPECS + 1).count() > MOST_SPECS:
+        raise ValueError(f"all pairs of more than {MOST_SPECS} specs: label a sample, or block")
     left = sample.select(F.col("spec_id").alias("left_id"), F.col("entity").alias("e1"))
     right = sample.select(F.col("spec_id").alias("right_id"), F.col("entity").alias("e2"))
     return left.crossJoin(right).filter("left_id < right_id").select("left_id", "right_id", (F.col("e1") == F.col("e2")).cast("int").alias("label"))
