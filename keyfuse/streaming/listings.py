@@ -54,17 +54,25 @@ def first_per_key(resolved: DataFrame, within: str = "30 days") -> DataFrame:
     return rows.dropDuplicatesWithinWatermark(["identity_key", "source"])
 
 
-def incremental_pairs(resolved: DataFrame, keep: int = 10_000, watermark: str = "1 hour") -> DataFrame:
+def incremental_pairs(resolved: DataFrame, keep: int = 10_000, watermark: str = "1 hour", expire_hours: float | None = None) -> DataFrame:
     """Pairs of each arriving solved listing with those of its key seen before (S-05).
 
     State per key is the list of ids seen, at most ``keep`` of them: a key that
-    outgrows it is an error, never a silent loss.
+    outgrows it is an error, never a silent loss. With ``expire_hours`` a key's
+    list goes once the watermark is so far beyond its last listing; one that
+    comes later meets none of those. Without it nothing is forgotten.
     """
+    timeout = GroupStateTimeout.NoTimeout if expire_hours is None else GroupStateTimeout.EventTimeTimeout
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        seen = list(state.get[0]) if state.exists else []
+        if state.hasTimedOut:
+            state.remove()
+            return
+        seen, last = (list(state.get[0]), state.get[1]) if state.exists else ([], 0)
+        if expire_hours is not None and state.getCurrentWatermarkMs() >= last + int(expire_hours * 3_600_000):
+            seen = []  # due already, though its listing came before its timeout
         for rows in batches:
-            out = []
+            out, last = [], max([last, *(int(t.timestamp() * 1000) for t in rows["ts"])])
             for new in sorted(rows["spec_id"].tolist()):
                 out += [(min(old, new), max(old, new)) for old in seen if old != new]
                 if new not in seen:
@@ -72,10 +80,12 @@ def incremental_pairs(resolved: DataFrame, keep: int = 10_000, watermark: str =
             if len(seen) > keep:
                 raise ValueError(f"{key}: more than {keep} listings; raise `keep` or use batch clusters")
             yield pd.DataFrame(out, columns=["left_id", "right_id"], dtype="int64")
-        state.update((seen,))
+        state.update((seen, last))
+        if expire_hours is not None:
+            state.setTimeoutTimestamp(max(last + int(expire_hours * 3_600_000), state.getCurrentWatermarkMs() + 1))
 
     rows = resolved.filter("is_solved").select("identity_key", "spec_id", "ts").withWatermark("ts", watermark)
-    return rows.groupBy("identity_key").applyInPandasWithState(step, "left_id long, right_id long", "seen array<long>", "append", GroupStateTimeout.NoTimeout)
+    return rows.groupBy("identity_key").applyInPandasWithState(step, "left_id long, right_id long", "seen array<long>, last long", "append", timeout)
 
 
 def match_catalogue(resolved: DataFrame, catalogue: DataFrame) -> DataFrame:

@@ -175,6 +175,18 @@ def test_two_streams_within_an_interval(spark):
     assert live.count() == batch.count() and live.exceptAll(batch).count() == 0
 
 
+def test_state_expires_only_if_asked(spark, tmp_path):
+    """Listings of two keys by day; the first key rests for a fortnight."""
+    days = [((1, "a", 1), (2, "b", 1)), ((3, "a", 2),), ((4, "b", 8),), ((5, "b", 14),), ((6, "a", 16), (7, "b", 16))]
+    for k, rows in enumerate(days):
+        made = spark.createDataFrame(list(rows), "spec_id long, identity_key string, day int")
+        made.select("spec_id", "identity_key", F.expr("timestamp'2024-01-01' + make_dt_interval(day)").alias("ts"), F.lit(True).alias("is_solved")).coalesce(1).write.parquet(str(tmp_path / f"in/{k}"))
+    read = lambda: spark.readStream.schema("spec_id long, identity_key string, ts timestamp, is_solved boolean").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(str(tmp_path / "in"))
+    pairs = lambda **options: {tuple(r) for r in streams.run_to_end(streams.incremental_pairs(read(), **options), "keyfuse_test_expiry").collect()}
+    whole = {(1, 3), (1, 6), (3, 6)} | {(a, b) for a in (2, 4, 5, 7) for b in (2, 4, 5, 7) if a < b}
+    assert pairs() == whole and pairs(expire_hours=24 * 7.5) == whole - {(1, 6), (3, 6)}
+
+
 def test_late_rows_are_dropped(spark, tmp_path):
     rows = lambda *days: spark.createDataFrame([(d, True) for d in days], "day int, is_solved boolean").select(F.expr("timestamp'2024-01-01' + make_dt_interval(day)").alias("ts"), "is_solved")
     for k, days in enumerate(((1, 1), (20,), (22,), (2,), (40,))):  # the fourth file is late; lateness goes by the batch before last
