@@ -9,6 +9,7 @@ from keyfuse.functions import text
 from keyfuse.operators import cluster, extract, lexicon as lx, metrics, normalize, pairs
 from keyfuse.plans import resolver
 from keyfuse.plans.config import ResolverConfig
+from keyfuse.plans.workspace import reads
 from keyfuse.workloads import views
 
 SF = "/root/testdata/sf0.001"
@@ -212,3 +213,12 @@ def test_hot_path_has_no_python_and_one_exchange(spark, resolved):
     assert "BroadcastHashJoin" in plan
     scan = extract.coverage(extract.resolve(specs, lexicon))._jdf.queryExecution().executedPlan().toString()
     assert "p_retailprice" not in scan
+
+
+def test_scores_by_group_read_the_listings_once(spark):
+    specs = spark.createDataFrame([(1, "a", "x", "e"), (2, "a", "x", "e"), (3, "b", "y", "e"), (4, "b", "y", "f"), (5, None, None, None)], "spec_id long, source string, maker string, entity string")
+    clusters = spark.createDataFrame([(1, 1), (2, 1), (3, 3), (4, 3)], "spec_id long, cluster_id long")
+    made = metrics.by_group(clusters, specs, ["source", "maker"])
+    assert {path.rsplit("/", 1)[-1].split("-")[0] for path in reads(made)} == {"cells"}
+    found = {(r["grouped_by"], r["value"]): (r["tp"], r["fp"], r["fn"]) for r in made.collect()}
+    assert found[("all", "all")] == (1, 1, 2) and found[("source", "a")] == found[("maker", "x")] == (1, 0, 0) and found[("source", "b")] == (0, 1, 0)
