@@ -28,10 +28,15 @@ def resolve_pairs(specs: DataFrame, lexicon: Lexicon, cfg: ResolverConfig = Reso
     return pairs.emit(resolve_clusters(specs, lexicon, cfg), cfg.max_cluster_pairs if guard else None, cfg.on_giant)
 
 
-def resolve_simple_pairs(specs: DataFrame, lexicon: Lexicon) -> DataFrame:
-    """Pairs of the simple variant: no lists but the brands, no fallback to titles."""
+def resolve_simple_clusters(specs: DataFrame, lexicon: Lexicon) -> DataFrame:
+    """Clusters of the simple variant: no lists but the brands, no fallback to titles."""
     keys = cluster.keyed(extract.resolve_simple(specs, lexicon).filter("is_solved"))
-    return pairs.emit(cluster.grouped(materialize(keys, "keys")))
+    return cluster.grouped(materialize(keys, "keys"))
+
+
+def resolve_simple_pairs(specs: DataFrame, lexicon: Lexicon) -> DataFrame:
+    """Pairs of the simple variant. A word that many titles of a brand share makes one large cluster there, whose pairs grow with its square."""
+    return pairs.emit(resolve_simple_clusters(specs, lexicon))
 
 
 def ablation(specs: DataFrame, truth: DataFrame, lexicon: Lexicon, stages: tuple[str, ...] = STAGES) -> DataFrame:

@@ -222,3 +222,25 @@ def test_scores_by_group_read_the_listings_once(spark):
     assert {path.rsplit("/", 1)[-1].split("-")[0] for path in reads(made)} == {"cells"}
     found = {(r["grouped_by"], r["value"]): (r["tp"], r["fp"], r["fn"]) for r in made.collect()}
     assert found[("all", "all")] == (1, 1, 2) and found[("source", "a")] == found[("maker", "x")] == (1, 0, 0) and found[("source", "b")] == (0, 1, 0)
+
+
+def test_set_operations_of_pairs_make_no_pairs_of_the_other_side(spark):
+    a = spark.createDataFrame([(1, 1), (2, 1), (3, 1), (4, 4), (5, 4), (9, 9), (10, 9)], "spec_id long, cluster_id long")
+    b = spark.createDataFrame([(1, 1), (2, 1), (3, 3), (4, 3), (5, 3), (7, 7), (8, 7)], "spec_id long, cluster_id long")
+    one, other = ({tuple(r) for r in pairs.emit(x).collect()} for x in (a, b))
+    both = pairs.memberships(a, b)
+    listed = lambda df: sorted(tuple(r) for r in df.collect())
+    assert listed(pairs.shared(both)) == sorted(one & other) and listed(pairs.only(both)) == sorted(one - other) and listed(pairs.only(both, "b", "a")) == sorted(other - one)
+    assert listed(pairs.either(both)) == sorted(one | other)
+    assert tuple(pairs.operation_counts(both).first()) == (len(one) + len(other), len(one & other), len(one - other))
+    giant = spark.range(200_000).select(F.col("id").alias("spec_id"), F.lit(0).cast("long").alias("cluster_id"))  # 20 thousand million pairs
+    both = pairs.memberships(giant.filter("spec_id < 4"), giant)
+    assert tuple(pairs.operation_counts(both).first()) == (6 + 200_000 * 199_999 // 2, 6, 0)
+    assert pairs.shared(both).count() == 6 and pairs.only(both).count() == 0
+
+
+def test_simple_scores_make_no_pairs(spark):
+    specs = spark.range(200_000).select(F.col("id").alias("spec_id"), F.lit("s").alias("source"), F.lit("Brand#7 usb3 zz").alias("title"), (F.col("id") % 2).cast("string").alias("entity"))
+    row = metrics.cluster_scores(resolver.resolve_simple_clusters(specs, views.lexicon(spark, SF)), specs).first()
+    every, true = 200_000 * 199_999 // 2, 2 * (100_000 * 99_999 // 2)
+    assert (row["tp"], row["fp"], row["fn"]) == (true, every - true, 0)
