@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from keyfuse.functions import explain, text
 from keyfuse.operators import joins
+from keyfuse.plans.config import ResolverConfig
 from keyfuse.sources import folder_reader, sinks, specs
 from keyfuse.streaming import listings as streams
 from keyfuse.workloads import views
@@ -202,3 +203,22 @@ def test_batches_are_repeatable(spark, tmp_path):
     query = rows.writeStream.foreachBatch(sinks.write_batch(str(tmp_path / "out"))).option("checkpointLocation", str(tmp_path / "state")).trigger(availableNow=True).start()
     query.awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).count() == streams.resolved_events(streams.read_events(spark, SF, False), parts, lexicon).count()
+
+
+def test_batches_of_a_stream_meet_long_lists_in_joins(spark):
+    parts, lexicon, cfg = views.table(spark, SF, "part"), views.lexicon(spark, SF), ResolverConfig(inline_limit=0)
+    live = streams.resolved_batches(streams.event_listings(streams.read_events(spark, SF, True), parts), lexicon, cfg)
+    assert live.isStreaming
+    columns = ["spec_id", "ts", "source", "identity_key", "is_solved"]
+    found = streams.run_to_end(live.select(columns), "keyfuse_test_batches")
+    batch = streams.resolved_events(streams.read_events(spark, SF, False), parts, lexicon).select(columns)
+    assert found.count() == batch.count() and found.exceptAll(batch).count() == 0
+    none = streams.resolved_batches(streams.event_listings(streams.read_events(spark, SF, True), parts.filter("false")), lexicon, cfg)
+    assert streams.run_to_end(none, "keyfuse_test_no_batches").count() == 0
+
+
+def test_stream_pairs_of_a_large_key(spark, tmp_path):
+    n = 12_000
+    spark.range(n).select(F.col("id").alias("spec_id"), F.when(F.col("id") < n - 2, "k").otherwise("j").alias("identity_key"), F.lit(True).alias("is_solved")).write.parquet(str(tmp_path / "rows"))
+    rows = spark.readStream.schema("spec_id long, identity_key string, is_solved boolean").parquet(str(tmp_path / "rows"))
+    assert streams.pairs_by_key(rows).count() == (n - 2) * (n - 3) // 2 + 1
