@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from keyfuse.functions import text
-from keyfuse.operators import cluster, extract, lexicon as lx, metrics, normalize, pairs
+from keyfuse.operators import blocking, cluster, extract, lexicon as lx, metrics, normalize, pairs
 from keyfuse.plans import resolver
 from keyfuse.plans.config import ResolverConfig
 from keyfuse.plans.workspace import reads
@@ -244,3 +244,12 @@ def test_simple_scores_make_no_pairs(spark):
     row = metrics.cluster_scores(resolver.resolve_simple_clusters(specs, views.lexicon(spark, SF)), specs).first()
     every, true = 200_000 * 199_999 // 2, 2 * (100_000 * 99_999 // 2)
     assert (row["tp"], row["fp"], row["fn"]) == (true, every - true, 0)
+
+
+def test_candidates_are_counted_without_pairs(spark):
+    titles = ["a b c d", "a b", "b c", "x", "x y", "", None, "a a b", "d c b a", "q r s t u", "u"]
+    specs = spark.createDataFrame(list(enumerate(titles)), "spec_id long, title string")
+    for n in (1, 2, 4, 6):
+        assert blocking.candidate_count(specs, n=n).first()[0] == blocking.candidates(specs, n=n).count()
+    many = spark.range(300_000).select(F.col("id").alias("spec_id"), F.lit("same four words here").alias("title"))
+    assert blocking.candidate_count(many).first()[0] == 300_000 * 299_999 // 2
