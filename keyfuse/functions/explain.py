@@ -54,11 +54,14 @@ def register(spark) -> None:
 
 
 def explained(specs: DataFrame, lexicon: Lexicon, view: str = "keyfuse_titles") -> DataFrame:
-    """``spec_id, position, token, reason`` of every token of every title."""
+    """``spec_id, position, token, reason`` of every token of every title. Of a brand's model list a row carries only what its own tokens are."""
     spark = specs.sparkSession
     register(spark)
     rows = extract.tokenised(specs, lexicon)
-    rows = extract.with_rules(rows.withColumn("brand", extract.find_brand(F.col("tokens"), lexicon)), lexicon)
+    rows = extract.with_rules(rows.withColumn("brand", extract.find_brand(F.col("tokens"), lexicon)), lexicon, without=("models", "edition_models"))
+    own = extract.glue_affixes(F.col("tokens"), *[F.coalesce(c, F.array().cast("array<string>")) for c in ("prefixes", "suffixes")])
+    listed = rows.select("spec_id", "brand", F.explode(own).alias("token")).join(lexicon.listed("models", "token"), ["brand", "token"], "left_semi")
+    rows = rows.join(listed.groupBy("spec_id", "brand").agg(F.collect_set("token").alias("models")), ["spec_id", "brand"], "left")
     units = F.array(*[F.lit(u) for u in lexicon.units])
     rows.select("spec_id", "tokens", "brand", "prefixes", "suffixes", "models", "exceptions", units.alias("units")).createOrReplaceTempView(view)
     return spark.sql(f"SELECT spec_id, e.* FROM {view}, LATERAL explain_title(tokens, brand, prefixes, suffixes, models, exceptions, units) e")

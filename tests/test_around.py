@@ -222,3 +222,10 @@ def test_stream_pairs_of_a_large_key(spark, tmp_path):
     spark.range(n).select(F.col("id").alias("spec_id"), F.when(F.col("id") < n - 2, "k").otherwise("j").alias("identity_key"), F.lit(True).alias("is_solved")).write.parquet(str(tmp_path / "rows"))
     rows = spark.readStream.schema("spec_id long, identity_key string, is_solved boolean").parquet(str(tmp_path / "rows"))
     assert streams.pairs_by_key(rows).count() == (n - 2) * (n - 3) // 2 + 1
+
+
+def test_explained_rows_carry_no_whole_model_list(spark):
+    specs, lexicon = views.listings_by_part(spark, SF), views.lexicon(spark, SF)
+    explain.explained(specs, lexicon, "keyfuse_test_titles")
+    rows = spark.table("keyfuse_test_titles").withColumn("n", F.coalesce(F.size("models"), F.lit(0)))
+    assert rows.filter("n > size(tokens)").count() == 0 and rows.filter("n > 0").count() > 0 and rows.count() == specs.count()
