@@ -41,8 +41,8 @@ from keyfuse.llm.columns import fresh
 from keyfuse.plans.workspace import materialize
 
 _ENDS = regex.compile(r"\n|[.!?…]+[\"')\]»”]*(?=\s|$)")
-_CAPITALISED = regex.compile(r"\S(?:\S|\s++(?!\p{Lu}))*")
-_CLAUSE = regex.compile(r"[^\s,;:](?:[^\s,;:]|\s++(?!\p{Lu}))*+[,;:]?")
+_CAPITALISED = regex.compile(r"\S++(?:\s++(?!\p{Lu})\S*+)*+")  # whole words at a step, not characters
+_CLAUSE = regex.compile(r"[^\s,;:]++(?:\s++(?!\p{Lu})[^\s,;:]*+)*+[,;:]?")
 _WORD = re.compile(r"\S+")  # white space as str.split sees it
 LONG = 24  # a sentence of more words is cut at commas as well
 WINDOW, SPREAD = 25, 16  # words in a window; of so many windows in a row the one with the least hash is taken

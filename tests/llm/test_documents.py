@@ -563,3 +563,20 @@ def test_pipeline_stage_by_stage(spark, docs):
             assert {r["doc_id"] for r in at.collect()} == {r["doc_id"] for r in before.collect()}
     final = pipeline.run(spark, SF)
     assert final.select("doc_id", "start", "ids_crc32").exceptAll(at.select("doc_id", "start", "ids_crc32")).count() == 0
+
+
+def test_parts_of_sentences_by_whole_words():
+    """The patterns of parts and clauses go word by word; they find what going character by character finds."""
+    import random
+
+    import regex
+
+    from keyfuse.llm import substring_dedup as sd
+
+    slow = {sd._CAPITALISED: r"\S(?:\S|\s++(?!\p{Lu}))*", sd._CLAUSE: r"[^\s,;:](?:[^\s,;:]|\s++(?!\p{Lu}))*+[,;:]?"}
+    rnd = random.Random(7)
+    for fast, plain in slow.items():
+        assert "|" not in fast.pattern
+        for _ in range(3000):
+            text = "".join(rnd.choice("abÉZ ,;:.\t\n\x1c ") for _ in range(rnd.randrange(40)))
+            assert [m.span() for m in fast.finditer(text)] == [m.span() for m in regex.finditer(plain, text)]
