@@ -74,7 +74,7 @@ def mixed(docs: DataFrame) -> DataFrame:
 
 @_stage
 def packed(docs: DataFrame) -> DataFrame:
-    return packing.pack(docs, tokenizer("word_bpe_49k.json"))
+    return packing.pack(docs, tokenizer("word_bpe_49k.json"), keep_words=False)
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

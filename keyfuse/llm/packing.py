@@ -28,6 +28,7 @@ import regex
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from keyfuse.llm.worker_memory import lean
 from keyfuse.plans.workspace import materialize
 
 
@@ -99,6 +100,12 @@ class WordEncoder:
             return self._direct(word)
         return b"".join([pieces[p] for p in self.pieces(low)])
 
+    def forget(self) -> None:
+        """Empty the caches; words are encoded anew when they come again."""
+        for held in (self.known, self.known_pieces):
+            held.clear()
+            held.old = {}
+
     def encode(self, texts: list[str | None]) -> Iterator[bytes]:
         known = self.known.__getitem__
         for text in texts:
@@ -115,8 +122,8 @@ def encoder(path: str) -> WordEncoder:
     return _encoders[path]
 
 
-def cut_pieces(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
-    """Each document's pieces: full windows first, then what is left."""
+def cut_pieces(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, keep_words: bool = True) -> DataFrame:
+    """Each document's pieces: full windows first, then what is left. Without ``keep_words`` a task that ends leaves no word cache behind in its worker, and the next one makes it anew."""
     tail = np.asarray([end_id], "<u4").tobytes()
     fields = [("id", pa.int64()), ("start", pa.int64()), ("length", pa.int32()), ("ids_crc32", pa.int64()), ("doc_tokens", pa.int64()), ("spread", pa.int32())]
     fields += [("ids", pa.binary())] * with_ids
@@ -137,7 +144,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int
 
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     schema = "id long, start long, length int, ids_crc32 long, doc_tokens long, spread int" + ", ids binary" * with_ids
-    return narrow.mapInArrow(run, schema)
+    return narrow.mapInArrow(lean(run, None if keep_words else lambda: encoder(tokenizer).forget()), schema)
 
 
 class CapacityTree:
@@ -235,11 +242,11 @@ def assign(pieces: DataFrame, window: int = 2048, per_salt: int = 1_000_000, lea
             yield pa.RecordBatch.from_arrays(cols, [*batch.schema.names[:at_rank], "sequence_id", "offset"])
 
     schema = ranked.drop("rank").schema.add("sequence_id", "long").add("offset", "long")
-    return ranked.mapInArrow(run, schema)
+    return ranked.mapInArrow(lean(run), schema)
 
 
-def pack(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str, window: int = 2048, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False, keep_words: bool = True) -> DataFrame:
     """One row per piece: its document, place in the document, checksum, sequence and offset there (and token ids if asked)."""
-    pieces = materialize(cut_pieces(docs, tokenizer, window, end_id, id_col, text_col, with_ids), "pieces")
+    pieces = materialize(cut_pieces(docs, tokenizer, window, end_id, id_col, text_col, with_ids, keep_words), "pieces")
     placed = assign(pieces, window)
     return placed.select(F.col("id").alias(id_col), "start", F.col("length").cast("long").alias("length"), "ids_crc32", "doc_tokens", "sequence_id", "offset", *["ids"] * with_ids)

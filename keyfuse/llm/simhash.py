@@ -30,6 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from keyfuse.llm.columns import fresh
+from keyfuse.llm.worker_memory import lean
 from keyfuse.operators.closure import connected_components
 from keyfuse.plans.workspace import materialize
 
@@ -65,7 +66,7 @@ def with_fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(made.view(np.int64))], ["id", "fp"])
 
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("binary").alias("text"))
-    return narrow.mapInArrow(run, "id long, fp long")
+    return narrow.mapInArrow(lean(run), "id long, fp long")
 
 
 def _ranges(counts: np.ndarray) -> np.ndarray:
@@ -230,7 +231,7 @@ def near_links(prints: DataFrame, max_bits: int = 4, n_blocks: int | None = None
         .repartition("combo", "tile")
         .sortWithinPartitions("combo", "tile")
     )
-    return spread.mapInArrow(_tile_links(combos, max_bits, batch_rows), "left_id long, right_id long")
+    return spread.mapInArrow(lean(_tile_links(combos, max_bits, batch_rows)), "left_id long, right_id long")
 
 
 def components(prints: DataFrame, max_bits: int = 4, **options) -> DataFrame:
@@ -372,7 +373,7 @@ SAMPLE, COMMON = 16, 1 << 19  # one document in so many is searched for common s
 def _common_shingles(narrow: DataFrame, shingle: int) -> np.ndarray:
     """Sorted hashes of shingles that a sample of the documents repeats. They only set an order: any choice gives the same links."""
     sample = narrow.filter(F.pmod(F.xxhash64("id"), F.lit(SAMPLE)) == 0).select(F.lit(0).cast("long").alias("component"), "id", "text")
-    each = sample.mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>").select(F.explode("shingles").alias("s"))
+    each = sample.mapInArrow(lean(_shingle_sets(shingle)), "component long, id long, shingles array<long>").select(F.explode("shingles").alias("s"))
     often = each.groupBy("s").count().filter("count > 1").orderBy(F.desc("count"), "s").limit(COMMON).select("s")
     return np.sort(often.toArrow()["s"].to_numpy())
 
@@ -380,7 +381,7 @@ def _common_shingles(narrow: DataFrame, shingle: int) -> np.ndarray:
 def _outlines(narrow: DataFrame, shingle: int, at_least: float) -> DataFrame:
     """``(id, n, prefix, bits)`` of every document: its number of shingles, those of them that a similar text must share one of, and parities that tell unlike sets apart."""
     common = narrow.sparkSession.sparkContext.broadcast(_common_shingles(narrow, shingle))
-    return materialize(narrow.mapInArrow(_prefixes(shingle, at_least, common), "id long, n int, prefix array<long>, bits array<long>"), "prefixes")
+    return materialize(narrow.mapInArrow(lean(_prefixes(shingle, at_least, common)), "id long, n int, prefix array<long>, bits array<long>"), "prefixes")
 
 
 def _verified(pairs: DataFrame, narrow: DataFrame, outlines: DataFrame, shingle: int, at_least: float, label: str) -> DataFrame:
@@ -392,7 +393,7 @@ def _verified(pairs: DataFrame, narrow: DataFrame, outlines: DataFrame, shingle:
     pairs = materialize(pairs.distinct(), label)
     ends = pairs.select(F.explode(F.array("left_id", "right_id")).alias("id")).distinct()
     text = narrow.join(ends, "id", "left_semi").select(F.lit(0).cast("long").alias("component"), "id", "text").dropDuplicates(["id"])
-    sets = materialize(text.mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>").select("id", "shingles"), f"{label}-sets")
+    sets = materialize(text.mapInArrow(lean(_shingle_sets(shingle)), "component long, id long, shingles array<long>").select("id", "shingles"), f"{label}-sets")
     both = pairs.join(sets.select(F.col("id").alias("left_id"), F.col("shingles").alias("x")), "left_id").join(sets.select(F.col("id").alias("right_id"), F.col("shingles").alias("y")), "right_id")
     both = both.withColumn("both", F.size(F.array_intersect("x", "y")))
     near = F.col("both") >= F.lit(at_least) * (F.size("x") + F.size("y") - F.col("both")) - F.lit(1e-9)
@@ -449,7 +450,7 @@ def similar_groups(
     group is missed. Rows without an id take no part; an empty table gives no rows.
     """
     narrow = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).cast("binary").alias("text")).filter("id is not null")
-    sketches = materialize(narrow.mapInArrow(_sketches(families), "id long, digest binary, fps array<long>"), "sketches")
+    sketches = materialize(narrow.mapInArrow(lean(_sketches(families)), "id long, digest binary, fps array<long>"), "sketches")
     classes = materialize(sketches.groupBy("digest").agg(F.min("id").alias("node"), F.first("fps").alias("fps"), F.count("*").alias("n")), "classes")
     each = classes.select("node", F.posexplode("fps").alias("family", "fp"))
     heads = materialize(each.groupBy("family", "fp").agg(F.min("node").alias("node"), F.count("*").alias("n")), "heads")
@@ -461,7 +462,7 @@ def similar_groups(
     large = materialize(found.groupBy("component_id").count().filter(F.col("count") > chunk).select("component_id"), "large-candidates")
     small = found.join(large, "component_id", "left_anti")
     text = narrow.join(small, narrow["id"] == small["member"]).select(F.col("component_id").alias("component"), "id", "text")
-    sets = text.dropDuplicates(["id"]).mapInArrow(_shingle_sets(shingle), "component long, id long, shingles array<long>")
+    sets = text.dropDuplicates(["id"]).mapInArrow(lean(_shingle_sets(shingle)), "component long, id long, shingles array<long>")
     checked = materialize(sets.groupBy("component").applyInArrow(_similar(at_least), "left_id long, right_id long"), "similar")
     outlines = _outlines(narrow, shingle, at_least)
     if not large.isEmpty():

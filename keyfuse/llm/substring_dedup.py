@@ -38,6 +38,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.types import StructType
 
 from keyfuse.llm.columns import fresh
+from keyfuse.llm.worker_memory import lean
 from keyfuse.plans.workspace import materialize
 
 _ENDS = regex.compile(r"\n|[.!?…]+[\"')\]»”]*(?=\s|$)")
@@ -58,7 +59,7 @@ def _powers(base: int, n: int) -> np.ndarray:
 
 
 class _Hashes(dict):
-    """XXH64 of words, each made once; started anew when a million words are held."""
+    """XXH64 of words, each made once a task; started anew when a million words are held."""
 
     def __missing__(self, word: str) -> int:
         if len(self) >= 1 << 20:
@@ -70,6 +71,10 @@ class _Hashes(dict):
 _HASHES = _Hashes()
 
 
+def _forget() -> None:
+    _HASHES.clear()
+
+
 def _places(text: str, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Start and end of each of the text's words, which are given in lower case."""
     sizes = np.fromiter(map(len, words), np.int64, len(words))
@@ -167,7 +172,7 @@ def _unit_rows(min_words: int, min_chars: int):
         cols = [ids, starts, stops, again, np.ascontiguousarray(halves[:, 0]), np.ascontiguousarray(halves[:, 1])]
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], names)
 
-    return run
+    return lean(run, _forget)
 
 
 def cut(text: str, spans: list[tuple[int, int]]) -> tuple[str, list[tuple[int, int]]]:
@@ -232,4 +237,4 @@ def deduplicate(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
             yield pa.RecordBatch.from_arrays(cols, [*batch.schema.names[:-1], "removed_spans"])
 
     schema = StructType([*joined.drop(marks).schema, *StructType.fromDDL("removed_spans array<struct<start:int,stop:int>>")])
-    return joined.mapInArrow(run, schema)
+    return joined.mapInArrow(lean(run), schema)

@@ -580,3 +580,20 @@ def test_parts_of_sentences_by_whole_words():
         for _ in range(3000):
             text = "".join(rnd.choice("abÉZ ,;:.\t\n\x1c ") for _ in range(rnd.randrange(40)))
             assert [m.span() for m in fast.finditer(text)] == [m.span() for m in regex.finditer(plain, text)]
+
+
+@pytest.mark.parametrize("keep", [False, True])
+def test_workers_keep_no_word_caches(spark, vocabulary, keep, monkeypatch):
+    """As shipped to a worker, the functions of both stages empty what they have cached; packing by itself may keep it."""
+    import pyarrow as pa
+    from pyspark import cloudpickle
+
+    shipped = []
+    frame = spark.createDataFrame([(1, "x")], "doc_id long, text string")
+    monkeypatch.setattr(type(frame), "mapInArrow", lambda self, f, *a, **b: shipped.append(cloudpickle.dumps(f)))
+    packing.cut_pieces(frame, vocabulary, keep_words=keep)
+    shipped.append(cloudpickle.dumps(substring_dedup._unit_rows(8, 48)))
+    words = " ".join(f"word{k}" for k in range(100))
+    batch = pa.RecordBatch.from_arrays([pa.array([1], pa.int64()), pa.array([words])], ["id", "text"])
+    assert [sum(b.num_rows for b in cloudpickle.loads(f)(iter([batch]))) > 0 for f in shipped] == [True, True]
+    assert bool(packing.encoder(vocabulary).known) is keep and not substring_dedup._HASHES
