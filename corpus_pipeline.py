@@ -27,6 +27,7 @@ from pyspark.sql import functions as F
 
 from keyfuse.llm import mixing, packing, quality_rules, simhash, substring_dedup
 from keyfuse.llm.queries import tokenizer
+from keyfuse.llm.worker_memory import trim_driver
 from keyfuse.plans.workspace import drop_tables, materialize, reads, recorded
 
 
@@ -41,6 +42,7 @@ def _stage(fn: Callable[[DataFrame], DataFrame]) -> Callable[[SparkSession, Data
         key = spark.sparkContext.applicationId, sf_dir
         before = _spent.pop(key, []) if fn.__name__ != STAGES[0][1].__name__ else []
         kept = [] if drop_tables(spark, before, docs) else before
+        trim_driver(spark)
         with recorded() as paths:
             out = fn(docs)
         _spent[key] = [*kept, *paths]

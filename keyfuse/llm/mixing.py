@@ -3,9 +3,10 @@
 Documents fall into cells of (source, language, topic). One aggregation makes
 the cell table of token counts; everything iterative happens there, and its
 rows are combinations of labels, not documents. Each round rakes the weights
-to the source, language and topic marginals in turn: one written table a round,
-joins whose strategy the measured size of the marginals decides, and one number
-read back, by how much a marginal was off. A document's probability
+to the source, language and topic marginals in turn. Few cells are raked in one
+expression over an array of them, all rounds in one job; many take one written
+table a round, joins whose strategy the measured size of the marginals decides,
+and one number read back, by how much a marginal was off. A document's probability
 is its cell's raked share over its share of the corpus, scaled so that the
 expected number of tokens meets the budget and no probability exceeds one; a
 hash of the id decides, so a rerun samples the same documents.
@@ -31,6 +32,7 @@ from keyfuse.plans.workspace import materialize
 
 SPACES = " \t\n\x0b\x0c\r"
 KEYS = ("source", "lang", "topic")
+AT_ONCE_CELLS, AT_ONCE_STEPS = 4096, 1 << 18  # cells that one array holds, and steps of a round (cells by categories), up to which all rounds are one expression
 
 
 def token_count(text: Column) -> Column:
@@ -60,6 +62,50 @@ def tempered(cells: DataFrame, key: str, exponent: float) -> DataFrame:
     return raw.crossJoin(raw.agg(F.sum("raw").alias("all"))).select(key, F.when(F.col("all") > 0, F.col("raw") / F.col("all")).otherwise(F.lit(0.0)).alias("target"))
 
 
+def _warn(gap: float, rounds: int) -> None:
+    warnings.warn(f"marginals still change by {gap:.3g} after {rounds} rounds: these targets cannot all be met", RuntimeWarning, stacklevel=3)
+
+
+def _raked_at_once(state: DataFrame, keys: list[str], tolerance: float, max_rounds: int) -> DataFrame:
+    """What the rounds of :func:`rake` make of cells with targets and first weights: one row holds all cells, and one expression goes through the rounds."""
+
+    def let(name: str, value: str, body: str) -> str:
+        return f"transform(array({value}), {name} -> {body})[0]"
+
+    def sums(j: int, weights: str) -> str:
+        """By category of the j-th key."""
+        return f"aggregate(zip_with(b.at{j}, {weights}, (k, v) -> named_struct('k', k, 'v', v)), array_repeat(0D, size(b.t{j})), (s, c) -> transform(s, (t, i) -> if(i = c.k, t + c.v, t)))"
+
+    def shared(j: int) -> str:
+        """Targets of the categories that have tokens, scaled up to one."""
+        held = f"aggregate(zip_with({sums(j, 'b.w')}, b.t{j}, (s, t) -> if(s > 0, t, 0D)), 0D, (a, t) -> a + t)"
+        return let("a", held, f"transform(b.t{j}, t -> t / nullif(a, 0D))")
+
+    def turn(j: int, then: str) -> str:
+        """Weights and gap ``m`` after raking to the j-th key, for what comes after."""
+        factors = f"zip_with(s, g.t{j}, (x, t) -> if(x > 0, t / x, 0D))"
+        off = f"array_max(zip_with(s, g.t{j}, (x, t) -> if(x > 0, abs(x - t), 0D)))"
+        made = f"named_struct('w', {let('f', factors, f'zip_with(b.at{j}, m.w, (k, v) -> v * f[k])')}, 'gap', greatest(m.gap, {off}))"
+        return let("m", let("s", sums(j, "m.w"), made), then)
+
+    # labels of a key, each once, as structs: a null is one of them
+    labels = [f"array_sort(array_distinct(transform(cells, x -> named_struct('k', x.`{key}`))))" for key in keys]
+    at = [let("l", labels[j], f"transform(cells, x -> cast(array_position(l, named_struct('k', x.`{key}`)) - 1 as int))") for j, key in enumerate(keys)]
+    wanted = [f"transform({labels[j]}, l -> filter(cells, x -> x.`{key}` <=> l.k)[0].`t_{key}`)" for j, key in enumerate(keys)]
+    base = "named_struct('w', transform(cells, x -> x.weight), " + ", ".join(f"'at{j}', {at[j]}, 't{j}', {wanted[j]}" for j in range(len(keys))) + ")"
+    goals = "named_struct(" + ", ".join(f"'t{j}', {shared(j)}" for j in range(len(keys))) + ")"
+    turns = "m"
+    for j in reversed(range(len(keys))):
+        turns = turn(j, turns)
+    one = let("m", "named_struct('w', m.w, 'gap', 0D)", turns)
+    rounds = f"aggregate(sequence(1, {max_rounds}), named_struct('w', b.w, 'gap', double('Infinity')), (m, r) -> if(m.gap <= {tolerance!r}D, m, {one}))"
+    raked = let("b", base, let("g", goals, rounds))
+    kept = [c for c in state.columns if c != "weight" and c not in {f"t_{key}" for key in keys}]
+    listed = state.agg(F.array_sort(F.collect_list(F.struct(*keys, *[c for c in state.columns if c not in keys]))).alias("cells"))
+    rows = listed.select("cells", F.expr(f"if(size(cells) = 0, null, {raked})").alias("m")).select(F.expr("inline(arrays_zip(cells, m.w))"), F.col("m.gap").alias("gap"))
+    return rows.select(*[F.col("cells")[c].alias(c) for c in kept], F.col("w").alias("weight"), "gap")
+
+
 def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-4, max_rounds: int = 50) -> DataFrame:
     """Cells ``(*keys, tokens)`` -> the same with ``weight``: shares that sum to one and meet every marginal in ``targets``; and ``gap``.
 
@@ -73,7 +119,15 @@ def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-
     met = F.lit(True)
     for key in targets:
         met = met & (F.col(f"t_{key}") > 0)
-    state = materialize(state.withColumn("weight", F.when(met & (F.col("tokens") > 0), F.col("tokens").cast("double")).otherwise(F.lit(0.0))), "cells")
+    state = state.withColumn("weight", F.when(met & (F.col("tokens") > 0), F.col("tokens").cast("double")).otherwise(F.lit(0.0)))
+    size = cells.agg(F.count("*"), *[F.approx_count_distinct(F.struct(key)) for key in targets]).first()
+    if targets and size[0] <= AT_ONCE_CELLS and size[0] * sum(size[1:]) <= AT_ONCE_STEPS:
+        state = materialize(_raked_at_once(state, list(targets), tolerance, max_rounds), "raked")
+        gap = (state.select("gap").first() or [0.0])[0]
+        if gap > tolerance:
+            _warn(gap, max_rounds)
+        return state
+    state = materialize(state, "cells")
     for key in targets:  # what the categories that have tokens are to share out among them
         held = state.filter("weight > 0").groupBy(key).agg(F.first(f"t_{key}").alias("t")).agg(F.sum("t").alias("_all"))
         state = state.crossJoin(F.broadcast(held)).withColumn(f"t_{key}", F.col(f"t_{key}") / F.col("_all")).drop("_all")
@@ -91,7 +145,7 @@ def rake(cells: DataFrame, targets: dict[str, DataFrame], tolerance: float = 1e-
         if gap <= tolerance:
             break
     else:
-        warnings.warn(f"marginals still change by {gap:.3g} after {max_rounds} rounds: these targets cannot all be met", RuntimeWarning, stacklevel=2)
+        _warn(gap, max_rounds)
     return state.drop(*[f"t_{k}" for k in targets]).withColumn("gap", F.lit(gap))
 
 

@@ -385,6 +385,27 @@ def test_targets_that_cannot_be_met(spark):
     assert apart.first()["gap"] > 0.3
 
 
+def test_few_cells_are_raked_in_one_job(spark, monkeypatch):
+    """As by a table a round, null labels and cells without tokens too; and the number of jobs does not grow with the rounds."""
+    rng = np.random.default_rng(3)
+    names = {"source": ["a", "b", None, "c"], "lang": ["x", None, "y"], "topic": ["t", "u"]}
+    cells = [(s, x, t, int(rng.integers(0, 4) * rng.integers(1, 300))) for s in names["source"] for x in names["lang"] for t in names["topic"]]
+    df = spark.createDataFrame(cells, "source string, lang string, topic string, tokens long")
+    targets = {n: spark.createDataFrame([(v, 1.0 / (k + 2)) for k, v in enumerate(names[n])], f"{n} string, target double") for n in mixing.KEYS}
+    spark.sparkContext.setJobGroup("raking", "")
+    one = mixing.rake(df, targets, 1e-12, 40)
+    spark.sparkContext.setJobGroup("others", "")
+    assert len(spark.sparkContext.statusTracker().getJobIdsForGroup("raking")) < 20
+    monkeypatch.setattr(mixing, "AT_ONCE_CELLS", 0)
+    many = mixing.rake(df, targets, 1e-12, 40)
+    assert one.columns == many.columns
+    key = lambda r: (r["source"], r["lang"], r["topic"])
+    want = {key(r): r for r in many.collect()}
+    got = {key(r): r for r in one.collect()}
+    assert set(got) == set(want) and len(got) == len(cells)
+    assert all(got[k]["weight"] == pytest.approx(want[k]["weight"], abs=1e-9) and got[k]["gap"] == pytest.approx(want[k]["gap"], abs=1e-9) and got[k]["tokens"] == want[k]["tokens"] for k in got)
+
+
 def test_mixing_meets_the_budget(spark):
     df = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").withColumn("extra", F.lit(1))
     out = mixing.mix(df, budget=0.5)
