@@ -217,6 +217,32 @@ def test_batches_of_a_stream_meet_long_lists_in_joins(spark):
     assert streams.run_to_end(none, "keyfuse_test_no_batches").count() == 0
 
 
+def events_of_all_parts(spark, folder):
+    """The given parts, and events on each of them."""
+    views.table(spark, SF, "part").write.parquet(f"{folder}/part.parquet")
+    k = F.concat(F.lit('{"k": '), F.col("event_id") % views.table(spark, SF, "part").count(), F.lit("}"))
+    views.table(spark, SF, "events").withColumn("props", k).write.parquet(f"{folder}/events.parquet")
+    con = duckdb.connect()
+    for t in ("part", "events"):
+        con.sql(f"create view {t} as select * from '{folder}/{t}.parquet/*.parquet'")
+    return con
+
+
+def test_stream_catalogue_reads_all_parts(spark, tmp_path):
+    con = events_of_all_parts(spark, tmp_path)
+    found = {tuple(r) for r in QUERIES["stream_catalogue"](spark, str(tmp_path)).collect()}
+    assert found == set(con.sql(ORACLES["stream_catalogue"]).fetchall())
+    late = {r["event_id"] for r in views.table(spark, str(tmp_path), "events").filter("get_json_object(props, '$.k') >= 100").collect()}
+    assert late & {r[0] for r in found}
+
+
+def test_more_parts_than_are_broadcast_meet_events_in_a_shuffle_join(spark):
+    events, parts = streams.read_events(spark, SF, False), views.table(spark, SF, "part")
+    few, many = (streams.event_listings(events, parts, broadcast_limit=n) for n in (1000, 10))
+    plans = [x._jdf.queryExecution().executedPlan().toString() for x in (few, many)]
+    assert "BroadcastHashJoin" in plans[0] and "BroadcastHashJoin" not in plans[1] and few.exceptAll(many).count() == 0 and few.count() == many.count()
+
+
 def test_stream_pairs_of_a_large_key(spark, tmp_path):
     n = 12_000
     spark.range(n).select(F.col("id").alias("spec_id"), F.when(F.col("id") < n - 2, "k").otherwise("j").alias("identity_key"), F.lit(True).alias("is_solved")).write.parquet(str(tmp_path / "rows"))
