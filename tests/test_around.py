@@ -236,6 +236,13 @@ def test_stream_catalogue_reads_all_parts(spark, tmp_path):
     assert late & {r[0] for r in found}
 
 
+def test_stream_tumbling_reads_all_parts(spark, tmp_path):
+    con = events_of_all_parts(spark, tmp_path)
+    found = {tuple(r) for r in QUERIES["stream_tumbling"](spark, str(tmp_path)).collect()}
+    assert found == set(con.sql(ORACLES["stream_tumbling"]).fetchall())
+    assert sum(r[2] + r[3] for r in found) == views.table(spark, str(tmp_path), "events").count()
+
+
 def test_more_parts_than_are_broadcast_meet_events_in_a_shuffle_join(spark):
     events, parts = streams.read_events(spark, SF, False), views.table(spark, SF, "part")
     few, many = (streams.event_listings(events, parts, broadcast_limit=n) for n in (1000, 10))
