@@ -10,7 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from keyfuse.functions import explain, text
-from keyfuse.operators import joins
+from keyfuse.operators import joins, pairs
 from keyfuse.plans.config import ResolverConfig
 from keyfuse.sources import folder_reader, sinks, specs
 from keyfuse.streaming import listings as streams
@@ -257,6 +257,29 @@ def test_stream_pairs_of_a_large_key(spark, tmp_path):
     assert streams.pairs_by_key(rows).count() == (n - 2) * (n - 3) // 2 + 1
 
 
+def rows_shuffled(plan):
+    kind = plan.getClass().getSimpleName()
+    if kind == "AdaptiveSparkPlanExec":
+        return rows_shuffled(plan.executedPlan())
+    if kind.endswith("QueryStageExec"):
+        return rows_shuffled(plan.plan())
+    children = plan.children()
+    own = plan.metrics().apply("shuffleRecordsWritten").value() if kind == "ShuffleExchangeExec" else 0
+    return own + sum(rows_shuffled(children.apply(k)) for k in range(children.size()))
+
+
+@pytest.mark.parametrize("part", [1 << 14, 100, 7])
+def test_pairs_of_a_group_move_arrays_not_rows(spark, tmp_path, monkeypatch, part):
+    monkeypatch.setattr(pairs, "PART", part, raising=False)
+    ids = spark.range(400).select(F.col("id").alias("spec_id"), F.when(F.col("id") < 390, "k").when(F.col("id") < 399, "j").alias("key"), (F.col("id") % 7).alias("o"))
+    ids.coalesce(1).write.parquet(str(tmp_path / "rows"))
+    found = pairs.within(spark.read.parquet(str(tmp_path / "rows")), "key", ("o",))
+    rows = [(r["left_id"], r["right_id"], r["left_o"], r["right_o"]) for r in found.collect()]
+    assert sorted(rows) == [(a, b, a % 7, b % 7) for a in range(399) for b in range(a + 1, 399) if (a < 390) == (b < 390)]
+    if part >= 100:
+        assert rows_shuffled(found._jdf.queryExecution().executedPlan()) < 100
+
+
 def test_explained_rows_carry_no_whole_model_list(spark):
     specs, lexicon = views.listings_by_part(spark, SF), views.lexicon(spark, SF)
     explain.explained(specs, lexicon, "keyfuse_test_titles")
